@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from .language_id import op2_language_id
+from .pii import op6_pii
 from .quality_classifier import op9_quality_classifier
 from .quality_rules import op4_quality_rules
 from .sharding import op1_sharding
 
-_QUERIES = (op1_sharding, op4_quality_rules, op9_quality_classifier)
+_QUERIES = (op1_sharding, op2_language_id, op4_quality_rules, op6_pii, op9_quality_classifier)
 
 
 def queries() -> dict:
