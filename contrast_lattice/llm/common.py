@@ -68,8 +68,15 @@ def held_out(doc_id: str = "doc_id"):
 
 
 def bounded_sample(df: DataFrame, rows: int, key: str, per: str | None = None) -> DataFrame:
-    """At most ``rows`` rows (of each value of ``per``), the same ones on every run: least hash of ``key``."""
+    """At most ``rows`` rows (of each value of ``per``), the same ones on every run: least hash of ``key``.
+
+    Without ``per`` the rows are first thinned by their hash, so that no more than about twice the
+    bound ever meets in one place, whatever the number of partitions.
+    """
     if per is None:
+        thin = df.count() // rows
+        if thin > 1:
+            df = df.where(F.pmod(F.xxhash64(key, F.lit("sample")), F.lit(thin)) == 0)
         return df.orderBy(F.xxhash64(key), key).limit(rows)
     from pyspark.sql import Window
 

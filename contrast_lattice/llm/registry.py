@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from .language_id import op2_language_id
+from .mixing import op8_mixing
+from .packing import op7_packing
 from .pii import op6_pii
 from .quality_classifier import op9_quality_classifier
 from .quality_rules import op4_quality_rules
 from .sharding import op1_sharding
 
-_QUERIES = (op1_sharding, op2_language_id, op4_quality_rules, op6_pii, op9_quality_classifier)
+_QUERIES = (op1_sharding, op2_language_id, op4_quality_rules, op6_pii, op7_packing, op8_mixing, op9_quality_classifier)
 
 
 def queries() -> dict:
