@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .ann import op3_nearest_neighbours
 from .jaccard_join import op10_jaccard_join
 from .language_id import op2_language_id
 from .mixing import op8_mixing
@@ -11,7 +12,7 @@ from .quality_classifier import op9_quality_classifier
 from .quality_rules import op4_quality_rules
 from .sharding import op1_sharding
 
-_QUERIES = (op1_sharding, op2_language_id, op4_quality_rules, op6_pii, op7_packing, op8_mixing, op9_quality_classifier, op10_jaccard_join)
+_QUERIES = (op1_sharding, op2_language_id, op3_nearest_neighbours, op4_quality_rules, op6_pii, op7_packing, op8_mixing, op9_quality_classifier, op10_jaccard_join)
 
 
 def queries() -> dict:
