@@ -375,11 +375,17 @@ def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def keep_one_per_component(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that are the first of their component; repeated ids keep one row."""
-    chosen = link_documents(docs, id_col, text_col).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_kept")).distinct()
-    kept = docs.join(chosen, F.col(id_col).cast("long") == F.col("_kept"), "left_semi")
+    """The rows of ``docs`` that are the first of their component; of rows that share an id one stays."""
+    linked = materialize(link_documents(docs, id_col, text_col), "jaccard-components")
+    gone = linked.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
+    kept = docs.join(gone, F.col(id_col).cast("long") == F.col("_gone"), "left_anti")
+    repeated = materialize(linked.groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again")), "jaccard-repeated")
+    if not repeated.limit(1).count():
+        return kept
+    same = F.col(id_col).eqNullSafe(F.col("_again"))
     place = F.row_number().over(Window.partitionBy(id_col).orderBy(F.xxhash64(text_col)))
-    return kept.withColumn("_place", place).where("_place = 1").drop("_place")
+    first = kept.join(repeated, same, "left_semi").withColumn("_place", place).where("_place = 1").drop("_place")
+    return kept.join(repeated, same, "left_anti").unionByName(first)
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

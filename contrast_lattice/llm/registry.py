@@ -11,8 +11,9 @@ from .pii import op6_pii
 from .quality_classifier import op9_quality_classifier
 from .quality_rules import op4_quality_rules
 from .sharding import op1_sharding
+from .suffix_dedup import op5_suffix_dedup
 
-_QUERIES = (op1_sharding, op2_language_id, op3_nearest_neighbours, op4_quality_rules, op6_pii, op7_packing, op8_mixing, op9_quality_classifier, op10_jaccard_join)
+_QUERIES = (op1_sharding, op2_language_id, op3_nearest_neighbours, op4_quality_rules, op5_suffix_dedup, op6_pii, op7_packing, op8_mixing, op9_quality_classifier, op10_jaccard_join)
 
 
 def queries() -> dict:
