@@ -94,8 +94,8 @@ def p_value(chi2: pd.Series) -> pd.Series:
 
 def passes_odds_ratio(ed, en, ud, un, k: float) -> Column:
     """odds ratio >= k, exactly: products of counts are compared as decimals; 0/0 does not pass."""
-    left, right = _wide(ed) * _wide(un), _wide(en) * _wide(ud)
-    return ((left != 0) | (right != 0)) & (left.cast("decimal(38,0)") >= right.cast("decimal(38,0)") * F.lit(str(k)).cast("decimal(12,6)") if float(k) != 1.0 else left >= right)
+    left, right = (_wide(ed) * _wide(un)).cast("decimal(38,0)"), (_wide(en) * _wide(ud)).cast("decimal(38,0)")
+    return ((left != 0) | (right != 0)) & (left >= right * F.lit(str(k)).cast("decimal(12,6)"))
 
 
 def passes_relative_risk(ed, en, ud, un, k: float) -> Column:
