@@ -12,6 +12,7 @@ import math
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 #: Critical values of the chi-square distribution with one degree of freedom.
 CRITICAL = {0.1: 2.7055, 0.05: 3.8415, 0.01: 6.6349, 0.001: 10.8276}
@@ -86,7 +87,7 @@ def significant(chi2, alpha: float = 0.05) -> Column:
     return _c(chi2) >= F.lit(CRITICAL[alpha])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def p_value(chi2: pd.Series) -> pd.Series:
     """Upper tail of the chi-square distribution with one degree of freedom."""
     return chi2.map(lambda x: None if x is None or math.isnan(x) else math.erfc(math.sqrt(x / 2)))

@@ -7,6 +7,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType
 
 from ..operators.plateaus import BetweenBounds
 from .measures import p_value
@@ -36,7 +37,7 @@ def publish(**frames: DataFrame) -> None:
         df.createOrReplaceTempView(name)
 
 
-@F.pandas_udf("array<int>")
+@F.pandas_udf(ArrayType(IntegerType()))
 def closure_agg(items: pd.Series) -> list:
     """Intersection of the arrays of a group."""
     out: set | None = None

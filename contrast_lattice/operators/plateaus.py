@@ -11,6 +11,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import ArrayType, StringType, StructField, StructType
 
 from ..functions.measures import passes
 
@@ -78,7 +79,7 @@ def slice_borders(contrast: DataFrame, merge: bool = True) -> DataFrame:
     return left.join(right, "n")
 
 
-@udtf(returnType="pattern array<string>")
+@udtf(returnType=StructType([StructField("pattern", ArrayType(StringType()))]))
 class BetweenBounds:
     """Every pattern that holds a left and lies in a right, at most ``most`` of them."""
 
