@@ -54,6 +54,13 @@ def _measure_columns() -> list[Column]:
     return [*_finite("odds_ratio"), *_finite("relative_risk"), F.round("chi2", 6).alias("chi2"), F.round("yule_q", 6).alias("yule_q"), F.round("yule_y", 6).alias("yule_y"), *_finite("growth_rate")]
 
 
+class _Closed:
+    """The columns of a closed pattern, made when a session is there."""
+
+    def __iter__(self):
+        return iter([F.array_join("closed", "|").alias("closed"), F.col("s_pos"), F.col("s_neg")])
+
+
 def _border_columns() -> list[Column]:
     text = lambda c: F.array_join(F.array_sort(F.transform(c, lambda p: F.array_join(p, "|"))), " ; ")
     return [F.col("n"), text("left").alias("lefts"), text("right").alias("rights")]
@@ -84,7 +91,7 @@ def _mining(w: Workload, full: bool) -> None:
     _add(f"odds_ratio_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
     _add(f"relative_risk_{n}", lambda s, d: M.mine_relative_risk(w.tx(s, d), ms, ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(rr_min=ratio))
     closed_sql = classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg FROM closed"
-    closed_columns = [F.array_join("closed", "|").alias("closed"), F.col("s_pos"), F.col("s_neg")]
+    closed_columns = _Closed()
     _add(f"closed_baseline_a_{n}", lambda s, d: C.baseline_closed_conditional(w.tx(s, d), ms).select(*closed_columns), closed_sql)
     if not full:
         return
@@ -235,9 +242,6 @@ def _events(s: SparkSession, d: str) -> DataFrame:
     return read_table(s, d, "events", _EVENTS).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-_high = F.col("value") > 50
-
-
 def _window_query(length: str, slide: str | None) -> Query:
     def run(s, d):
         found = stream_item_contingency(_events(s, d), F.col("event_type"), F.col("value") > 50, length, slide)
