@@ -15,6 +15,7 @@ an empty table gives no pieces.
 
 from __future__ import annotations
 
+import gc
 import zlib
 from collections.abc import Iterable, Iterator
 
@@ -23,15 +24,25 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, table
+from .common import materialize, mix64, pieces, table
 
 SEQUENCE, END = 2048, 1
 VOCABULARY = "word_bpe_49k.json"
 DIMS, BITS, HASHED, CELL_BITS = 3, 10, 64, 16
 #: Tokens of one part of the curve: what one task holds and packs.
 PART_TOKENS = 6_000_000
-#: Entries at which a worker's caches start afresh.
-_CACHE_WORDS = 700_000
+#: Entries at which a worker's caches start afresh; longer words and parts rarely return and are not kept.
+_CACHE_WORDS, _CACHE_LETTERS = 300_000, 12
+
+
+def _shown_bytes() -> dict[int, int]:
+    """The usual rule of byte-level vocabularies: printable bytes show as themselves, others from 256 on."""
+    printable = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    hidden = [b for b in range(256) if b not in printable]
+    return {b: 256 + i for i, b in enumerate(hidden)}
+
+
+_SHOWN = _shown_bytes()
 
 
 class Encoder:
@@ -49,12 +60,10 @@ class Encoder:
         import json
 
         import regex
-        from tokenizers import Tokenizer, normalizers, pre_tokenizers
+        from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.merges = Tokenizer.from_file(path)
-        self.merges.normalizer = normalizers.Sequence([])
-        self.merges.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        self.model = self.whole.model
         self.dtype = np.dtype("<u2" if self.whole.get_vocab_size() <= 1 << 16 else "<u4")
         # the vocabulary file states its own splitting pattern
         with open(path, encoding="utf-8") as f:
@@ -62,6 +71,7 @@ class Encoder:
         found = [x["pattern"]["Regex"] for x in front.get("pretokenizers", [front]) if "pattern" in x]
         self.plain = bool(found) and VOCABULARY in path
         self.pattern = regex.compile(found[0]) if found else None
+        self.coded = [i.to_bytes(self.dtype.itemsize, "little") for i in range(self.whole.get_vocab_size())]
         self.words: dict[bytes, bytes] = {}
         self.parts: dict[str, bytes] = {}
 
@@ -74,6 +84,19 @@ class Encoder:
             cls._live[name] = cls(_tokenizer_assets.path(name))
         return cls._live[name]
 
+    def _split(self, s: str) -> list[str]:
+        """Parts of a folded word; letters with at most one closing mark need no pattern."""
+        if s.isalpha():
+            return [s]
+        if s[:-1].isalpha() and not s[-1].isalnum() and not s[-1].isspace() and not s[-1].isnumeric():
+            return [s[:-1], s[-1]]
+        return self.pattern.findall(s)
+
+    def _merged(self, part: str) -> bytes:
+        """Ids of one folded part from the merge table, which is over bytes shown as characters."""
+        shown = part if part.isascii() else part.encode("utf-8").decode("latin-1").translate(_SHOWN)
+        return b"".join([self.coded[t.id] for t in self.model.tokenize(shown)])
+
     def _ids(self, tokenizer, pieces: list[str]) -> list[bytes]:
         out: list[bytes] = []
         for i in range(0, len(pieces), 1000):
@@ -84,21 +107,29 @@ class Encoder:
             out += [raw[a:b] for a, b in zip([0, *ends], ends)]
         return out
 
-    def _learn(self, words: list[bytes]) -> None:
-        simple, other = [], []
+    def _learn(self, words: list[bytes]) -> dict[bytes, bytes]:
+        """Ids of new words; the short ones are also kept."""
+        found: dict[bytes, bytes] = {}
+        parts, merged, other = self.parts, self._merged, []
         for w in words:
             s = w.decode("utf-8", "replace")
-            # every Latin-1 character is in normal form and folds by itself; special tokens need the front end
-            if self.plain and ("<|" not in s) and (s.isascii() or max(s) <= "\xff"):
-                simple.append((w, self.pattern.findall(s.lower())))
-            else:
+            # printable Latin-1 characters are in normal form and fold by themselves; special tokens need the front end
+            if not (self.plain and s.isprintable() and "<|" not in s and (s.isascii() or max(s) <= "\xff")):
                 other.append((w, s))
-        parts = self.parts
-        new = list({x for _, split in simple for x in split if x not in parts})
-        parts.update(zip(new, self._ids(self.merges, new)))
-        for w, split in simple:
-            self.words[w] = parts[split[0]] if len(split) == 1 else b"".join([parts[x] for x in split])
-        self.words.update(zip([w for w, _ in other], self._ids(self.whole, [s for _, s in other])))
+                continue
+            split = self._split(s.lower())
+            out = b""
+            for x in split:
+                ids = parts.get(x)
+                if ids is None:
+                    ids = merged(x)
+                    if len(x) <= _CACHE_LETTERS:
+                        parts[x] = ids
+                out += ids
+            found[w] = out
+        found.update(zip([w for w, _ in other], self._ids(self.whole, [s for _, s in other])))
+        self.words.update((w, x) for w, x in found.items() if len(w) <= _CACHE_LETTERS)
+        return found
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         if len(self.words) > _CACHE_WORDS:
@@ -110,10 +141,10 @@ class Encoder:
         gaps = [(ids, words) for ids, words in zip(found, split) if None in ids]
         if gaps:
             holes = [(ids, [(i, words[i]) for i, x in enumerate(ids) if x is None]) for ids, words in gaps]
-            self._learn(list({w for _, missing in holes for _, w in missing}))
+            learnt = self._learn(list({w for _, missing in holes for _, w in missing}))
             for ids, missing in holes:
                 for i, w in missing:
-                    ids[i] = self.words[w]
+                    ids[i] = learnt[w]
         return [b"".join(ids) for ids in found]
 
 
@@ -165,14 +196,15 @@ def tokenised(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder.of(vocabulary)
-        for batch in rows:
-            for start in range(0, batch.num_rows, 500):
-                part = batch.slice(start, 500)
+        gc.disable()  # nothing here is cyclic, and the collector would walk the caches over and over
+        try:
+            for part in pieces(rows, 400):
                 made = encoder.encode(part.column(1).to_pylist())
                 ids = [np.frombuffer(m, dtype=encoder.dtype) for m in made]
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array(curve_keys(ids), pa.int64()), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array(made, pa.binary())], names=[id_col, "curve_key", "n_tokens", "ids"]
-                )
+                columns = [part.column(0), pa.array(curve_keys(ids), pa.int64()), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array(made, pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=[id_col, "curve_key", "n_tokens", "ids"])
+        finally:
+            gc.enable()
 
     return docs.select(id_col, F.col(text_col).cast("string").alias(text_col)).mapInArrow(kernel, f"`{id_col}` {id_type}, curve_key long, n_tokens long, ids binary")
 
@@ -210,15 +242,16 @@ def pack(docs: DataFrame, vocabulary: str = VOCABULARY, sequence: int = SEQUENCE
     extra = ", ids binary" if with_ids else ""
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder_type = np.dtype("<u2") if Encoder.of(vocabulary).dtype.itemsize == 2 else np.dtype("<u4")
         current, cursor = None, 0
-        for batch in rows:
+        for batch in pieces(rows, 1000):
             columns = [batch.column(batch.schema.get_field_index(c)) for c in names]
             out: list[list] = [[] for _ in range(8)]
+            counts = columns[2].to_pylist()
             for row, (ids, part) in enumerate(zip(columns[3].to_pylist(), columns[4].to_pylist())):
                 if part != current:
                     current, cursor = part, base[part]
-                tokens = np.append(np.frombuffer(ids, dtype=encoder_type), END).astype("<u4")
+                kind = "<u4" if counts[row] > 1 and len(ids) // (counts[row] - 1) == 4 else "<u2"
+                tokens = np.append(np.frombuffer(ids, dtype=kind), END).astype("<u4")
                 n, start = len(tokens), 0
                 while start < n:
                     offset = (cursor + start) % sequence
