@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator, Sequence
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -15,7 +15,16 @@ from pyspark.sql import functions as F
 SPACES = b" \t\n\x0b\x0c\r"
 
 
+#: Bytes of one Arrow batch between an executor and its Python workers. Both sides hold several at
+#: once, and the session's default (64 MB) would by itself take most of a small executor's memory.
+ARROW_BATCH = 4 << 20
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """One parquet table; also bounds the Arrow batches of this session, which may be set at run time."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(key) != f"{ARROW_BATCH}b":
+        spark.conf.set(key, f"{ARROW_BATCH}b")
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -41,14 +50,11 @@ def empty_or(df: DataFrame, column: str) -> DataFrame:
     return df.withColumn(column, F.coalesce(F.col(column), F.lit("")))
 
 
-def batches_of(rows: Iterable[pa.RecordBatch], columns: Sequence[str]) -> Iterator[list]:
-    """The named columns of every batch as Python lists."""
+def pieces(rows: Iterable[pa.RecordBatch], size: int = 200) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of at most ``size``, so that few texts are Python strings at a time."""
     for batch in rows:
-        yield [batch.column(batch.schema.get_field_index(c)).to_pylist() for c in columns]
-
-
-def record(schema: pa.Schema, *columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) if not isinstance(c, pa.Array) else c for c, f in zip(columns, schema)], schema=schema)
+        for start in range(0, batch.num_rows, size):
+            yield batch.slice(start, size)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

@@ -4,8 +4,8 @@ A document's set holds the hashes of its distinct 5-word shingles. Documents wit
 one node. Shingles are put in one global order, rare first: a shingle that is frequent in the
 corpus comes after all others, by rising frequency. Linked sets share a shingle within the first
 ``n - ceil(0.8 n) + 1`` of that order, so only those prefixes are shuffled, packed by shingle
-bucket. Inside a shingle's group the length and positional filters thin the pairs; a coarse
-histogram of each set bounds what the rest of two sets can share (the suffix filter); what is left
+bucket. Inside a shingle's group the length and positional filters thin the pairs; a histogram
+of each set over hash classes bounds what two sets can share (the suffix filter); what is left
 is verified once per pair on whole sets.
 
 Large groups (one passage or one family of near copies) are not expanded into all pairs. First
@@ -32,14 +32,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import SPACES, materialize, mix64, table
+from .common import SPACES, materialize, mix64, pieces, table
 from .components import connected_components
 
 WIDTH, PERCENT = 5, 80
 #: Share of all documents from which on a shingle counts as frequent.
 HEAVY_SHARE = 1 / 2000
-#: Largest group that is expanded into all its pairs at once; entries of a bucket; hash classes of the suffix filter; bits of the id filter.
-SMALL_GROUP, BUCKET_ENTRIES, CLASSES, FILTER_BITS = 6, 1_000_000, 16, 27
+#: Largest group that is expanded into all its pairs at once; entries of a bucket; bits of the id filter.
+SMALL_GROUP, BUCKET_ENTRIES, FILTER_BITS = 6, 1_000_000, 27
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -91,6 +91,22 @@ def set_key(s: np.ndarray) -> int:
     return int(mix64(np.array([mix64(s ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum() + np.uint64(len(s))], dtype=np.uint64)).view(np.int64)[0])
 
 
+def class_counts(s: np.ndarray) -> bytes:
+    """Members of the set by the first bits of their hash, about two to a class; 255 stands for that many or more."""
+    bits = max(3, len(s).bit_length() - 2)
+    return np.minimum(np.bincount((s >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
+
+
+def most_common(a: bytes, b: bytes, na: int, nb: int) -> int:
+    """Upper bound on the members that two sets share, from their class counts."""
+    x, y = np.frombuffer(a, np.uint8), np.frombuffer(b, np.uint8)
+    if x.max(initial=0) == 255 or y.max(initial=0) == 255:
+        return min(na, nb)
+    x, y = (x, y) if len(x) <= len(y) else (y, x)
+    y = y.reshape(len(x), -1).sum(axis=1, dtype=np.int64)
+    return int(np.minimum(x, y).sum())
+
+
 def prefix_length(n: int) -> int:
     return n - (PERCENT * n + 99) // 100 + 1
 
@@ -123,19 +139,19 @@ def summarised(docs: DataFrame, share: float = HEAVY_SHARE) -> DataFrame:
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=["doc_id", "n", "node", "classes", "grams", "counts"])
 
-        for batch in rows:
+        for batch in pieces(rows):
             sizes, nodes, classes = [], [], []
             for text in batch.column(1).to_pylist():
                 s = shingle_set(text)
                 sizes.append(len(s))
                 nodes.append(set_key(s) if len(s) else None)
-                classes.append(np.bincount((s >> np.uint64(60)).astype(np.int64), minlength=CLASSES).astype("<u4").tobytes() if len(s) else None)
+                classes.append(class_counts(s) if len(s) else None)
                 if len(s):
                     kept.append(s)
                     seen += len(s)
             none = [None] * len(sizes)
             yield pack(batch.column(0), sizes, nodes, classes, none, none)
-            if seen > 8_000_000:
+            if seen > 3_000_000:
                 yield frequent()
                 kept, seen = [], 0
         if kept:
@@ -198,7 +214,7 @@ def prefixes(docs: DataFrame, heavy, buckets: int) -> DataFrame:
             cut = np.r_[0, np.flatnonzero(np.diff(bucket)) + 1, len(e)]
             return pa.RecordBatch.from_arrays([pa.array(bucket[cut[:-1]]), pa.array([_pack_entries(e[a:b]) for a, b in zip(cut[:-1], cut[1:])], pa.binary())], names=["bucket", "entries"])
 
-        for batch in rows:
+        for batch in pieces(rows):
             for text in batch.column(0).to_pylist():
                 s = shingle_set(text)
                 if not len(s) or (node := set_key(s)) in seen:
@@ -301,10 +317,8 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
             if not batch.num_rows:
                 continue
             a, b, na, nb, ca, cb = (batch.column(batch.schema.get_field_index(c)) for c in ("a", "b", "na", "nb", "ca", "cb"))
-            counts = [np.frombuffer(b"".join(c.to_pylist()), "<u4").reshape(-1, CLASSES) for c in (ca, cb)]
-            most = np.minimum(*counts).sum(axis=1)
-            total = np.asarray(na).astype(np.int64) + np.asarray(nb)
-            ok = pa.array((100 + PERCENT) * most >= PERCENT * total)
+            sides = zip(ca.to_pylist(), cb.to_pylist(), na.to_pylist(), nb.to_pylist())
+            ok = pa.array([(100 + PERCENT) * most_common(x, y, n, m) >= PERCENT * (n + m) for x, y, n, m in sides], pa.bool_())
             yield pa.RecordBatch.from_arrays([a.filter(ok), b.filter(ok)], names=["a", "b"])
 
     left = materialize(both.mapInArrow(suffix, "a long, b long"), "jaccard-pairs")
@@ -319,7 +333,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(bitmap)
 
     def maybe(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             h = np.asarray(batch.column(2).fill_null(0))
             ok = pa.array((shared.value[h >> 3] >> (h & 7).astype(np.uint8)) & 1 == 1)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(ok), batch.column(1).filter(ok)], names=["doc_id", "text"])
@@ -327,7 +341,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     texts = docs.select("doc_id", "text", place.alias("h")).mapInArrow(maybe, "doc_id long, text string")
 
     def sets(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             found = [shingle_set(t) for t in batch.column(1).to_pylist()]
             ok = [i for i, (s, node) in enumerate(zip(found, batch.column(0).to_pylist())) if len(s) and set_key(s) == node]
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(ok, pa.int32())), pa.array([found[i].tobytes() for i in ok], pa.binary())], names=["node", "shingles"])
@@ -335,7 +349,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     held = materialize(wanted.join(texts, "doc_id").select("node", "text").mapInArrow(sets, "node long, shingles binary"), "jaccard-sets")
 
     def check(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             ok = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
                 x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, held_out, mix64, table
+from .common import bounded_sample, held_out, mix64, pieces, table
 
 UNKNOWN = "und"
 #: Longest n-gram; labelled rows read per language, of which every third calibrates.
@@ -249,13 +249,13 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for batch in rows:
+        for batch in pieces(rows):
             texts = batch.column(len(keep)).to_pylist()
             made: list[list] = [[], [], [], []]
             start = 0
-            while start < len(texts):  # a block of about a million characters at a time
+            while start < len(texts):  # a block of about 200,000 characters at a time
                 end, size = start, 0
-                while end < len(texts) and (size < 1_000_000 or end == start):
+                while end < len(texts) and (size < 200_000 or end == start):
                     size += len(texts[end] or "")
                     end += 1
                 for out, part in zip(made, m.classify(texts[start:end])):

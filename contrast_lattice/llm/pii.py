@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, table
+from .common import materialize, pieces, table
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 EXTRA_KINDS = ("account", "contact", "secret")
@@ -211,7 +211,7 @@ def scanned(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     id_type = docs.schema[id_col].dataType.simpleString()
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             found = [scan(t) for t in batch.column(1).to_pylist()]
             columns = [pa.array([x[0][i] for x in found], pa.int64()) for i in range(4)]
             columns += [pa.array([join_spans(x[1]) for x in found], pa.string()), pa.array([[v for c in x[2] for v in c] for x in found], pa.list_(pa.int32()))]
@@ -233,7 +233,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     model = fit_span_model(pattern_counts(found))
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             spans = []
             for base, extra in zip(batch.column(5).to_pylist(), batch.column(6).to_pylist()):
                 added = [(EXTRA_KINDS[extra[i]], extra[i + 1], extra[i + 2]) for i in range(0, len(extra), 4) if model.accepts(extra[i + 3])]
@@ -251,7 +251,7 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     names = docs.columns
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             at, texts = names.index(text_col), []
             for text in batch.column(names.index(text_col)).to_pylist():
                 _, spans, extra = scan(text)

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, table
+from .common import materialize, mix64, pieces, table
 
 LENGTH, TRIGGER = 100, 32
 #: Text of one block, text handled at a time inside it (so that columns stay in cache), entries of a bucket.
@@ -77,7 +77,7 @@ def into_blocks(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
             body = _squeeze(len(held).to_bytes(8, "little") + ids.tobytes() + ends.tobytes() + b"".join(d[1] for d in held))
             return pa.RecordBatch.from_arrays([pa.array([(task << 24) + made], pa.int64()), pa.array([len(held)], pa.int64()), pa.array([size], pa.int64()), pa.array([body], pa.binary())], names=["block", "n_docs", "n_bytes", "body"])
 
-        for batch in rows:
+        for batch in pieces(rows):
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 raw = (text or "").encode("utf-8", "surrogatepass")
                 held.append((doc_id, raw))

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES
+from .common import SPACES, pieces
 
 SYMBOLS = b"#*$%&|<>"
 _NOT_CHARS = SPACES + bytes(range(0x80, 0xC0))
@@ -67,7 +67,7 @@ def with_stats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in rows:
+        for batch in pieces(rows):
             ids = batch.column(0)
             found = [stats_of(t) for t in batch.column(1).to_pylist()]
             columns = [pa.array([x[i] for x in found], type=pa.int64()) for i in range(5)]
