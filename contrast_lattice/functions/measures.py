@@ -8,6 +8,7 @@ multiplied as integers: exact tests run in decimals, everything else in doubles.
 from __future__ import annotations
 
 import math
+from fractions import Fraction
 
 import pandas as pd
 from pyspark.sql import Column
@@ -93,16 +94,23 @@ def p_value(chi2: pd.Series) -> pd.Series:
     return chi2.map(lambda x: None if x is None or math.isnan(x) else math.erfc(math.sqrt(x / 2)))
 
 
+def _at_least(left: Column, right: Column, k: float) -> Column:
+    """left >= k * right for products of counts, in whole numbers: k is a fraction of two integers."""
+    f = Fraction(str(k))
+    wide = lambda c, by: c.cast("decimal(38,0)") * F.lit(by).cast("decimal(38,0)")
+    return wide(left, f.denominator) >= wide(right, f.numerator)
+
+
 def passes_odds_ratio(ed, en, ud, un, k: float) -> Column:
-    """odds ratio >= k, exactly: products of counts are compared as decimals; 0/0 does not pass."""
-    left, right = (_wide(ed) * _wide(un)).cast("decimal(38,0)"), (_wide(en) * _wide(ud)).cast("decimal(38,0)")
-    return ((left != 0) | (right != 0)) & (left >= right * F.lit(str(k)).cast("decimal(12,6)"))
+    """odds ratio >= k, exactly; 0/0 does not pass."""
+    left, right = _wide(ed) * _wide(un), _wide(en) * _wide(ud)
+    return ((left != 0) | (right != 0)) & _at_least(left, right, k)
 
 
 def passes_relative_risk(ed, en, ud, un, k: float) -> Column:
     exposed, unexposed = _wide(ed) + _wide(en), _wide(ud) + _wide(un)
-    left, right = (_wide(ed) * unexposed).cast("decimal(38,0)"), (_wide(ud) * exposed).cast("decimal(38,0)")
-    return (exposed != 0) & (unexposed != 0) & ((left != 0) | (right != 0)) & (left >= right * F.lit(str(k)).cast("decimal(12,6)"))
+    left, right = _wide(ed) * unexposed, _wide(ud) * exposed
+    return (exposed != 0) & (unexposed != 0) & ((left != 0) | (right != 0)) & _at_least(left, right, k)
 
 
 def passes(ed, en, ud, un, or_min: float | None = None, rr_min: float | None = None, chi2_min: float | None = None) -> Column:
@@ -132,8 +140,6 @@ def max_en_for_rr(n: int, h: int, negatives: int, k: float) -> int:
         return -1
     if n == h:
         return negatives - 1
-    from fractions import Fraction
-
     f = Fraction(str(k))
     top = n * (h - n + negatives) - f * n * (h - n)
     if top < 0:
@@ -142,8 +148,6 @@ def max_en_for_rr(n: int, h: int, negatives: int, k: float) -> int:
 
 
 def _floor_ratio(top: int, k: float, rest: int, n: int) -> int:
-    from fractions import Fraction
-
     return math.floor(Fraction(top) / (Fraction(str(k)) * rest + n))
 
 
