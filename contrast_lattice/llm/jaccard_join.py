@@ -9,9 +9,10 @@ of each set over hash classes bounds what two sets can share (the suffix filter)
 is verified once per pair on whole sets.
 
 Large groups (one passage or one family of near copies) are not expanded into all pairs. First
-every member is paired with its neighbour in size order; after verified links have been joined to
-components, only members of *different* components are still compared. No link between different
-texts is lost: two members either are in one component already or are compared.
+every member is paired with the group's member of least hash; after verified links have been joined
+to components, only members of *different* components are still compared, block by block, and only
+pairs that pass all filters leave the task. No link between different texts is lost: two members
+either are in one component already or are compared.
 
 Frequent shingles are found as heavy hitters: a shingle in at least ``HEAVY_SHARE`` of all
 documents is in at least that share of the documents of some task, so tasks report only those, and
@@ -40,6 +41,8 @@ WIDTH, PERCENT = 5, 80
 HEAVY_SHARE = 1 / 2000
 #: Largest group that is expanded into all its pairs at once; entries of a bucket; bits of the id filter.
 SMALL_GROUP, BUCKET_ENTRIES, FILTER_BITS = 6, 1_000_000, 27
+#: Stars of a large group; members of a block where a large group is compared block by block.
+STARS, GROUP_BLOCK = 4, 2048
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -266,12 +269,22 @@ def first_candidates(packed: DataFrame) -> DataFrame:
     def kernel(group: pa.Table) -> pa.Table:
         e, starts, sizes = _groups_of(group.column("entries").to_pylist())
         left, right, late = [], [], []
-        for gap in range(1, SMALL_GROUP):  # all pairs of small groups, distance by distance; neighbours of large ones
-            wide = (sizes > gap) & ((sizes <= SMALL_GROUP) | (gap == 1))
+        for gap in range(1, SMALL_GROUP):  # all pairs of small groups, distance by distance
+            wide = (sizes > gap) & (sizes <= SMALL_GROUP)
             for s, n in zip(starts[wide].tolist(), sizes[wide].tolist()):
                 left.append(np.arange(s, s + n - gap)), right.append(np.arange(s + gap, s + n))
         for s, n in zip(starts[sizes > SMALL_GROUP].tolist(), sizes[sizes > SMALL_GROUP].tolist()):
             late.append(np.arange(s, s + n))
+            # large groups: all to the member of least hash, which a family shares from shingle to
+            # shingle; those whose length or place rules it out go to the next such member
+            rest = s + np.argsort(e["node"][s : s + n])
+            for _ in range(STARS):
+                if len(rest) < 2:
+                    break
+                x, y = e[rest[:1]], e[rest[1:]]
+                ok = _passes(x["n"], x["at"], y["n"], y["at"])
+                left.append(np.repeat(rest[:1], ok.sum())), right.append(rest[1:][ok])
+                rest = rest[1:][~ok]
         found = np.zeros((0, 2), dtype=np.int64)
         if left:
             x, y = e[np.concatenate(left)], e[np.concatenate(right)]
@@ -284,8 +297,40 @@ def first_candidates(packed: DataFrame) -> DataFrame:
     return packed.groupBy("bucket").applyInArrow(kernel, "a long, b long, entries binary")
 
 
-def late_candidates(large: DataFrame, roots: DataFrame) -> DataFrame:
-    """(a, b): pairs of large groups whose members are still in different components."""
+def _folded(counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Class counts in 8 and in 64 classes (zero where a set is too small for those), and sets without a bound."""
+    few, many, open_ = np.zeros((len(counts), 8), dtype=np.int32), np.zeros((len(counts), 64), dtype=np.int32), np.zeros(len(counts), dtype=bool)
+    for i, raw in enumerate(counts):
+        c = np.frombuffer(raw, np.uint8)
+        open_[i] = c.max(initial=0) == 255
+        few[i] = c.reshape(8, -1).sum(axis=1)
+        if len(c) >= 64:
+            many[i] = c.reshape(64, -1).sum(axis=1)
+    return few, many, open_
+
+
+def _block_pairs(t: dict[str, np.ndarray], first: np.ndarray, second: np.ndarray) -> Iterator[np.ndarray]:
+    """Pairs (rows of ``first`` with rows of ``second``) that pass every filter and are in different components."""
+    for i in first:
+        js = second[second > i] if first is second else second
+        js = js[t["root"][js] != t["root"][i]]
+        js = js[_passes(t["n"][i], t["at"][i], t["n"][js], t["at"][js])]
+        for name in ("few", "many"):
+            sized = t[name][js].any(axis=1) & t[name][i].any()
+            bound = np.minimum(t[name][i], t[name][js]).sum(axis=1)
+            ok = (100 + PERCENT) * bound >= PERCENT * (t["n"][i] + t["n"][js])
+            js = js[ok | ~sized | t["open"][js] | t["open"][i]]
+        if len(js):
+            yield np.stack([np.minimum(t["node"][i], t["node"][js]), np.maximum(t["node"][i], t["node"][js])], axis=1)
+
+
+def late_candidates(large: DataFrame, roots: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(a, b): pairs of large groups whose members are still in different components.
+
+    A shingle whose members are all in one component is done. The others are compared in blocks of
+    ``GROUP_BLOCK`` members, each pair of blocks in a task of its own, and only pairs that also
+    pass the suffix filter leave the task.
+    """
 
     def spread(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in rows:
@@ -295,15 +340,23 @@ def late_candidates(large: DataFrame, roots: DataFrame) -> DataFrame:
 
     entries = large.select("entries").mapInArrow(spread, "gram long, node long, n int, at int")
     rooted = entries.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    open_ = rooted.groupBy("gram").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("gram")
-    left = rooted.join(open_, "gram")
-    # in an open group, members of one component need no comparison with each other
-    x, y = left.alias("x"), left.alias("y")
-    low, high = F.least("x.n", "y.n"), F.greatest("x.n", "y.n")
-    need = F.ceil((F.col("x.n") + F.col("y.n")) * (PERCENT / (100 + PERCENT)) - 1e-6)
-    rest = 1 + F.least(F.col("x.n") - F.col("x.at") - 1, F.col("y.n") - F.col("y.at") - 1)
-    met = x.join(y, (F.col("x.gram") == F.col("y.gram")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.root") != F.col("y.root")) & (100 * low >= PERCENT * high) & (rest >= need))
-    return met.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
+    open_ = rooted.groupBy("gram").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.ceil(F.count("*") / GROUP_BLOCK).cast("int").alias("blocks")).where("low <> high").select("gram", "blocks")
+    members = rooted.join(open_, "gram").withColumn("mine", F.pmod("node", "blocks").cast("int"))
+    met = members.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).join(nodes.select("node", "classes"), "node")
+    dealt = met.select("gram", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "node", "n", "at", "root", "classes")
+
+    def kernel(group: pa.Table) -> pa.Table:
+        t = {c: np.asarray(group.column(c)).astype(np.int64) for c in ("i", "j", "mine", "node", "n", "at", "root")}
+        t["few"], t["many"], t["open"] = _folded(group.column("classes").to_pylist())
+        every = np.arange(len(t["node"]))
+        if len(every) and t["i"][0] == t["j"][0]:
+            found = list(_block_pairs(t, every, every))
+        else:
+            found = list(_block_pairs(t, every[t["mine"] == t["i"]], every[t["mine"] == t["j"]]))
+        made = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), dtype=np.int64)
+        return pa.table({"a": pa.array(made[:, 0]), "b": pa.array(made[:, 1])})
+
+    return dealt.groupBy("gram", "i", "j").applyInArrow(kernel, "a long, b long").distinct()
 
 
 def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
@@ -376,7 +429,7 @@ def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     found = materialize(first_candidates(prefixes(docs, heavy, buckets)), "jaccard-candidates")
     links = materialize(verified(found.where("a is not null").select("a", "b").distinct(), nodes, docs), "jaccard-links")
     roots = connected_components(links)
-    late = materialize(late_candidates(found.where("entries is not null"), roots), "jaccard-late")
+    late = materialize(late_candidates(found.where("entries is not null"), roots, nodes), "jaccard-late")
     if late.limit(1).count():
         more = materialize(verified(late, nodes, docs), "jaccard-links")
         if more.limit(1).count():
