@@ -45,11 +45,11 @@ def closure_of(patterns: DataFrame, enc: Encoded, how: str = "intersect") -> Dat
 
 
 def choose(enc: Encoded) -> str:
-    """Small condensed tables with short rows are grouped whole; otherwise the size of the bitmaps decides."""
+    """Bitmaps that fit a broadcast are searched in parallel; larger ones with short rows are grouped whole."""
     shape = enc.wtx.agg(F.count("*").alias("r"), F.coalesce(F.max(F.size("items")), F.lit(0)).alias("k")).first()
-    if shape["k"] <= 8 and shape["r"] << shape["k"] <= 4_000_000:
-        return "masks"
-    return "search_parallel" if shape["r"] * max(len(enc.tokens), 1) // 8 <= BROADCAST_BYTES else "sharded"
+    if shape["r"] * max(len(enc.tokens), 1) // 8 <= BROADCAST_BYTES:
+        return "search_parallel"
+    return "masks" if shape["k"] <= 8 else "sharded"
 
 
 def _empty_class(enc: Encoded, closed: bool = True) -> DataFrame:

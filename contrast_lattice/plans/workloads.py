@@ -115,7 +115,7 @@ def doc_tokens(spark: SparkSession, sf: str) -> DataFrame:
     return itemize_text(d, "doc_id", F.col("quality") == 0, "text", top=24, extra=[F.concat(F.lit("lang="), F.col("lang"))])
 
 
-DOC_TOKENS = """SELECT tid, y, list_sort(list_concat(list_filter(w, lambda x: list_contains((SELECT list(word) FROM topw), x)), CASE WHEN lang IS NULL THEN [] ELSE ['lang='||lang] END)) AS items
+DOC_TOKENS = """SELECT tid, y, list_sort(list_concat(list_intersect(w, (SELECT list(word) FROM topw)), CASE WHEN lang IS NULL THEN [] ELSE ['lang='||lang] END)) AS items
  FROM (SELECT d.doc_id AS tid, quality = 0 AS y, lang, list_distinct(regexp_extract_all(lower(text), '[a-z]{4,}')) AS w FROM documents d JOIN labels l ON d.doc_id=l.doc_id)"""
 DOC_TOKENS_WITH = """topw AS (SELECT word FROM (SELECT unnest(list_distinct(regexp_extract_all(lower(text), '[a-z]{4,}'))) AS word FROM documents d JOIN labels l ON d.doc_id=l.doc_id WHERE quality IS NOT NULL) GROUP BY word ORDER BY count(*) DESC, word LIMIT 24), """
 
