@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -50,11 +51,31 @@ def empty_or(df: DataFrame, column: str) -> DataFrame:
     return df.withColumn(column, F.coalesce(F.col(column), F.lit("")))
 
 
-def pieces(rows: Iterable[pa.RecordBatch], size: int = 200) -> Iterator[pa.RecordBatch]:
+#: What kernels keep in a worker process between tasks: name -> function that lets go of it.
+CACHES: dict[str, Callable[[], None]] = {}
+
+
+def relieve(owner: str | None = None) -> None:
+    """Let go of other kernels' caches and hand freed memory back to the system.
+
+    Worker processes serve one kernel after another, and an executor's memory counts all of them.
+    """
+    for name, forget in CACHES.items():
+        if name != owner:
+            forget()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def pieces(rows: Iterable[pa.RecordBatch], size: int = 200, owner: str | None = None) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of at most ``size``, so that few texts are Python strings at a time."""
+    relieve(owner)
     for batch in rows:
         for start in range(0, batch.num_rows, size):
             yield batch.slice(start, size)
+    relieve(owner)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import SPACES, materialize, mix64, pieces, table
+from .common import CACHES, SPACES, materialize, mix64, pieces, table
 from .components import connected_components
 
 WIDTH, PERCENT = 5, 80
@@ -41,8 +41,8 @@ WIDTH, PERCENT = 5, 80
 HEAVY_SHARE = 1 / 2000
 #: Largest group that is expanded into all its pairs at once; entries of a bucket; bits of the id filter.
 SMALL_GROUP, BUCKET_ENTRIES, FILTER_BITS = 6, 1_000_000, 27
-#: Stars of a large group; members of a block where a large group is compared block by block.
-STARS, GROUP_BLOCK = 4, 2048
+#: Rounds of best pairs before all that is left is compared; stars of a large group; members of a block where a large group is compared block by block.
+ROUNDS, STARS, GROUP_BLOCK = 2, 4, 2048
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -62,6 +62,9 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS[size]
 
 
+CACHES["jaccard"] = _POWERS.clear
+
+
 def word_hashes(raw: bytes) -> np.ndarray:
     """64-bit hashes of the white-space separated words of one text, A-Z read as a-z."""
     data = np.frombuffer(raw, dtype=np.uint8)
@@ -142,7 +145,7 @@ def summarised(docs: DataFrame, share: float = HEAVY_SHARE) -> DataFrame:
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=["doc_id", "n", "node", "classes", "grams", "counts"])
 
-        for batch in pieces(rows):
+        for batch in pieces(rows, owner="jaccard"):
             sizes, nodes, classes = [], [], []
             for text in batch.column(1).to_pylist():
                 s = shingle_set(text)
@@ -217,7 +220,7 @@ def prefixes(docs: DataFrame, heavy, buckets: int) -> DataFrame:
             cut = np.r_[0, np.flatnonzero(np.diff(bucket)) + 1, len(e)]
             return pa.RecordBatch.from_arrays([pa.array(bucket[cut[:-1]]), pa.array([_pack_entries(e[a:b]) for a, b in zip(cut[:-1], cut[1:])], pa.binary())], names=["bucket", "entries"])
 
-        for batch in pieces(rows):
+        for batch in pieces(rows, owner="jaccard"):
             for text in batch.column(0).to_pylist():
                 s = shingle_set(text)
                 if not len(s) or (node := set_key(s)) in seen:
@@ -228,7 +231,7 @@ def prefixes(docs: DataFrame, heavy, buckets: int) -> DataFrame:
                 e["gram"], e["node"], e["n"], e["at"] = rare_first(s, grams, rank)[:p], node, len(s), np.arange(p)
                 held.append(e)
                 size += p
-            if size > 1_500_000:
+            if size > 700_000:
                 yield flush()
                 held, size = [], 0
             if len(seen) > 2_000_000:
@@ -309,27 +312,30 @@ def _folded(counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return few, many, open_
 
 
-def _block_pairs(t: dict[str, np.ndarray], first: np.ndarray, second: np.ndarray) -> Iterator[np.ndarray]:
-    """Pairs (rows of ``first`` with rows of ``second``) that pass every filter and are in different components."""
+def _block_pairs(t: dict[str, np.ndarray], first: np.ndarray, second: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(rows of ``first``, rows of ``second``, bound) that pass every filter and are in different components."""
     for i in first:
         js = second[second > i] if first is second else second
         js = js[t["root"][js] != t["root"][i]]
         js = js[_passes(t["n"][i], t["at"][i], t["n"][js], t["at"][js])]
+        share = np.ones(len(js))
         for name in ("few", "many"):
-            sized = t[name][js].any(axis=1) & t[name][i].any()
-            bound = np.minimum(t[name][i], t[name][js]).sum(axis=1)
-            ok = (100 + PERCENT) * bound >= PERCENT * (t["n"][i] + t["n"][js])
-            js = js[ok | ~sized | t["open"][js] | t["open"][i]]
+            sized = t[name][js].any(axis=1) & t[name][i].any() & ~t["open"][js] & ~t["open"][i]
+            bound = np.minimum(t[name][i], t[name][js]).sum(axis=1) / (t["n"][i] + t["n"][js])
+            share = np.where(sized, np.minimum(share, bound), share)
+            ok = (100 + PERCENT) * share >= PERCENT - 1e-9
+            js, share = js[ok], share[ok]
         if len(js):
-            yield np.stack([np.minimum(t["node"][i], t["node"][js]), np.maximum(t["node"][i], t["node"][js])], axis=1)
+            yield np.full(len(js), i), js, share
 
 
-def late_candidates(large: DataFrame, roots: DataFrame, nodes: DataFrame) -> DataFrame:
+def late_candidates(large: DataFrame, roots: DataFrame, nodes: DataFrame, best: bool) -> DataFrame:
     """(a, b): pairs of large groups whose members are still in different components.
 
     A shingle whose members are all in one component is done. The others are compared in blocks of
     ``GROUP_BLOCK`` members, each pair of blocks in a task of its own, and only pairs that also
-    pass the suffix filter leave the task.
+    pass the suffix filter leave the task. With ``best`` only one pair is made for each node and
+    foreign component it meets, that with the greatest bound: if it links, the others need no look.
     """
 
     def spread(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -349,14 +355,22 @@ def late_candidates(large: DataFrame, roots: DataFrame, nodes: DataFrame) -> Dat
         t = {c: np.asarray(group.column(c)).astype(np.int64) for c in ("i", "j", "mine", "node", "n", "at", "root")}
         t["few"], t["many"], t["open"] = _folded(group.column("classes").to_pylist())
         every = np.arange(len(t["node"]))
-        if len(every) and t["i"][0] == t["j"][0]:
-            found = list(_block_pairs(t, every, every))
-        else:
-            found = list(_block_pairs(t, every[t["mine"] == t["i"]], every[t["mine"] == t["j"]]))
-        made = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), dtype=np.int64)
-        return pa.table({"a": pa.array(made[:, 0]), "b": pa.array(made[:, 1])})
-
-    return dealt.groupBy("gram", "i", "j").applyInArrow(kernel, "a long, b long").distinct()
+        same = len(every) and t["i"][0] == t["j"][0]
+        found = list(_block_pairs(t, every, every) if same else _block_pairs(t, every[t["mine"] == t["i"]], every[t["mine"] == t["j"]]))
+        x, y, share = (np.concatenate([f[k] for f in found]) if found else np.zeros(0, dtype=np.int64) for k in range(3))
+        if best:  # both ways, the best of each (node, foreign component)
+            x, y, share = np.r_[x, y], np.r_[y, x], np.r_[share, share]
+            order = np.lexsort((t["node"][y], -share, t["root"][y], t["node"][x]))
+            x, y, share = x[order], y[order], share[order]
+            first = np.r_[True, (t["node"][x[1:]] != t["node"][x[:-1]]) | (t["root"][y[1:]] != t["root"][y[:-1]])] if len(x) else np.zeros(0, dtype=bool)
+            x, y, share = x[first], y[first], share[first]
+        made = (t["node"][x], t["root"][y], t["node"][y], share.astype(float))
+        return pa.table({name: pa.array(c) for name, c in zip(("x", "root", "y", "share"), made)})
+
+    pairs = dealt.groupBy("gram", "i", "j").applyInArrow(kernel, "x long, root long, y long, share double")
+    if best:
+        pairs = pairs.groupBy("x", "root").agg(F.max_by("y", F.struct("share", "y")).alias("y"))
+    return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
@@ -386,7 +400,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(bitmap)
 
     def maybe(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in pieces(rows):
+        for batch in pieces(rows, owner="jaccard"):
             h = np.asarray(batch.column(2).fill_null(0))
             ok = pa.array((shared.value[h >> 3] >> (h & 7).astype(np.uint8)) & 1 == 1)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(ok), batch.column(1).filter(ok)], names=["doc_id", "text"])
@@ -394,7 +408,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     texts = docs.select("doc_id", "text", place.alias("h")).mapInArrow(maybe, "doc_id long, text string")
 
     def sets(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in pieces(rows):
+        for batch in pieces(rows, owner="jaccard"):
             found = [shingle_set(t) for t in batch.column(1).to_pylist()]
             ok = [i for i, (s, node) in enumerate(zip(found, batch.column(0).to_pylist())) if len(s) and set_key(s) == node]
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(ok, pa.int32())), pa.array([found[i].tobytes() for i in ok], pa.binary())], names=["node", "shingles"])
@@ -402,7 +416,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     held = materialize(wanted.join(texts, "doc_id").select("node", "text").mapInArrow(sets, "node long, shingles binary"), "jaccard-sets")
 
     def check(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in pieces(rows):
+        for batch in pieces(rows, owner="jaccard"):
             ok = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
                 x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
@@ -427,13 +441,21 @@ def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     nodes = documents.where("node is not null").groupBy("node").agg(F.min("n").alias("n"), F.min("classes").alias("classes"), F.min("doc_id").alias("rep"))
     nodes = materialize(nodes, "jaccard-nodes")
     found = materialize(first_candidates(prefixes(docs, heavy, buckets)), "jaccard-candidates")
-    links = materialize(verified(found.where("a is not null").select("a", "b").distinct(), nodes, docs), "jaccard-links")
+    tried = materialize(found.where("a is not null").select("a", "b").distinct(), "jaccard-tried")
+    links = materialize(verified(tried, nodes, docs), "jaccard-links")
     roots = connected_components(links)
-    late = materialize(late_candidates(found.where("entries is not null"), roots, nodes), "jaccard-late")
-    if late.limit(1).count():
+    large = found.where("entries is not null").select("entries")
+    for best in (True,) * ROUNDS + (False,):
+        late = materialize(late_candidates(large, roots, nodes, best).join(tried, ["a", "b"], "left_anti"), "jaccard-late")
+        if not late.limit(1).count():
+            if best:
+                continue
+            break
+        tried = tried.unionByName(late)
         more = materialize(verified(late, nodes, docs), "jaccard-links")
         if more.limit(1).count():
-            roots = connected_components(links.unionByName(more))
+            links = links.unionByName(more)
+            roots = connected_components(links)
     placed = nodes.select("node", "rep").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = placed.groupBy("root").agg(F.min("rep").alias("component_id"))
     component = placed.join(least, "root").select("node", "component_id")

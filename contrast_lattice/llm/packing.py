@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, pieces, table
+from .common import CACHES, materialize, mix64, pieces, table
 
 SEQUENCE, END = 2048, 1
 VOCABULARY = "word_bpe_49k.json"
@@ -148,6 +148,9 @@ class Encoder:
         return [b"".join(ids) for ids in found]
 
 
+CACHES["packing"] = Encoder._live.clear
+
+
 def hilbert_key(cells: np.ndarray, bits: int = BITS) -> np.ndarray:
     """Position along the Hilbert curve of integer cells [rows, dims] with ``bits`` bits a side."""
     x = cells.astype(np.int64).T.copy()
@@ -198,7 +201,7 @@ def tokenised(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_
         encoder = Encoder.of(vocabulary)
         gc.disable()  # nothing here is cyclic, and the collector would walk the caches over and over
         try:
-            for part in pieces(rows, 400):
+            for part in pieces(rows, 400, "packing"):
                 made = encoder.encode(part.column(1).to_pylist())
                 ids = [np.frombuffer(m, dtype=encoder.dtype) for m in made]
                 columns = [part.column(0), pa.array(curve_keys(ids), pa.int64()), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array(made, pa.binary())]
@@ -243,7 +246,7 @@ def pack(docs: DataFrame, vocabulary: str = VOCABULARY, sequence: int = SEQUENCE
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, cursor = None, 0
-        for batch in pieces(rows, 1000):
+        for batch in pieces(rows, 1000, "packing"):
             columns = [batch.column(batch.schema.get_field_index(c)) for c in names]
             out: list[list] = [[] for _ in range(8)]
             counts = columns[2].to_pylist()

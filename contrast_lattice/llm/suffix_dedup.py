@@ -39,7 +39,7 @@ from .common import materialize, mix64, pieces, table
 
 LENGTH, TRIGGER = 100, 32
 #: Text of one block, text handled at a time inside it (so that columns stay in cache), entries of a bucket.
-BLOCK_BYTES, CHUNK_BYTES, BUCKET_ENTRIES = 8_000_000, 60_000, 1_000_000
+BLOCK_BYTES, CHUNK_BYTES, BUCKET_ENTRIES = 4_000_000, 60_000, 1_000_000
 
 _SPAN = LENGTH - TRIGGER + 1
 _BYTE = np.random.default_rng(21).integers(1, 1 << 63, 256, dtype=np.uint64)
