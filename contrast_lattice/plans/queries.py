@@ -250,7 +250,8 @@ def _window_query(length: str, slide: str | None) -> Query:
     return run
 
 
-_add("window_contingency_events_tumbling", _window_query("1 day", None), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) FILTER (WHERE value > 50) AS s_pos, count(*) FILTER (WHERE NOT value > 50) AS s_neg FROM events GROUP BY ALL")
+_TUMBLING_SQL = "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) FILTER (WHERE value > 50) AS s_pos, count(*) FILTER (WHERE NOT value > 50) AS s_neg FROM events GROUP BY ALL"
+_add("window_contingency_events_tumbling", _window_query("1 day", None), _TUMBLING_SQL)
 _add("window_contingency_events_sliding", _window_query("1 day", "6 hours"), "SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - k * INTERVAL 6 HOUR, '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) FILTER (WHERE value > 50) AS s_pos, count(*) FILTER (WHERE NOT value > 50) AS s_neg FROM events, range(4) r(k) GROUP BY ALL")
 _add(
     "window_contingency_events_session",
@@ -320,7 +321,11 @@ _add("p_values_doc_features", p_values_doc_features)
 
 
 def stream_contingency_events(s: SparkSession, d: str) -> DataFrame:
-    """The tumbling counts as a stream that is drained into a folder; late rows behind the watermark are dropped."""
+    """The tumbling counts as a stream that is drained into a folder, every window of it.
+
+    Windows that are open when the stream ends count too, so each batch writes the complete counts
+    over those of the batch before; no row is late in this mode. State is one row per window and item.
+    """
     from ..session import scratch_dir
     import uuid
 
@@ -331,7 +336,9 @@ def stream_contingency_events(s: SparkSession, d: str) -> DataFrame:
         read_table(s, d, "events").write.parquet(f"{base}/in")
         stream = s.readStream.schema(schema).parquet(f"{base}/in")
     counted = stream_item_contingency(stream.withColumn("ts", F.col("ts").cast("timestamp")), F.col("event_type"), F.col("value") > 50, "1 day", lateness="40 days")
-    q = counted.writeStream.outputMode("append").format("parquet").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start(f"{base}/out")
+    s.createDataFrame([], counted.schema).write.parquet(f"{base}/out")  # a stream without files runs no batch
+    write = lambda batch, epoch: batch.write.mode("overwrite").parquet(f"{base}/out")
+    q = counted.writeStream.outputMode("complete").foreachBatch(write).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     q.awaitTermination()
     return s.read.schema(counted.schema).parquet(f"{base}/out").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "item", "s_pos", "s_neg")
 
@@ -342,7 +349,7 @@ def _is_folder(s: SparkSession, path: str) -> bool:
     return p.getFileSystem(s.sparkContext._jsc.hadoopConfiguration()).getFileStatus(p).isDirectory()
 
 
-_add("stream_contingency_events", stream_contingency_events)
+_add("stream_contingency_events", stream_contingency_events, _TUMBLING_SQL)
 
 
 def queries() -> dict[str, Query]:

@@ -125,6 +125,17 @@ def test_stream_equals_batch(spark, sf):
     assert got <= want
 
 
+def test_stream_counts_every_window(spark, sf):
+    """All windows, also the newest ones, as the batch and DuckDB count them."""
+    import duckdb
+
+    got = sorted(map(tuple, stream_contingency_events(spark, sf).collect()))
+    assert got and got == sorted(map(tuple, queries()["window_contingency_events_tumbling"](spark, sf).collect()))
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
+    assert got == sorted(db.execute(oracle_sql()["stream_contingency_events"]).fetchall())
+
+
 def test_session_transactions_and_remining(spark, tmp_path):
     spark.createDataFrame(events(), EVENTS).write.parquet(str(tmp_path / "a"))
     late = [(9, dt.datetime(2024, 1, 5), "view", 1.0)]
