@@ -17,6 +17,7 @@ without labelled rows get no posterior; repeated rows have equal rates and copie
 
 from __future__ import annotations
 
+import logging
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -28,6 +29,7 @@ from .common import bounded_sample, materialize, table
 TARGETS = {"clean": 0.90, "toxic": 0.04, "low": 0.06}
 #: Labelled rows whose words are counted for the lexicon, and its size.
 LEXICON_ROWS, LEXICON_WORDS = 3000, 24
+_log = logging.getLogger(__name__)
 _WORDS = "[^\\x20\\x09-\\x0D]+"
 
 
@@ -108,7 +110,10 @@ def rate_after(residuals: list[list[float]]) -> Column:
 def fit_rates(documents: DataFrame, weights: list[float], rounds: int = 30, tolerance: float = 1e-4) -> tuple[list[list[float]], list[float], list[float]]:
     """Residual vectors of the steps, the targets and the natural totals.
 
-    The mixture is as large as the natural totals allow without repeating any domain.
+    The first domain is kept whole and sets the size of the mixture; where it has no tokens, the
+    scarcest other one does. Domains over their share of that size are thinned to it, scarcer ones
+    keep all they have, and what they lack is logged: to lower the others to the share of a scarce
+    domain would give up nearly all of the corpus.
     """
     size = len(weights)
     sums = [F.coalesce(F.sum(F.col("tokens") * F.col("p")[k]), F.lit(0.0)) for k in range(size)]
@@ -117,8 +122,12 @@ def fit_rates(documents: DataFrame, weights: list[float], rounds: int = 30, tole
     if not live:
         return [], [0.0] * size, natural
     share = sum(weights[k] for k in live)
-    budget = min(natural[k] * share / weights[k] for k in live)
-    targets = [budget * weights[k] / share if k in live else 0.0 for k in range(size)]
+    budget = natural[0] * share / weights[0] if 0 in live else min(natural[k] * share / weights[k] for k in live)
+    wanted = [budget * weights[k] / share if k in live else 0.0 for k in range(size)]
+    targets = [min(w, n) for w, n in zip(wanted, natural)]
+    for k in live:
+        if targets[k] < wanted[k] * (1 - tolerance):
+            _log.warning("domain %d of the mixture has %.0f of the %.0f tokens of its share", k, targets[k], wanted[k])
     residuals: list[list[float]] = []
     reached = natural
     for _ in range(rounds):

@@ -395,6 +395,21 @@ def test_rates_against_plain_steps(spark):
     assert np.allclose(rates, r) and (np.diff(losses) <= 1e-9).all() and losses[-1] < 0.05 * losses[0]
 
 
+@pytest.mark.parametrize("toxic", [10, 1, 0])
+def test_scarce_domains_do_not_thin_the_first(spark, toxic, caplog):
+    """Clean documents stay whole at any toxic share, even where only soft posteriors are left of it."""
+    kinds = [0] * (950 - toxic) + [1] * toxic + [2] * 50
+    soft = [[0.994, 0.003, 0.003], [0.003, 0.994, 0.003], [0.003, 0.003, 0.994]]
+    df = spark.createDataFrame([(k, 20, soft[k]) for k in kinds], "kind int, tokens long, p array<double>")
+    residuals, targets, natural = mixing.fit_rates(df, list(mixing.TARGETS.values()))
+    rates = {r[0]: r[1] for r in df.select("kind", mixing.rate_after(residuals).alias("r")).distinct().collect()}
+    assert all(abs(v - 1) < 0.01 for v in rates.values())
+    assert targets == natural and "domain 1" in caplog.text
+    many = spark.createDataFrame([(k, 20, soft[k]) for k in [0] * 700 + [1] * 3 + [2] * 297], "kind int, tokens long, p array<double>")
+    rates = {r[0]: r[1] for r in many.select("kind", mixing.rate_after(mixing.fit_rates(many, list(mixing.TARGETS.values()))[0]).alias("r")).distinct().collect()}
+    assert abs(rates[0] - 1) < 0.01 and 0.1 < rates[2] < 0.2  # 700 x .06/.90 of 297, about .157
+
+
 def test_mixing_of_hard_texts(spark):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     rows = mixing.mix(docs_of(spark, HARD), none).collect()
