@@ -19,8 +19,8 @@ documents is in at least that share of the documents of some task, so tasks repo
 there are at most (mean set size / HEAVY_SHARE) of them, whatever the corpus.
 
 Defined cases: null, empty and white-space texts have no shingle, link with nothing and are their
-own component; repeated rows and equal sets are one node; rows that share an id are one document
-to the links of their sets.
+own component; repeated rows and equal sets are one node. Rows are told apart by id and text, so
+texts that share an id, or have none, link and stay each by its own set.
 """
 
 from __future__ import annotations
@@ -30,7 +30,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import CACHES, SPACES, materialize, mix64, pieces, table
@@ -130,7 +130,7 @@ def rare_first(s: np.ndarray, heavy: np.ndarray, rank: np.ndarray) -> np.ndarray
 
 
 def summarised(docs: DataFrame, share: float = HEAVY_SHARE) -> DataFrame:
-    """Per document (doc_id, n, node, classes); besides, rows without id that carry locally frequent shingles."""
+    """Per document (doc_id, row, n, node, classes); besides, rows without id that carry locally frequent shingles."""
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept: list[np.ndarray] = []
@@ -139,11 +139,11 @@ def summarised(docs: DataFrame, share: float = HEAVY_SHARE) -> DataFrame:
         def frequent() -> pa.RecordBatch:
             grams, counts = np.unique(np.concatenate(kept), return_counts=True)
             often = counts >= max(3, int(np.ceil(share * len(kept))))
-            return pack([None], [0], [None], [None], [grams[often].tobytes()], [counts[often].astype(np.int64).tobytes()])
+            return pack([None], [None], [0], [None], [None], [grams[often].tobytes()], [counts[often].astype(np.int64).tobytes()])
 
         def pack(*columns) -> pa.RecordBatch:
-            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=["doc_id", "n", "node", "classes", "grams", "counts"])
+            kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=["doc_id", "row", "n", "node", "classes", "grams", "counts"])
 
         for batch in pieces(rows, owner="jaccard"):
             sizes, nodes, classes = [], [], []
@@ -156,14 +156,14 @@ def summarised(docs: DataFrame, share: float = HEAVY_SHARE) -> DataFrame:
                     kept.append(s)
                     seen += len(s)
             none = [None] * len(sizes)
-            yield pack(batch.column(0), sizes, nodes, classes, none, none)
+            yield pack(batch.column(0), batch.column(2), sizes, nodes, classes, none, none)
             if seen > 3_000_000:
                 yield frequent()
                 kept, seen = [], 0
         if kept:
             yield frequent()
 
-    return docs.select("doc_id", "text").mapInArrow(kernel, "doc_id long, n int, node long, classes binary, grams binary, counts binary")
+    return docs.select("doc_id", "text", "row").mapInArrow(kernel, "doc_id long, row long, n int, node long, classes binary, grams binary, counts binary")
 
 
 def heavy_hitters(summary: DataFrame, documents: int, share: float = HEAVY_SHARE) -> tuple[np.ndarray, np.ndarray]:
@@ -389,10 +389,10 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([a.filter(ok), b.filter(ok)], names=["a", "b"])
 
     left = materialize(both.mapInArrow(suffix, "a long, b long"), "jaccard-pairs")
-    wanted = left.select(F.col("a").alias("node")).unionByName(left.select(F.col("b").alias("node"))).distinct().join(nodes.select("node", "rep"), "node").select("node", F.col("rep").alias("doc_id"))
+    wanted = left.select(F.col("a").alias("node")).unionByName(left.select(F.col("b").alias("node"))).distinct().join(nodes.select("node", "rep"), "node").select("node", F.col("rep").alias("row"))
     wanted = materialize(wanted, "jaccard-wanted")
-    # a bitmap of fixed size over hashed ids drops most other texts before the join; it never drops a wanted one
-    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS))
+    # a bitmap of fixed size over row keys drops most other texts before the join; it never drops a wanted one
+    place = F.pmod("row", F.lit(1 << FILTER_BITS))
     bits = wanted.select(place.alias("h")).groupBy(F.floor(F.col("h") / 32768).cast("long").alias("k")).agg(F.bitmap_construct_agg((F.col("h") % 32768).cast("int")).alias("bits")).collect()
     bitmap = np.zeros(1 << (FILTER_BITS - 3), dtype=np.uint8)
     for r in bits:
@@ -400,12 +400,16 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(bitmap)
 
     def maybe(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        given: set[int] = set()  # equal rows leave a task once
         for batch in pieces(rows, owner="jaccard"):
-            h = np.asarray(batch.column(2).fill_null(0))
-            ok = pa.array((shared.value[h >> 3] >> (h & 7).astype(np.uint8)) & 1 == 1)
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(ok), batch.column(1).filter(ok)], names=["doc_id", "text"])
+            h = np.asarray(batch.column(2))
+            ok = [int(i) for i in np.flatnonzero((shared.value[h >> 3] >> (h & 7).astype(np.uint8)) & 1)]
+            keys = batch.column(0).to_pylist()
+            ok = [i for i in ok if keys[i] not in given and not given.add(keys[i])]
+            at = pa.array(ok, pa.int32())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at)], names=["row", "text"])
 
-    texts = docs.select("doc_id", "text", place.alias("h")).mapInArrow(maybe, "doc_id long, text string")
+    texts = docs.select("row", "text", place.alias("h")).mapInArrow(maybe, "row long, text string")
 
     def sets(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(rows, owner="jaccard"):
@@ -413,7 +417,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
             ok = [i for i, (s, node) in enumerate(zip(found, batch.column(0).to_pylist())) if len(s) and set_key(s) == node]
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(ok, pa.int32())), pa.array([found[i].tobytes() for i in ok], pa.binary())], names=["node", "shingles"])
 
-    held = materialize(wanted.join(texts, "doc_id").select("node", "text").mapInArrow(sets, "node long, shingles binary"), "jaccard-sets")
+    held = materialize(wanted.join(texts, "row").dropDuplicates(["row"]).select("node", "text").mapInArrow(sets, "node long, shingles binary"), "jaccard-sets")
 
     def check(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(rows, owner="jaccard"):
@@ -429,16 +433,23 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     return left.join(one, "a").join(two, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct()
 
 
-def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, component_id) of every document."""
+def row_key(id_col: str, text_col: str) -> Column:
+    """What tells rows apart: a hash of id and text."""
+    return F.xxhash64(F.col(id_col).cast("long"), F.col(text_col).cast("string"))
+
+
+def linked_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, row, n_shingles, component_id, chosen) of every document; ``chosen`` is the key of the row
+    that stands for the component, null where a text has no shingle."""
     spark = docs.sparkSession
-    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), row_key(id_col, text_col).alias("row"))
     summary = materialize(summarised(docs), "jaccard-summary")
-    documents = summary.where("grams is null").select("doc_id", "n", "node", "classes")
+    documents = summary.where("grams is null").select("doc_id", "row", "n", "node", "classes")
     totals = documents.agg(F.count("*").alias("rows"), F.sum(F.col("n") - F.floor((PERCENT * F.col("n") + 99) / 100) + 1).alias("entries")).first()
     heavy = spark.sparkContext.broadcast(heavy_hitters(summary, totals["rows"]))
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions", "200")), -(-int(totals["entries"] or 0) // BUCKET_ENTRIES))
-    nodes = documents.where("node is not null").groupBy("node").agg(F.min("n").alias("n"), F.min("classes").alias("classes"), F.min("doc_id").alias("rep"))
+    nodes = documents.where("node is not null").groupBy("node").agg(F.min("n").alias("n"), F.min("classes").alias("classes"), F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")).alias("first"))
+    nodes = nodes.withColumn("rep", F.col("first.row"))
     nodes = materialize(nodes, "jaccard-nodes")
     found = materialize(first_candidates(prefixes(docs, heavy, buckets)), "jaccard-candidates")
     tried = materialize(found.where("a is not null").select("a", "b").distinct(), "jaccard-tried")
@@ -456,25 +467,30 @@ def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         if more.limit(1).count():
             links = links.unionByName(more)
             roots = connected_components(links)
-    placed = nodes.select("node", "rep").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    least = placed.groupBy("root").agg(F.min("rep").alias("component_id"))
-    component = placed.join(least, "root").select("node", "component_id")
-    out = documents.select("doc_id", F.col("n").cast("long").alias("n_shingles"), "node").join(component, "node", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    placed = nodes.select("node", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    least = placed.groupBy("root").agg(F.min("first").alias("first"))
+    component = placed.select("node", "root").join(least, "root").select("node", F.col("first.doc_id").alias("component_id"), F.col("first.row").alias("chosen"))
+    out = documents.select("doc_id", "row", F.col("n").cast("long").alias("n_shingles"), "node").join(component, "node", "left")
+    return out.select("doc_id", "row", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "chosen")
+
+
+def link_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, n_shingles, component_id) of every document."""
+    return linked_rows(docs, id_col, text_col).select("doc_id", "n_shingles", "component_id")
 
 
 def keep_one_per_component(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that are the first of their component; of rows that share an id one stays."""
-    linked = materialize(link_documents(docs, id_col, text_col), "jaccard-components")
-    gone = linked.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
-    kept = docs.join(gone, F.col(id_col).cast("long") == F.col("_gone"), "left_anti")
-    repeated = materialize(linked.groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again")), "jaccard-repeated")
+    """The rows of ``docs`` without those that another row stands for: one row of each component stays, that of
+    the least id, and every row whose text links with nothing; ids do not matter otherwise."""
+    linked = materialize(linked_rows(docs, id_col, text_col).where("chosen is not null").select(F.col("row").alias("_row"), "chosen"), "jaccard-components")
+    keyed = docs.withColumn("_row", row_key(id_col, text_col))
+    kept = keyed.join(linked.where("_row <> chosen").select("_row").distinct(), "_row", "left_anti")
+    repeated = materialize(linked.where("_row = chosen").groupBy("_row").count().where("count > 1").select("_row"), "jaccard-repeated")
     if not repeated.limit(1).count():
-        return kept
-    same = F.col(id_col).eqNullSafe(F.col("_again"))
-    place = F.row_number().over(Window.partitionBy(id_col).orderBy(F.xxhash64(text_col)))
-    first = kept.join(repeated, same, "left_semi").withColumn("_place", place).where("_place = 1").drop("_place")
-    return kept.join(repeated, same, "left_anti").unionByName(first)
+        return kept.select(*docs.columns)
+    whole = F.struct(*[F.col(c) for c in docs.columns])
+    first = kept.join(repeated, "_row", "left_semi").groupBy("_row").agg(F.min_by(whole, F.xxhash64(*docs.columns)).alias("_first"))
+    return kept.join(repeated, "_row", "left_anti").select(*docs.columns).unionByName(first.select("_first.*"))
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

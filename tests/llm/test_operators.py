@@ -484,6 +484,17 @@ def test_one_of_each_component_stays(spark):
     assert jaccard_join.link_documents(docs_of(spark, [])).count() == 0
 
 
+def test_texts_without_or_with_shared_ids_stay(spark):
+    """Only rows that another row stands for go, whatever their ids are."""
+    one, two, three, four = (" ".join(f"{w}{i}" for i in range(40)) for w in "abcd")
+    near = two + " more"
+    rows = [(None, one), (None, two), (None, None), (None, ""), (None, three), (None, three), (7, one), (7, four), (7, near), (7, near), (8, four), (8, None), (8, " ")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], DOCS).repartition(3)
+    got = sorted(((r["doc_id"], r["text"]) for r in jaccard_join.keep_one_per_component(docs).collect()), key=str)
+    want = [(None, None), (None, ""), (None, three), (7, one), (7, four), (7, near), (8, None), (8, " ")]
+    assert got == sorted(want, key=str)
+
+
 def test_components_of_paths_and_stars(spark):
     edges = [(i, i + 1) for i in range(0, 60)] + [(100, j) for j in range(101, 130)] + [(129, 200), (5, 5)]
     got = {r["node"]: r["root"] for r in components.connected_components(spark.createDataFrame(edges, "x long, y long")).collect()}
