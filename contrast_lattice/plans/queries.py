@@ -69,8 +69,13 @@ def _border_columns() -> list[Column]:
 _RANKED_CLASSES = f"SELECT {O.CLASS_COLUMNS}"
 
 
-def _mining(w: Workload, full: bool) -> None:
-    """Queries of one workload; ``full`` adds every variant to the core ones."""
+def _mining(w: Workload, full: bool, only: tuple[str, ...] = ()) -> None:
+    """Queries of one workload; ``full`` adds every variant to the core ones, ``only`` leaves those named so."""
+
+    def add(name: str, query: Query, sql: str | None = None) -> None:
+        if not only or name.startswith(only):
+            _add(name, query, sql if w.sql else None)
+
     n, ms, k = w.name, w.ms, w.ratio
     classes = O.classes(w, ms)
     rated = classes + O.rated("cls")
@@ -83,26 +88,26 @@ def _mining(w: Workload, full: bool) -> None:
         return with_measures(each, F.lit(whole["p"]).cast("bigint"), F.lit(whole["q"]).cast("bigint"))
 
     single_sql = f"WITH {O.transactions(w)}, items AS (SELECT item, count(*) FILTER (WHERE y) AS sp, count(*) FILTER (WHERE NOT y) AS sn FROM (SELECT y, unnest(items) AS item FROM tx) GROUP BY item)"
-    _add(f"item_contingency_{n}", lambda s, d: single(s, d).select("item", "ed", "en", "ud", "un"), single_sql + " SELECT item, sp AS ed, sn AS en, np - sp AS ud, nn - sn AS un FROM items, tot")
-    _add(f"measures_{n}", lambda s, d: single(s, d).select("item", *_measure_columns(), F.round(risk_exposed("ed", "en"), 6).alias("risk_exposed"), F.round(risk_unexposed("ud", "un"), 6).alias("risk_unexposed")),
+    add(f"item_contingency_{n}", lambda s, d: single(s, d).select("item", "ed", "en", "ud", "un"), single_sql + " SELECT item, sp AS ed, sn AS en, np - sp AS ud, nn - sn AS un FROM items, tot")
+    add(f"measures_{n}", lambda s, d: single(s, d).select("item", *_measure_columns(), F.round(risk_exposed("ed", "en"), 6).alias("risk_exposed"), F.round(risk_unexposed("ud", "un"), 6).alias("risk_unexposed")),
          single_sql + O.rated("items") + f" SELECT item, {O.MEASURE_COLUMNS}, round(ed/(ed+en), 6) AS risk_exposed, CASE WHEN ud+un <> 0 THEN round(ud/(ud+un), 6) END AS risk_unexposed FROM rated")
-    _add(f"classes_joint_{n}", lambda s, d: mine_classes(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"classes_joint_{n}", lambda s, d: mine_classes(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
     rated_sql = rated + f" SELECT {O.CLASS_COLUMNS}, {O.MEASURE_COLUMNS} FROM rated WHERE "
-    _add(f"odds_ratio_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
-    _add(f"relative_risk_{n}", lambda s, d: M.mine_relative_risk(w.tx(s, d), ms, ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(rr_min=ratio))
+    add(f"odds_ratio_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
+    add(f"relative_risk_{n}", lambda s, d: M.mine_relative_risk(w.tx(s, d), ms, ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(rr_min=ratio))
     closed_sql = classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg FROM closed"
     closed_columns = _Closed()
-    _add(f"closed_baseline_a_{n}", lambda s, d: C.baseline_closed_conditional(w.tx(s, d), ms).select(*closed_columns), closed_sql)
+    add(f"closed_baseline_a_{n}", lambda s, d: C.baseline_closed_conditional(w.tx(s, d), ms).select(*closed_columns), closed_sql)
     if not full:
         return
-    _add(f"closed_baseline_b_{n}", lambda s, d: C.baseline_closed_projection(w.tx(s, d), ms).select(*closed_columns), closed_sql)
-    _add(f"classes_tworun_{n}", lambda s, d: C.mine_classes_separately(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
-    _add(f"classes_levelwise_{n}", lambda s, d: C.baseline_levelwise(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
-    _add(f"classes_sharded_{n}", lambda s, d: mine_classes(w.tx(s, d), ms, "sharded").select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
-    _add(f"classes_search_parallel_{n}", lambda s, d: mine_classes(w.tx(s, d), ms, "search_parallel").select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"closed_baseline_b_{n}", lambda s, d: C.baseline_closed_projection(w.tx(s, d), ms).select(*closed_columns), closed_sql)
+    add(f"classes_tworun_{n}", lambda s, d: C.mine_classes_separately(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"classes_levelwise_{n}", lambda s, d: C.baseline_levelwise(w.tx(s, d), ms).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"classes_sharded_{n}", lambda s, d: mine_classes(w.tx(s, d), ms, "sharded").select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"classes_search_parallel_{n}", lambda s, d: mine_classes(w.tx(s, d), ms, "search_parallel").select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
     for how in ("support", "fingerprint"):
-        _add(f"classes_tworun_{how}_{n}", lambda s, d, how=how: C.mine_classes_separately(w.tx(s, d), ms, how=how).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
-    _add(f"odds_ratio_tworun_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k, approach="two_run").select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
+        add(f"classes_tworun_{how}_{n}", lambda s, d, how=how: C.mine_classes_separately(w.tx(s, d), ms, how=how).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    add(f"odds_ratio_tworun_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k, approach="two_run").select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
 
     def itemsets(s, d):
         if w.attrs is not None and w.attrs <= 8:
@@ -110,8 +115,8 @@ def _mining(w: Workload, full: bool) -> None:
         enc = encode(w.tx(s, d), ms)
         return frequent_itemsets(enc).select(pattern_text(enc.decode("items")).alias("pattern"), "s_pos", "s_neg")
 
-    _add(f"frequent_itemsets_{n}", itemsets, O.frequent(w, ms) + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM freq")
-    _add(f"generators_{n}", lambda s, d: mine_generators(w.tx(s, d), ms).select(F.array_join("generator", "|").alias("generator"), "s_pos", "s_neg"), classes + " SELECT array_to_string(p, '|') AS generator, sp AS s_pos, sn AS s_neg FROM gens")
+    add(f"frequent_itemsets_{n}", itemsets, O.frequent(w, ms) + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM freq")
+    add(f"generators_{n}", lambda s, d: mine_generators(w.tx(s, d), ms).select(F.array_join("generator", "|").alias("generator"), "s_pos", "s_neg"), classes + " SELECT array_to_string(p, '|') AS generator, sp AS s_pos, sn AS s_neg FROM gens")
 
     def brute(only):
         def run(s, d):
@@ -121,39 +126,39 @@ def _mining(w: Workload, full: bool) -> None:
 
         return run
 
-    _add(f"closed_{n}", brute(closed_only), classes + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM closed")
-    _add(f"generators_brute_{n}", brute(generators_only), classes + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM gens")
-    _add(f"maximal_{n}", lambda s, d: C.baseline_maximal(w.tx(s, d), ms).select(*closed_columns), classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg FROM closed a WHERE NOT EXISTS (SELECT 1 FROM closed b WHERE len(b.p) > len(a.p) AND list_has_all(b.p, a.p))")
-    _add(f"or_and_rr_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms, or_min=k, rr_min=ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k, rr_min=ratio))
-    _add(f"chi2_significant_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms).where(significant("chi2", 0.05)).select(*_class_columns(), F.round("chi2", 6).alias("chi2")), rated + f" SELECT {O.CLASS_COLUMNS}, round(chi, 6) AS chi2 FROM rated WHERE chi >= {CRITICAL[0.05]}")
-    _add(f"plateaus_{n}", lambda s, d: P.plateaus(mine_classes(w.tx(s, d), ms)).select("support", "n_classes", F.col("n_generators").cast("bigint").alias("n_generators"), _generators_text("left").alias("lefts"), _generators_text("right").alias("rights")),
+    add(f"closed_{n}", brute(closed_only), classes + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM closed")
+    add(f"generators_brute_{n}", brute(generators_only), classes + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM gens")
+    add(f"maximal_{n}", lambda s, d: C.baseline_maximal(w.tx(s, d), ms).select(*closed_columns), classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg FROM closed a WHERE NOT EXISTS (SELECT 1 FROM closed b WHERE len(b.p) > len(a.p) AND list_has_all(b.p, a.p))")
+    add(f"or_and_rr_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms, or_min=k, rr_min=ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k, rr_min=ratio))
+    add(f"chi2_significant_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms).where(significant("chi2", 0.05)).select(*_class_columns(), F.round("chi2", 6).alias("chi2")), rated + f" SELECT {O.CLASS_COLUMNS}, round(chi, 6) AS chi2 FROM rated WHERE chi >= {CRITICAL[0.05]}")
+    add(f"plateaus_{n}", lambda s, d: P.plateaus(mine_classes(w.tx(s, d), ms)).select("support", "n_classes", F.col("n_generators").cast("bigint").alias("n_generators"), _generators_text("left").alias("lefts"), _generators_text("right").alias("rights")),
          classes + " SELECT sp + sn AS support, count(*) AS n_classes, CAST(sum(k) AS BIGINT) AS n_generators, array_to_string(list_sort(flatten(list(gens))), ' ; ') AS lefts, array_to_string(list_sort(list(array_to_string(closed, '|'))), ' ; ') AS rights FROM cls GROUP BY sp + sn")
     for tag, limits in (("or", {"or_min": k}), ("rr", {"rr_min": ratio}), ("both", {"or_min": k, "rr_min": ratio})):
-        _add(f"slice_borders_{tag}_{n}", lambda s, d, limits=limits: M.contrast_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, **limits))
+        add(f"slice_borders_{tag}_{n}", lambda s, d, limits=limits: M.contrast_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, **limits))
         least = f"(SELECT {O.threshold(ms)} FROM tot)"
-        _add(f"positive_first_{tag}_{n}", lambda s, d, limits=limits: positive_first_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, least, **limits))
+        add(f"positive_first_{tag}_{n}", lambda s, d, limits=limits: positive_first_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, least, **limits))
 
     def expanded(s, d):
         found = checkpoint(M.contrast_borders(w.tx(s, d), ms, or_min=k), "borders")
         return P.expand_border(found, ["n"]).select("n", F.array_join("pattern", "|").alias("pattern"))
 
-    _add(f"expand_border_{n}", expanded, O.frequent(w, ms) + O.rated("freq") + f" SELECT sp AS n, array_to_string(p, '|') AS pattern FROM rated WHERE sp >= 1 AND {O.passing(or_min=k)}")
-    _add(f"decompose_{n}", lambda s, d: P.decompose(checkpoint(mine_classes(w.tx(s, d), ms), "classes")).select("support", F.array_join("pattern", "|").alias("pattern")), O.frequent(w, ms) + " SELECT sp + sn AS support, array_to_string(p, '|') AS pattern FROM freq")
-    _add(f"top_contrast_{n}", lambda s, d: M.top_contrast(M.mine_contrast(w.tx(s, d), ms), "odds_ratio", 10).select(*_class_columns(), *_finite("odds_ratio")), rated + f" SELECT {O.CLASS_COLUMNS}, {O.finite('oratio', 'odds_ratio')} FROM (SELECT * FROM rated ORDER BY oratio DESC NULLS LAST, array_to_string(rated.closed, '|') LIMIT 10) rated")
+    add(f"expand_border_{n}", expanded, O.frequent(w, ms) + O.rated("freq") + f" SELECT sp AS n, array_to_string(p, '|') AS pattern FROM rated WHERE sp >= 1 AND {O.passing(or_min=k)}")
+    add(f"decompose_{n}", lambda s, d: P.decompose(checkpoint(mine_classes(w.tx(s, d), ms), "classes")).select("support", F.array_join("pattern", "|").alias("pattern")), O.frequent(w, ms) + " SELECT sp + sn AS support, array_to_string(p, '|') AS pattern FROM freq")
+    add(f"top_contrast_{n}", lambda s, d: M.top_contrast(M.mine_contrast(w.tx(s, d), ms), "odds_ratio", 10).select(*_class_columns(), *_finite("odds_ratio")), rated + f" SELECT {O.CLASS_COLUMNS}, {O.finite('oratio', 'odds_ratio')} FROM (SELECT * FROM rated ORDER BY oratio DESC NULLS LAST, array_to_string(rated.closed, '|') LIMIT 10) rated")
 
     def evaluated(s, d):
         tx = w.tx(s, d)
         pairs = tx.select(F.explode("items").alias("i")).distinct().select(F.array("i").alias("pattern")).unionByName(tx.select(F.slice("items", 1, 2).alias("pattern")).distinct())
         return M.evaluate_patterns(tx, pairs).select(F.array_join("pattern", "|").alias("pattern"), "s_pos", "s_neg", *_measure_columns())
 
-    _add(f"evaluate_patterns_{n}", evaluated, f"WITH {O.transactions(w)}, pat AS (SELECT [i] AS p FROM (SELECT unnest(items) AS i FROM tx) UNION SELECT items[1:2] AS p FROM tx), ev AS (SELECT p, CAST(coalesce(sum(wp), 0) AS BIGINT) AS sp, CAST(coalesce(sum(wn), 0) AS BIGINT) AS sn FROM pat LEFT JOIN cond ON list_has_all(items, p) GROUP BY p)" + O.rated("ev") + f" SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg, {O.MEASURE_COLUMNS} FROM rated")
-    _add(f"condensed_{n}", lambda s, d: condense(w.tx(s, d).select("y", "items")).select(F.array_join("items", "|").alias("items"), "w_pos", "w_neg"), f"WITH {O.transactions(w)} SELECT array_to_string(items, '|') AS items, wp AS w_pos, wn AS w_neg FROM cond")
-    _add(f"pivot_contingency_{n}", lambda s, d: w.tx(s, d).select("y", F.explode("items").alias("item")).groupBy("item").pivot("y", [True, False]).count().select("item", F.coalesce("true", F.lit(0)).alias("n_true"), F.coalesce("false", F.lit(0)).alias("n_false")), single_sql + " SELECT item, sp AS n_true, sn AS n_false FROM items")
-    _add(f"item_profile_{n}", lambda s, d: w.tx(s, d).select("y", F.explode("items").alias("item")).groupBy("y").agg(F.count_distinct("item").alias("n_items"), F.count("*").alias("n_cells")), f"WITH {O.transactions(w)} SELECT y, count(DISTINCT item) AS n_items, count(*) AS n_cells FROM (SELECT y, unnest(items) AS item FROM tx) GROUP BY y")
-    _add(f"plateau_rank_{n}", lambda s, d: M.rank_in_plateau(M.mine_contrast(w.tx(s, d), ms)).select(F.array_join("closed", "|").alias("closed"), "s_pos", F.col("rank").cast("bigint").alias("rank"), F.col("dense_rank").cast("bigint").alias("dense_rank")),
+    add(f"evaluate_patterns_{n}", evaluated, f"WITH {O.transactions(w)}, pat AS (SELECT [i] AS p FROM (SELECT unnest(items) AS i FROM tx) UNION SELECT items[1:2] AS p FROM tx), ev AS (SELECT p, CAST(coalesce(sum(wp), 0) AS BIGINT) AS sp, CAST(coalesce(sum(wn), 0) AS BIGINT) AS sn FROM pat LEFT JOIN cond ON list_has_all(items, p) GROUP BY p)" + O.rated("ev") + f" SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg, {O.MEASURE_COLUMNS} FROM rated")
+    add(f"condensed_{n}", lambda s, d: condense(w.tx(s, d).select("y", "items")).select(F.array_join("items", "|").alias("items"), "w_pos", "w_neg"), f"WITH {O.transactions(w)} SELECT array_to_string(items, '|') AS items, wp AS w_pos, wn AS w_neg FROM cond")
+    add(f"pivot_contingency_{n}", lambda s, d: w.tx(s, d).select("y", F.explode("items").alias("item")).groupBy("item").pivot("y", [True, False]).count().select("item", F.coalesce("true", F.lit(0)).alias("n_true"), F.coalesce("false", F.lit(0)).alias("n_false")), single_sql + " SELECT item, sp AS n_true, sn AS n_false FROM items")
+    add(f"item_profile_{n}", lambda s, d: w.tx(s, d).select("y", F.explode("items").alias("item")).groupBy("y").agg(F.count_distinct("item").alias("n_items"), F.count("*").alias("n_cells")), f"WITH {O.transactions(w)} SELECT y, count(DISTINCT item) AS n_items, count(*) AS n_cells FROM (SELECT y, unnest(items) AS item FROM tx) GROUP BY y")
+    add(f"plateau_rank_{n}", lambda s, d: M.rank_in_plateau(M.mine_contrast(w.tx(s, d), ms)).select(F.array_join("closed", "|").alias("closed"), "s_pos", F.col("rank").cast("bigint").alias("rank"), F.col("dense_rank").cast("bigint").alias("dense_rank")),
          rated + " SELECT array_to_string(closed, '|') AS closed, sp AS s_pos, rank() OVER v AS rank, dense_rank() OVER v AS dense_rank FROM rated WINDOW v AS (PARTITION BY sp ORDER BY oratio DESC NULLS LAST)")
-    _add(f"plateau_profile_{n}", lambda s, d: M.plateau_profile(mine_classes(w.tx(s, d), ms)), classes + " SELECT support, n_classes, support - lead(support) OVER v AS gap, CAST(sum(n_classes) OVER (ORDER BY support DESC ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS running FROM (SELECT sp + sn AS support, count(*) AS n_classes FROM cls GROUP BY sp + sn) WINDOW v AS (ORDER BY support DESC)")
-    _add(f"constrained_patterns_{n}", lambda s, d: M.constrained(M.mine_contrast(w.tx(s, d), ms), length=(1, 3)).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls WHERE len(cls.closed) BETWEEN 1 AND 3")
+    add(f"plateau_profile_{n}", lambda s, d: M.plateau_profile(mine_classes(w.tx(s, d), ms)), classes + " SELECT support, n_classes, support - lead(support) OVER v AS gap, CAST(sum(n_classes) OVER (ORDER BY support DESC ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS running FROM (SELECT sp + sn AS support, count(*) AS n_classes FROM cls GROUP BY sp + sn) WINDOW v AS (ORDER BY support DESC)")
+    add(f"constrained_patterns_{n}", lambda s, d: M.constrained(M.mine_contrast(w.tx(s, d), ms), length=(1, 3)).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls WHERE len(cls.closed) BETWEEN 1 AND 3")
 
     def fig7(s, d):
         parts = []
@@ -172,7 +177,7 @@ def _mining(w: Workload, full: bool) -> None:
         body = O.classes(w, support) + O.rated("cls")
         for bound in (2.5, 5.0, 10.0):
             sql.append(f"SELECT * FROM ({body} SELECT CAST({support} AS DOUBLE) AS support, CAST({bound} AS DOUBLE) AS or_min, count(*) AS n_closed, CAST(coalesce(sum(k), 0) AS BIGINT) AS n_generators FROM rated WHERE {O.passing(or_min=bound)}) t{i}_{int(bound)}")
-    _add(f"fig7_counts_{n}", fig7, " UNION ALL ".join(sql))
+    add(f"fig7_counts_{n}", fig7, " UNION ALL ".join(sql))
 
     def fig8(s, d):
         tx = w.tx(s, d)
@@ -182,11 +187,12 @@ def _mining(w: Workload, full: bool) -> None:
         tagged = [x.select(F.array_join("closed", "|").alias("closed"), "s_pos", "s_neg", F.lit(t).alias("miner")) for t, x in (("a", a), ("b", b), ("joint", j))]
         return tagged[0].unionByName(tagged[1]).unionByName(tagged[2]).groupBy("closed", "s_pos", "s_neg").agg(F.array_join(F.array_sort(F.collect_set("miner")), ",").alias("miners"))
 
-    _add(f"fig8_closed_{n}", fig8, classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg, 'a,b,joint' AS miners FROM closed")
+    add(f"fig8_closed_{n}", fig8, classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg, 'a,b,joint' AS miners FROM closed")
 
 
 for _w in WORKLOADS.values():
     _mining(_w, full=_w.name in ("fig2", "orders_star", "emb_sign8", "doc_features"))
+_mining(WORKLOADS["doc_tokens"], full=True, only=("fig7_counts",))
 
 
 def _common(kind: str) -> Query:

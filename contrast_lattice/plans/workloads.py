@@ -109,10 +109,10 @@ EVENT_USERDAY = """SELECT CAST(user_id AS VARCHAR)||'/'||CAST(CAST(ts AS DATE) A
  list_sort(coalesce(list_distinct(list(event_type||CASE WHEN value>50 THEN '_hi' ELSE '_lo' END) FILTER (WHERE event_type<>'purchase')), [])) AS items FROM events GROUP BY user_id, CAST(ts AS DATE)"""
 
 
-def doc_tokens(spark: SparkSession, sf: str) -> DataFrame:
-    """Frequent words and the language of labelled documents; low quality is positive."""
+def doc_tokens(spark: SparkSession, sf: str, top: int | None = None) -> DataFrame:
+    """Words and the language of labelled documents; low quality is positive. Rare words are left to the support."""
     d = read_table(spark, sf, "documents", ["doc_id", "text", "lang"]).join(read_table(spark, sf, "labels", ["doc_id", "quality"]), "doc_id")
-    return itemize_text(d, "doc_id", F.col("quality") == 0, "text", top=24, extra=[F.concat(F.lit("lang="), F.col("lang"))])
+    return itemize_text(d, "doc_id", F.col("quality") == 0, "text", top=top, extra=[F.concat(F.lit("lang="), F.col("lang"))])
 
 
 DOC_TOKENS = """SELECT tid, y, list_sort(list_concat(list_intersect(w, (SELECT list(word) FROM topw)), CASE WHEN lang IS NULL THEN [] ELSE ['lang='||lang] END)) AS items
@@ -176,7 +176,7 @@ EXAMPLE_SQL = "SELECT * FROM (VALUES " + ", ".join("(" + ", ".join("NULL" if v i
 class Workload:
     name: str
     make: Callable[[SparkSession, str], DataFrame]
-    sql: str
+    sql: str | None  # None where exhaustive SQL is too slow
     attrs: int | None  # number of attributes of the wide form; None where items are a set
     ms: float
     supports: tuple[float, ...]
@@ -200,7 +200,8 @@ WORKLOADS = {
         Workload("doc_features_toxic", lambda s, d: doc_features(s, d, "toxic"), doc_features_sql("toxic"), 7, 0.02, (0.1, 0.05, 0.02), 2.5),
         Workload("order_baskets", order_baskets, ORDER_BASKETS, None, 0.05, (0.05, 0.02), 1.05),
         Workload("event_userday", event_userday, EVENT_USERDAY, None, 0.01, (0.05, 0.01), 1.05),
-        Workload("doc_tokens", doc_tokens, DOC_TOKENS, None, 0.2, (0.2,), 1.5, DOC_TOKENS_WITH),
+        Workload("doc_tokens", doc_tokens, None, None, 0.2, (0.2, 0.1), 1.5),
+        Workload("doc_tokens24", lambda s, d: doc_tokens(s, d, 24), DOC_TOKENS, None, 0.2, (0.2,), 1.5, DOC_TOKENS_WITH),
         Workload("pages", pages, PAGES, None, 0.05, (0.1, 0.05), 1.2),
         Workload("conversations", conversations, CONVERSATIONS, None, 0.1, (0.1,), 1.2),
         Workload("part", part_attrs, PART_ATTRS, 5, 0.05, (0.05,), 1.05),

@@ -45,12 +45,15 @@ def itemize_groups(df: DataFrame, key: str | list[str], items: list[Column], lab
     return grouped.select(tid.alias("tid"), "y", "items").where("y is not null")
 
 
-def itemize_text(df: DataFrame, tid: str, label: Column, col: str, top: int, min_len: int = 4, extra: list[Column] | None = None) -> DataFrame:
-    """Distinct lower-case words that are among the ``top`` most frequent ones by documents (ties by word)."""
+def itemize_text(df: DataFrame, tid: str, label: Column, col: str, top: int | None, min_len: int = 4, extra: list[Column] | None = None) -> DataFrame:
+    """Distinct lower-case words that are among the ``top`` most frequent ones by documents (ties by word); all without ``top``."""
     words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(col), F.lit(""))), F.lit(f"[a-z]{{{min_len},}}"), 0))
     base = df.select(F.col(tid).alias("tid"), label.alias("y"), words.alias("w"), *[c.alias(f"_e{i}") for i, c in enumerate(extra or [])]).where("y is not null")
-    freq = base.select(F.explode("w").alias("word")).groupBy("word").count().orderBy(F.desc("count"), "word").limit(top)
-    kept = F.array_intersect("w", F.array(*[F.lit(r["word"]) for r in freq.collect()])) if top else F.array().cast("array<string>")
+    if top is None:
+        kept = F.col("w")
+    else:
+        freq = base.select(F.explode("w").alias("word")).groupBy("word").count().orderBy(F.desc("count"), "word").limit(top)
+        kept = F.array_intersect("w", F.array(*[F.lit(r["word"]) for r in freq.collect()])) if top else F.array().cast("array<string>")
     more = F.array_compact(F.array(*[F.col(f"_e{i}") for i in range(len(extra or []))])) if extra else F.array().cast("array<string>")
     return base.select("tid", "y", F.array_sort(F.concat(kept, more)).alias("items"))
 

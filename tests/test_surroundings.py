@@ -155,6 +155,18 @@ def test_session_transactions_and_remining(spark, tmp_path):
     assert len(out) == 1 and out[0][0] == 0
 
 
+def test_words_are_left_to_the_support(spark, tmp_path):
+    """More than 24 words reach the support: all of them are found, at both supports."""
+    words = ["w" + chr(97 + i // 10) + chr(97 + i % 10) + "x" for i in range(30)]
+    spark.createDataFrame([(i, " ".join(words[:30] if i < 3 else words[29:]), "en") for i in range(20)], "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(i, i % 2) for i in range(20)], "doc_id long, quality int").write.parquet(str(tmp_path / "labels.parquet"))
+    w = WORKLOADS["doc_tokens"]
+    assert w.supports == (0.2, 0.1)
+    sizes = {ms: {len(r["closed"]) for r in mine_classes(w.tx(spark, str(tmp_path)), ms).collect()} for ms in w.supports}
+    assert max(sizes[0.1]) == 31 and max(sizes[0.2]) == 2  # 30 words and the language; of 20 documents 3 have the 29 rarer ones
+    assert "classes_joint_doc_tokens" in queries() and "fig7_counts_doc_tokens" in queries()
+
+
 def test_fixed_patterns_over_transactions(spark):
     tx = frame(spark, table(2))
     given = spark.createDataFrame([(["i0", "i1"],)], "pattern array<string>")
