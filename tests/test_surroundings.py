@@ -167,6 +167,22 @@ def test_words_are_left_to_the_support(spark, tmp_path):
     assert "classes_joint_doc_tokens" in queries() and "fig7_counts_doc_tokens" in queries()
 
 
+def test_experiments_cover_all_stand_ins(spark, sf):
+    """Every variant is there for the dense and the long table, at each support, in all dimensions."""
+    q = queries()
+    kinds = ("fig8_closed", "closed_baseline_a", "closed_baseline_b", "classes_tworun", "classes_levelwise", "slice_borders_or", "positive_first_or")
+    for n in ("emb_sign", "lineitem_attrs"):
+        w = WORKLOADS[n]
+        tags = [n if s == w.ms else f"{n}_at_{str(s).replace('.', '_')}" for s in w.supports]
+        assert len(tags) == 3 and f"fig7_counts_{n}" in q and all(f"{k}_{t}" in q for k in kinds for t in tags)
+    w_emb = WORKLOADS["emb_sign"]
+    rows = q["fig8_closed_emb_sign_at_0_2"](spark, sf).collect()
+    assert rows and {r["miners"] for r in rows} == {"a,b,joint"} and any("d12" in r["closed"] for r in rows)
+    one, two = ({tuple(r) for r in q[f"{k}_or_emb_sign"](spark, sf).collect()} for k in ("slice_borders", "positive_first"))
+    least = w_emb.ms * w_emb.tx(spark, sf).count()
+    assert {r for r in one if r[0] >= least} == two  # the positive-first route mines slices whose positives alone reach the support
+
+
 def test_fixed_patterns_over_transactions(spark):
     tx = frame(spark, table(2))
     given = spark.createDataFrame([(["i0", "i1"],)], "pattern array<string>")
