@@ -142,8 +142,8 @@ def search(embeddings: DataFrame, is_query: Column, k: int = 5, id_col: str = "v
         return empty
     dims = common["d"]
     sound = sound.where(F.size("v") == dims)
-    # equal vectors become one row with the ids that a list of k can need
-    place = F.row_number().over(Window.partitionBy("v").orderBy("id"))
+    # equal vectors become one row with the ids that a list of k can need; repeated rows share a place
+    place = F.dense_rank().over(Window.partitionBy("v").orderBy("id"))
     distinct = sound.select("v", "id").withColumn("place", place).where(F.col("place") <= k + 1).groupBy("v").agg(F.array_sort(F.collect_set("id")).alias("ids")).withColumn("vid", F.xxhash64("v"))
     distinct = materialize(distinct, "ann-vectors")
     asked = materialize(sound.where("q").select("v", "id").distinct(), "ann-queries")

@@ -153,6 +153,13 @@ def test_neighbours_of_hard_vectors(spark):
     assert ann.search(two.where("false"), F.lit(True)).count() == 0
 
 
+def test_repeated_rows_leave_room_for_other_ids(spark):
+    rows = [(1, [1.0, 0.0])] * 8 + [(2, [1.0, 0.0]), (3, [1.0, 0.0]), (0, [1.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    found = ann.search(df, F.col("vec_id") == 0, 3).orderBy("rank").collect()
+    assert [r["vec_id"] for r in found] == [1, 2, 3]
+
+
 # 4 and 9 quality
 
 
