@@ -195,7 +195,7 @@ for _w in WORKLOADS.values():
     _mining(_w, full=_w.name in ("fig2", "orders_star", "emb_sign8", "doc_features"))
 _EXPERIMENT = ("fig8_closed_", "closed_baseline_b_", "classes_tworun_", "classes_levelwise_", "slice_borders_", "positive_first_")
 for _w in (WORKLOADS["emb_sign"], WORKLOADS["lineitem_attrs"]):
-    for _support in _w.supports:  # at the middle one by the plain name; exhaustive SQL is too slow in 12 dimensions
+    for _support in _w.supports:  # at the middle one by the plain name; without SQL in 12 dimensions, whose time was not measured
         _own = _support == _w.ms
         _tag = _w.name if _own else f"{_w.name}_at_{str(_support).replace('.', '_')}"
         _mining(replace(_w, name=_tag, ms=_support, sql=_w.sql if _w.attrs <= 8 else None), full=True, only=_EXPERIMENT + (("fig7_counts_",) if _own else ("closed_baseline_a_",)))

@@ -176,7 +176,7 @@ EXAMPLE_SQL = "SELECT * FROM (VALUES " + ", ".join("(" + ", ".join("NULL" if v i
 class Workload:
     name: str
     make: Callable[[SparkSession, str], DataFrame]
-    sql: str | None  # None where exhaustive SQL is too slow
+    sql: str | None  # None: no oracle
     attrs: int | None  # number of attributes of the wide form; None where items are a set
     ms: float
     supports: tuple[float, ...]
