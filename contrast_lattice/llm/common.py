@@ -9,6 +9,7 @@ from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -78,6 +79,26 @@ def pieces(rows: Iterable[pa.RecordBatch], size: int = 200, owner: str | None =
     relieve(owner)
 
 
+def byte_slices(rows: Iterable[pa.RecordBatch], column: int, most: int) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches whose ``column`` (UTF-8 bytes) holds at most ``most`` bytes, or one row that has more."""
+    for batch in rows:
+        sizes = np.asarray(pc.fill_null(pc.binary_length(batch.column(column)), 0))
+        ends, start = np.cumsum(sizes, dtype=np.int64), 0
+        while start < batch.num_rows:
+            before = ends[start - 1] if start else 0
+            stop = max(start + 1, int(np.searchsorted(ends, before + most, side="right")))
+            yield batch.slice(start, stop - start)
+            start = stop
+
+
+def fresh_name(df: DataFrame, what: str) -> str:
+    """A column name that ``df`` does not have, whatever its case."""
+    taken, name = {c.lower() for c in df.columns}, f"_{what}"
+    while name in taken:
+        name = f"_{name}"
+    return name
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """Bijective scrambling of 64-bit words (finaliser of a multiply-xorshift hash)."""
     x = x.astype(np.uint64, copy=True)

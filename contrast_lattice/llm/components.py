@@ -45,17 +45,17 @@ def _stamp(links: DataFrame) -> tuple:
     return tuple(links.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.pmod(F.xxhash64("b", "a"), F.lit(1 << 30)))).first())
 
 
-def connected_components(links: DataFrame, rounds: int = 40) -> DataFrame:
+def connected_components(links: DataFrame) -> DataFrame:
     """(node, root) of every node of ``links`` (two long columns); root is the least node reachable.
 
     Each round sends every node's larger neighbours, then its smaller ones, to the least node next
-    to it; the links end as stars. Groups are only ever aggregated, never gathered.
+    to it, until nothing changes; the links end as stars. Groups are only ever aggregated, never gathered.
     """
     a, b = links.columns
     edges = links.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).mapInArrow(_forest, "a long, b long").distinct()
     edges = materialize(edges, "links")
     before = _stamp(edges)
-    for _ in range(rounds):
+    while True:  # every round but the last replaces a link by one to a lesser node, so this ends
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
         large = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
