@@ -5,10 +5,10 @@ one node. All shingles stand in one global order, rare first: a sketch of ``2 **
 added up over all tasks, gives every shingle the frequency class of its slot, and hashes order the
 shingles of one class. Any order that is the same for all sets gives the same links, so a slot that
 several shingles share costs work and never a link. Linked sets share a shingle within the first
-``n - ceil(0.8 n) + 1`` of that order; only those prefixes are shuffled, packed by shingle bucket,
-and of them only shingles whose slot counts more than one set. Inside a shingle's group the length
-and positional filters thin the pairs; a histogram of each set over hash classes bounds what two
-sets can share (the suffix filter); what is left is verified once per pair on whole sets.
+``n - ceil(0.8 n) + 1`` of that order; only those prefixes are shuffled, packed by shingle bucket.
+Inside a shingle's group the length and positional filters thin the pairs; a histogram of each set
+over hash classes bounds what two sets can share (the suffix filter); what is left is verified once
+per pair on whole sets.
 
 Groups of more than ``SMALL_GROUP`` members (one passage, one family of near copies) are not expanded
 into all pairs. First every member is paired with one such group's member of least hash and like
@@ -44,7 +44,7 @@ WIDTH, PERCENT = 5, 80
 #: Counters of the frequency sketch, and those that travel as one row.
 SLOT_BITS, SLICE_BITS = 25, 17
 #: Largest group that is expanded into all its pairs at once; members of a block of a larger one; entries of a bucket.
-SMALL_GROUP, GROUP_BLOCK, BUCKET_ENTRIES = 6, 2048, 250_000
+SMALL_GROUP, GROUP_BLOCK, BUCKET_ENTRIES = 6, 1024, 250_000
 #: A slot this many times above the mean (and above that count) bypasses the buckets.
 HOT_TIMES, HOT_LEAST = 8, 4096
 #: Nodes whose texts are found by a broadcast semi-join; more are found by a bitmap of fixed size.
@@ -191,7 +191,8 @@ def _unpack(raw: bytes, kinds: str) -> list[np.ndarray]:
 
 
 _CELLS = "<u4 <u8"
-_ENTRY = "<u8 <i8 <i4 <i4"
+#: Of a shingle travel 40 bits besides its bucket: shingles that meet by chance make a pair to verify, no more.
+_ENTRY = "<u4 u1 <i8 <i4 <i4"
 
 
 def _cells(slots: np.ndarray, counts: np.ndarray) -> bytes:
@@ -283,25 +284,28 @@ def frequency_classes(summary: DataFrame) -> tuple[np.ndarray, int]:
 
 
 def prefixes(docs: DataFrame, order, hot: int, buckets: int) -> DataFrame:
-    """(bucket, entries): the prefix shingles of the distinct sets of each task by shingle bucket, hot ones in bucket -1.
+    """(bucket, entries): the prefix shingles of the distinct sets of each task by shingle bucket.
 
-    An entry's shingle is its class and 56 bits of its hash, which is also its place in the order.
+    A shingle's place in the order is its class and 56 bits of its hash. Entries of hot shingles leave in
+    buckets of their own below zero, one for each piece.
     """
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         relieve()
-        classes = order.value
+        classes, task, flushed = order.value, TaskContext.get().partitionId(), 0
         seen: set[int] = set()
         held: list[tuple] = []
         size = 0
 
         def flush() -> pa.RecordBatch:
-            gram, node, n, at = (np.concatenate([h[i] for h in held]) for i in range(4))
-            bucket = np.where(gram >> np.uint64(56) >= hot, np.int64(-1), (mix64(gram) % np.uint64(buckets)).astype(np.int64))
+            key, node, n, at = (np.concatenate([h[i] for h in held]) for i in range(4))
+            gram = mix64(key)
+            bucket = np.where(key >> np.uint64(56) >= hot, -1 - (np.int64(task) << 24) - flushed, (gram % np.uint64(buckets)).astype(np.int64))
             by = np.argsort(bucket, kind="stable")
             bucket = bucket[by]
             cut = np.r_[0, np.flatnonzero(np.diff(bucket)) + 1, len(by)]
-            blobs = [_pack(gram[w], node[w], n[w], at[w]) for w in (by[a:b] for a, b in zip(cut[:-1], cut[1:]))]
+            low, high = (gram >> np.uint64(8)).astype("<u4"), (gram >> np.uint64(56)).astype("u1")
+            blobs = [_pack(low[w], high[w], node[w], n[w], at[w]) for w in (by[a:b] for a, b in zip(cut[:-1], cut[1:]))]
             return pa.RecordBatch.from_arrays([pa.array(bucket[cut[:-1]]), pa.array(blobs, pa.binary())], names=["bucket", "entries"])
 
         for batch in byte_slices(rows, 0, CHUNK):
@@ -314,13 +318,11 @@ def prefixes(docs: DataFrame, order, hot: int, buckets: int) -> DataFrame:
                 seen.add(node)
                 p = prefix_length(b - a)
                 first = np.sort(np.partition(key[a:b], p - 1)[:p])
-                at = np.flatnonzero(first >> np.uint64(56) > 1)
-                if len(at):
-                    held.append((first[at], np.full(len(at), node), np.full(len(at), b - a, dtype=np.int32), at.astype(np.int32)))
-                    size += len(at)
+                held.append((first, np.full(p, node), np.full(p, b - a, dtype=np.int32), np.arange(p, dtype=np.int32)))
+                size += p
             if size > 300_000:
                 yield flush()
-                held, size = [], 0
+                held, size, flushed = [], 0, flushed + 1
             if len(seen) > 500_000:
                 seen.clear()
         if held:
@@ -340,10 +342,14 @@ def first_candidates(packed: DataFrame) -> DataFrame:
     """(a, b, entries): the pairs of small groups, and the entries of larger ones."""
 
     def kernel(group: pa.Table) -> pa.Table:
+        if group.column("bucket")[0].as_py() < 0:
+            none = pa.nulls(group.num_rows, pa.int64())
+            return pa.table({"a": none, "b": none, "entries": group.column("entries")})
         parts = [_unpack(x, _ENTRY) for x in group.column("entries").to_pylist()]
-        gram, node, n, at = (np.concatenate([p[i] for p in parts]) for i in range(4))
+        low, high, node, n, at = (np.concatenate([p[i] for p in parts]) for i in range(5))
         del parts
-        by = np.lexsort((node, gram))
+        gram = high.astype(np.int64) << 32 | low
+        by = np.lexsort((at, node, gram))
         gram, node, n, at = gram[by], node[by], n[by].astype(np.int64), at[by].astype(np.int64)
         new = np.r_[True, (gram[1:] != gram[:-1]) | (node[1:] != node[:-1])]  # sets that several tasks have sent
         gram, node, n, at = gram[new], node[new], n[new], at[new]
@@ -360,11 +366,11 @@ def first_candidates(packed: DataFrame) -> DataFrame:
         found = found[by]
         found = found[np.r_[True, (found[1:] != found[:-1]).any(axis=1)]] if len(found) else found
         late = np.repeat(sizes > SMALL_GROUP, sizes)
-        blobs = [_pack(gram[late], node[late], n[late].astype("<i4"), at[late].astype("<i4"))] if late.any() else []
+        blobs = [_pack(gram[late].astype("<u4"), (gram[late] >> 32).astype("u1"), node[late], n[late].astype("<i4"), at[late].astype("<i4"))] if late.any() else []
         a, b = (pa.concat_arrays([pa.array(found[:, i]), pa.nulls(len(blobs), pa.int64())]) for i in (0, 1))
         return pa.table({"a": a, "b": b, "entries": pa.concat_arrays([pa.nulls(len(found), pa.binary()), pa.array(blobs, pa.binary())])})
 
-    return packed.where("bucket >= 0").groupBy("bucket").applyInArrow(kernel, "a long, b long, entries binary")
+    return packed.groupBy("bucket").applyInArrow(kernel, "a long, b long, entries binary")
 
 
 def _unpacked(entries: DataFrame) -> DataFrame:
@@ -373,10 +379,11 @@ def _unpacked(entries: DataFrame) -> DataFrame:
     def spread(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in rows:
             for raw in batch.column(0).to_pylist():
-                gram, *rest = _unpack(raw, _ENTRY)
-                yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), *map(pa.array, rest)], names=["gram", "node", "n", "at"])
+                low, high, *rest = _unpack(raw, _ENTRY)
+                yield pa.RecordBatch.from_arrays([pa.array(high.astype(np.int64) << 32 | low), *map(pa.array, rest)], names=["gram", "node", "n", "at"])
 
-    return entries.select("entries").mapInArrow(spread, "gram long, node long, n int, at int")
+    flat = entries.select("entries").mapInArrow(spread, "gram long, node long, n int, at int")
+    return flat.groupBy("gram", "node").agg(F.min("n").alias("n"), F.min("at").alias("at"))
 
 
 def stars(large: DataFrame) -> DataFrame:
@@ -560,11 +567,9 @@ def linked_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     order = spark.sparkContext.broadcast(classes)
     entries = nodes.agg(F.sum(F.col("n") - F.floor((PERCENT * F.col("n") + 99) / 100) + 1)).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions", "200")), -(-int(entries) // BUCKET_ENTRIES))
-    packed = materialize(prefixes(docs, order, hot, buckets), "jaccard-prefixes")
+    found = materialize(first_candidates(prefixes(docs, order, hot, buckets)), "jaccard-candidates")
     order.unpersist()
-    found = materialize(first_candidates(packed), "jaccard-candidates")
-    large = found.where("entries is not null").select("entries").unionByName(packed.where("bucket = -1").select("entries"))
-    large = materialize(_unpacked(large).distinct(), "jaccard-large")
+    large = materialize(_unpacked(found.where("entries is not null")), "jaccard-large")
     star = materialize(stars(large), "jaccard-stars")
     first = materialize(found.where("a is not null").select("a", "b").unionByName(star).distinct(), "jaccard-first")
     wanted = first.select(F.col("a").alias("node")).unionByName(first.select(F.col("b").alias("node"))).unionByName(large.select("node")).distinct()
