@@ -15,7 +15,6 @@ an empty table gives no pieces.
 
 from __future__ import annotations
 
-import gc
 import zlib
 from collections.abc import Iterable, Iterator
 
@@ -24,34 +23,113 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import CACHES, materialize, mix64, pieces, table
+from .common import CACHES, SPACES, byte_slices, materialize, mix64, pieces, relieve, table
 
 SEQUENCE, END = 2048, 1
 VOCABULARY = "word_bpe_49k.json"
 DIMS, BITS, HASHED, CELL_BITS = 3, 10, 64, 16
 #: Tokens of one part of the curve: what one task holds and packs.
 PART_TOKENS = 6_000_000
-#: Entries at which a worker's caches start afresh; longer words and parts rarely return and are not kept.
-_CACHE_WORDS, _CACHE_LETTERS = 300_000, 12
-
-
-def _shown_bytes() -> dict[int, int]:
+#: Parts that a worker's table keeps (some 20 bytes each); longer parts rarely return and are not kept, and
+#: those of more than so many bytes are merged by the tokenizer.
+_KEPT_PARTS, _KEPT_BYTES, _MERGED_BYTES = 800_000, 24, 48
+#: Bytes of text encoded at once.
+CHUNK = 1 << 20
+
+_SPACE, _LETTER, _MARK, _DIGIT, _OTHER = range(5)
+_CLASS = np.full(256, _OTHER, dtype=np.uint8)
+_CLASS[list(SPACES)] = _SPACE
+_CLASS[33:127] = _MARK
+_CLASS[48:58] = _DIGIT
+_CLASS[65:91] = _CLASS[97:123] = _LETTER
+_CLASS[list(b"'<|>")] = _OTHER  # contractions and special tokens
+_BYTE = np.random.default_rng(31).integers(1, 1 << 63, 256, dtype=np.uint64)
+_BYTE[list(SPACES)] = 0
+_POWERS = np.cumprod(np.full(1 << 16, np.uint64(0x9E3779B97F4A7C15), dtype=np.uint64))
+
+
+def _shown_bytes() -> list[str]:
     """The usual rule of byte-level vocabularies: printable bytes show as themselves, others from 256 on."""
     printable = {*range(33, 127), *range(161, 173), *range(174, 256)}
     hidden = [b for b in range(256) if b not in printable]
-    return {b: 256 + i for i, b in enumerate(hidden)}
-
-
-_SHOWN = _shown_bytes()
+    shown = {b: 256 + i for i, b in enumerate(hidden)}
+    return [chr(shown.get(b, b)) for b in range(256)]
+
+
+class Merges:
+    """The merge table of a byte-level vocabulary with word ends, applied to many parts at once."""
+
+    def __init__(self, model: dict):
+        vocabulary, end = model["vocab"], model["end_of_word_suffix"]
+        shown = _shown_bytes()
+        self.inner = np.array([vocabulary[c] for c in shown], dtype=np.int64)
+        self.last = np.array([vocabulary[c + end] for c in shown], dtype=np.int64)
+        pairs = [m if isinstance(m, list) else m.split(" ") for m in model["merges"]]
+        keys = np.array([vocabulary[x] << 32 | vocabulary[y] for x, y in pairs], dtype=np.int64)
+        order = np.argsort(keys)
+        self.keys, self.rank = keys[order], order
+        self.made = np.array([vocabulary[x + y] for x, y in pairs], dtype=np.int64)
+
+    def ranks(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        pair = left << 32 | right
+        at = np.minimum(np.searchsorted(self.keys, pair), len(self.keys) - 1)
+        return np.where(self.keys[at] == pair, self.rank[at], len(self.keys))
+
+    def apply(self, data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the parts of ``data``, one after another, and how many each has.
+
+        Each round merges the leftmost least pair of every part that still has one.
+        """
+        none = len(self.keys)
+        begin = np.r_[0, np.cumsum(sizes)]
+        at = np.repeat(starts - begin[:-1], sizes) + np.arange(begin[-1])
+        ids = self.inner[data[at]]
+        ids[begin[1:] - 1] = self.last[data[at[begin[1:] - 1]]]
+        out, counts, live = np.zeros(begin[-1], dtype=np.int64), np.zeros(len(sizes), dtype=np.int64), np.arange(len(sizes))
+        place = begin[:-1].copy()  # where the ids of each part go
+        rank = np.full(len(ids), none)
+        rank[:-1] = self.ranks(ids[:-1], ids[1:])
+        rank[begin[1:] - 1] = none
+        while len(live):
+            best = np.minimum.reduceat(rank << 32 | np.arange(len(rank)), begin[:-1])
+            more = best >> 32 < none
+            if not more.all():  # parts without a pair are done
+                size = np.diff(begin)
+                done = ~more
+                which = np.repeat(done, size)
+                out[np.repeat(place[live[done]] - np.r_[0, np.cumsum(size[done])[:-1]], size[done]) + np.arange(size[done].sum())] = ids[which]
+                counts[live[done]] = size[done]
+                if not more.any():
+                    break
+                moved = np.cumsum(~which) - 1
+                best, live, ids, rank = moved[best[more] & 0xFFFFFFFF], live[more], ids[~which], rank[~which]
+                begin = np.r_[0, np.cumsum(size[more])]
+            else:
+                best = best & 0xFFFFFFFF
+            ids[best] = self.made[rank[best]]
+            keep = np.ones(len(ids), dtype=bool)
+            keep[best + 1] = False
+            ids, rank = ids[keep], rank[keep]
+            best = best - np.arange(len(best))  # every part has lost one id
+            begin = begin - np.arange(len(begin))
+            ends = np.zeros(len(ids), dtype=bool)
+            ends[begin[1:] - 1] = True
+            for x in (best, best[best > 0] - 1):
+                y = np.minimum(x + 1, len(ids) - 1)
+                rank[x] = np.where(ends[x], none, self.ranks(ids[x], ids[y]))
+        begin = np.r_[0, np.cumsum(counts)]
+        return out[np.repeat(place - begin[:-1], counts) + np.arange(begin[-1])], counts
 
 
 class Encoder:
-    """Token ids of whole texts, with a cache of white-space separated words.
-
-    The tokenizer drops white space and never merges across it, so a text's ids are the ids of its
-    words, in turn. Words of Latin-1 characters are folded and split here as the tokenizer's own
-    front end does, and their parts go straight to its merge table; any other word takes the whole
-    tokenizer. Ids are kept as little-endian 16-bit words where the vocabulary allows.
+    """Token ids of whole texts, part by part.
+
+    The tokenizer drops white space and never merges across it; of the rest, each run of letters, each
+    digit and each run of marks is a part that is merged on its own. Parts of ASCII and Latin-1 letters,
+    ASCII digits and marks are found, folded and merged here, many at once; a word with anything else
+    in it (other scripts, apostrophes, what may be a special token) takes the whole tokenizer. Ids of
+    parts are kept in a sorted table of 64-bit hashes. Other vocabularies take the whole tokenizer for
+    every word.
     """
 
     _live: dict[str, Encoder] = {}
@@ -59,21 +137,18 @@ class Encoder:
     def __init__(self, path: str):
         import json
 
-        import regex
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.model = self.whole.model
         self.dtype = np.dtype("<u2" if self.whole.get_vocab_size() <= 1 << 16 else "<u4")
-        # the vocabulary file states its own splitting pattern
         with open(path, encoding="utf-8") as f:
-            front = json.load(f)["pre_tokenizer"]
-        found = [x["pattern"]["Regex"] for x in front.get("pretokenizers", [front]) if "pattern" in x]
-        self.plain = bool(found) and VOCABULARY in path
-        self.pattern = regex.compile(found[0]) if found else None
-        self.coded = [i.to_bytes(self.dtype.itemsize, "little") for i in range(self.whole.get_vocab_size())]
-        self.words: dict[bytes, bytes] = {}
-        self.parts: dict[str, bytes] = {}
+            model = json.load(f)["model"]
+        self.merges = Merges(model) if VOCABULARY in path else None
+        self._forget()
+
+    def _forget(self) -> None:
+        self.keys, self.place, self.size = np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
+        self.pool = np.zeros(0, dtype=self.dtype)
 
     @classmethod
     def of(cls, name: str) -> Encoder:
@@ -84,68 +159,131 @@ class Encoder:
             cls._live[name] = cls(_tokenizer_assets.path(name))
         return cls._live[name]
 
-    def _split(self, s: str) -> list[str]:
-        """Parts of a folded word; letters with at most one closing mark need no pattern."""
-        if s.isalpha():
-            return [s]
-        if s[:-1].isalpha() and not s[-1].isalnum() and not s[-1].isspace() and not s[-1].isnumeric():
-            return [s[:-1], s[-1]]
-        return self.pattern.findall(s)
-
-    def _merged(self, part: str) -> bytes:
-        """Ids of one folded part from the merge table, which is over bytes shown as characters."""
-        shown = part if part.isascii() else part.encode("utf-8").decode("latin-1").translate(_SHOWN)
-        return b"".join([self.coded[t.id] for t in self.model.tokenize(shown)])
-
-    def _ids(self, tokenizer, pieces: list[str]) -> list[bytes]:
-        out: list[bytes] = []
-        for i in range(0, len(pieces), 1000):
-            part = pieces[i : i + 1000]
-            made = tokenizer.encode(part, is_pretokenized=True, add_special_tokens=False)
-            raw = np.array(made.ids, dtype=self.dtype).tobytes()
-            ends = (np.searchsorted(np.array(made.word_ids, dtype=np.int64), np.arange(len(part)), side="right") * self.dtype.itemsize).tolist()
-            out += [raw[a:b] for a, b in zip([0, *ends], ends)]
-        return out
-
-    def _learn(self, words: list[bytes]) -> dict[bytes, bytes]:
-        """Ids of new words; the short ones are also kept."""
-        found: dict[bytes, bytes] = {}
-        parts, merged, other = self.parts, self._merged, []
-        for w in words:
-            s = w.decode("utf-8", "replace")
-            # printable Latin-1 characters are in normal form and fold by themselves; special tokens need the front end
-            if not (self.plain and s.isprintable() and "<|" not in s and (s.isascii() or max(s) <= "\xff")):
-                other.append((w, s))
-                continue
-            split = self._split(s.lower())
-            out = b""
-            for x in split:
-                ids = parts.get(x)
-                if ids is None:
-                    ids = merged(x)
-                    if len(x) <= _CACHE_LETTERS:
-                        parts[x] = ids
-                out += ids
-            found[w] = out
-        found.update(zip([w for w, _ in other], self._ids(self.whole, [s for _, s in other])))
-        self.words.update((w, x) for w, x in found.items() if len(w) <= _CACHE_LETTERS)
-        return found
+    def _whole(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words from the whole tokenizer, and how many each has."""
+        ids, counts = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
+        for i in range(0, len(words), 1000):
+            made = self.whole.encode(words[i : i + 1000], is_pretokenized=True, add_special_tokens=False)
+            ids.append(np.array(made.ids, dtype=np.int64))
+            counts.append(np.bincount(np.array(made.word_ids, dtype=np.int64), minlength=len(words[i : i + 1000])))
+        return np.concatenate(ids), np.concatenate(counts)
+
+    def _parts(self, data: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Folded bytes, starts of the parts, and which of them are words for the whole tokenizer; no part crosses a cut."""
+        kind = _CLASS[data]
+        low = np.where((data >= 65) & (data <= 90), data + np.uint8(32), data)
+        latin = np.flatnonzero(data[:-1] == 0xC3)
+        if len(latin):
+            after = data[latin + 1]
+            latin = latin[(after & 0xC0 == 0x80) & (after != 0x97) & (after != 0xB7)]
+            after = data[latin + 1]
+            kind[latin] = kind[latin + 1] = _LETTER
+            low[latin + 1] = np.where(after < 0x9F, after + np.uint8(32), after)
+        if self.merges is None:
+            kind[kind != _SPACE] = _OTHER
+        before = np.r_[np.uint8(_SPACE), kind[:-1]]
+        before[cuts[cuts < len(data)]] = _SPACE
+        solid = kind != _SPACE
+        starts = np.flatnonzero(solid & ((kind != before) | (kind == _DIGIT)))
+        odd = np.flatnonzero(kind == _OTHER)
+        slow = np.zeros(len(starts), dtype=bool)
+        if len(odd):  # words with other characters stay whole and unfolded
+            words = np.flatnonzero(solid & (before == _SPACE))
+            strange = np.zeros(len(words), dtype=bool)
+            strange[np.searchsorted(words, odd, side="right") - 1] = True
+            word = np.searchsorted(words, starts, side="right") - 1
+            keep = ~strange[word] | (starts == words[word])
+            starts, slow = starts[keep], strange[word[keep]]
+            unfolded = np.repeat(strange, np.diff(np.r_[words, len(data)]))
+            low[words[0] :] = np.where(unfolded, data[words[0] :], low[words[0] :])
+        return low, starts, slow
+
+    def _keep(self, keys: np.ndarray, ids: np.ndarray, counts: np.ndarray) -> None:
+        """Adds parts to the table; a full table starts afresh."""
+        if len(self.keys) + len(keys) > _KEPT_PARTS:
+            self._forget()
+        ends = np.cumsum(counts)
+        at = np.searchsorted(self.keys, keys)  # both are in order
+        self.keys, self.place, self.size = np.insert(self.keys, at, keys), np.insert(self.place, at, len(self.pool) + ends - counts), np.insert(self.size, at, counts)
+        self.pool = np.r_[self.pool, ids.astype(self.dtype)]
+
+    def _encoded(self, data: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the texts that begin at the cuts, one after another, and where those of each begin."""
+        if not len(data):
+            return np.zeros(0, dtype=self.dtype), np.zeros(len(cuts) + 1, dtype=np.int64)
+        low, starts, slow = self._parts(data, cuts)
+        if not len(starts):
+            return np.zeros(0, dtype=self.dtype), np.zeros(len(cuts) + 1, dtype=np.int64)
+        body = low[starts[0] :]
+        at = np.arange(len(body)) - np.repeat(starts - starts[0], np.diff(np.r_[starts, len(data)]))
+        # very long parts hash by the first and last powers of a cycle; whole words have a hash of their own kind
+        hashes = mix64(np.add.reduceat(_BYTE[body] * _POWERS[at & 0xFFFF] ^ (at >> 16).astype(np.uint64), starts - starts[0]) + slow.astype(np.uint64))
+        keys, first, part = np.unique(hashes, return_index=True, return_inverse=True)
+        found = np.minimum(np.searchsorted(self.keys, keys), max(len(self.keys) - 1, 0))
+        new = np.flatnonzero(self.keys[found] != keys) if len(self.keys) else np.arange(len(keys))
+        fresh, begin, count = self._learnt(data, low, starts, slow, first[new])
+        known = np.ones(len(keys), dtype=bool)
+        known[new] = False
+        place, size = np.zeros(len(keys), dtype=np.int64), np.zeros(len(keys), dtype=np.int64)
+        if known.any():
+            place[known], size[known] = self.place[found[known]], self.size[found[known]]
+        place[new], size[new] = len(self.pool) + begin, count
+        every = np.r_[self.pool, fresh] if len(new) else self.pool
+        size, ends = size[part], np.cumsum(size[part])
+        ids = every[np.repeat(place[part] - (ends - size), size) + np.arange(ends[-1])]
+        short = np.diff(np.r_[starts, len(data)])[first[new]] <= _KEPT_BYTES
+        if short.any():
+            self._keep(keys[new][short], fresh[np.repeat(begin[short] - (np.cumsum(count[short]) - count[short]), count[short]) + np.arange(count[short].sum())], count[short])
+        return ids, np.r_[0, ends][np.searchsorted(starts, np.r_[cuts, len(data)])]
+
+    def _learnt(self, data: np.ndarray, low: np.ndarray, starts: np.ndarray, slow: np.ndarray, new: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of new parts (places in ``starts``) in some order, with where those of each part begin and how many it has."""
+        blank = np.flatnonzero(_CLASS[data] == _SPACE)
+        stop = np.r_[blank, len(data)][np.searchsorted(blank, starts[new])]
+        stop = np.minimum(stop, np.r_[starts, len(data)][new + 1])
+        sizes = stop - starts[new]
+        odd = slow[new] | (sizes > _MERGED_BYTES)
+        begin, count = np.zeros(len(new), dtype=np.int64), np.zeros(len(new), dtype=np.int64)
+        made = []
+        if (~odd).any():
+            ids, count[~odd] = self.merges.apply(low, starts[new][~odd], sizes[~odd])
+            made.append(ids)
+        if odd.any():
+            ids, count[odd] = self._whole([low[a:b].tobytes().decode("utf-8", "replace") for a, b in zip(starts[new][odd].tolist(), stop[odd].tolist())])
+            made.append(ids)
+        order = np.r_[np.flatnonzero(~odd), np.flatnonzero(odd)]
+        begin[order] = np.cumsum(count[order]) - count[order]
+        return (np.concatenate(made) if made else np.zeros(0)).astype(self.dtype), begin, count
+
+    def column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of a column of UTF-8 bytes without nulls, one text after another, and where those of each begin."""
+        if not pa.types.is_binary(texts.type):
+            texts = texts.cast(pa.binary())
+        if not len(texts):
+            return np.zeros(0, dtype=self.dtype), np.zeros(1, dtype=np.int64)
+        at = np.frombuffer(texts.buffers()[1], np.int32, len(texts) + 1, 4 * texts.offset).astype(np.int64)
+        data = np.frombuffer(texts.buffers()[2], np.uint8)[at[0] : at[-1]] if at[-1] > at[0] else np.zeros(0, dtype=np.uint8)
+        if len(texts) > 1 or len(data) <= CHUNK:
+            return self._encoded(data, at[:-1] - at[0])
+        made, start = [], 0
+        while start < len(data):  # one long text, cut before white space
+            stop = start + CHUNK
+            blank = np.flatnonzero(_CLASS[data[stop:]] == _SPACE) if stop < len(data) and not (_CLASS[data[start + 1 : stop]] == _SPACE).any() else None
+            if stop >= len(data):
+                stop = len(data)
+            elif blank is None:
+                stop = start + 1 + int(np.flatnonzero(_CLASS[data[start + 1 : stop]] == _SPACE)[-1])
+            else:
+                stop = stop + int(blank[0]) if len(blank) else len(data)
+            made.append(self._encoded(data[start:stop], np.zeros(1, dtype=np.int64))[0])
+            start = stop
+        ids = np.concatenate(made)
+        return ids, np.array([0, len(ids)])
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        if len(self.words) > _CACHE_WORDS:
-            self.words = {}
-        if len(self.parts) > _CACHE_WORDS:
-            self.parts = {}
-        split = [(t or "").encode("utf-8", "replace").split() for t in texts]
-        found = [list(map(self.words.get, words)) for words in split]
-        gaps = [(ids, words) for ids, words in zip(found, split) if None in ids]
-        if gaps:
-            holes = [(ids, [(i, words[i]) for i, x in enumerate(ids) if x is None]) for ids, words in gaps]
-            learnt = self._learn(list({w for _, missing in holes for _, w in missing}))
-            for ids, missing in holes:
-                for i, w in missing:
-                    ids[i] = learnt[w]
-        return [b"".join(ids) for ids in found]
+        """Ids of each text, as bytes."""
+        ids, begin = self.column(pa.array([(t or "").encode("utf-8", "replace") for t in texts], pa.binary()))
+        return [ids[a:b].tobytes() for a, b in zip(begin[:-1], begin[1:])]
 
 
 CACHES["packing"] = Encoder._live.clear
@@ -179,14 +317,13 @@ def hilbert_key(cells: np.ndarray, bits: int = BITS) -> np.ndarray:
     return key
 
 
-def curve_keys(ids: list[np.ndarray]) -> np.ndarray:
-    """Hilbert keys of token sequences: hashed counts, damped, projected and squashed to the cube."""
+def curve_keys(ids: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """Hilbert keys of token sequences that lie one after another: hashed counts, damped, projected and squashed to the cube."""
     direction = np.random.default_rng(11).standard_normal((HASHED, DIMS))
-    counts = np.zeros((len(ids), HASHED))
-    for row, x in zip(counts, ids):
-        slots = (mix64(x.astype(np.uint64)) % np.uint64(2 * HASHED)).astype(np.int64)
-        both = np.bincount(slots, minlength=2 * HASHED)
-        row += both[:HASHED] - both[HASHED:]
+    rows = len(begin) - 1
+    slots = (mix64(ids.astype(np.uint64)) % np.uint64(2 * HASHED)).astype(np.int64)
+    both = np.bincount(np.repeat(np.arange(rows), np.diff(begin)) * (2 * HASHED) + slots, minlength=rows * 2 * HASHED).reshape(rows, 2 * HASHED)
+    counts = (both[:, :HASHED] - both[:, HASHED:]).astype(float)
     damped = np.sign(counts) * np.sqrt(np.abs(counts))
     norm = np.linalg.norm(damped, axis=1, keepdims=True)
     place = 1 / (1 + np.exp(-3 * (damped / np.maximum(norm, 1e-9)) @ direction))
@@ -198,18 +335,15 @@ def tokenised(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_
     id_type = docs.schema[id_col].dataType.simpleString()
 
     def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        relieve("packing")
         encoder = Encoder.of(vocabulary)
-        gc.disable()  # nothing here is cyclic, and the collector would walk the caches over and over
-        try:
-            for part in pieces(rows, 400, "packing"):
-                made = encoder.encode(part.column(1).to_pylist())
-                ids = [np.frombuffer(m, dtype=encoder.dtype) for m in made]
-                columns = [part.column(0), pa.array(curve_keys(ids), pa.int64()), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array(made, pa.binary())]
-                yield pa.RecordBatch.from_arrays(columns, names=[id_col, "curve_key", "n_tokens", "ids"])
-        finally:
-            gc.enable()
-
-    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col)).mapInArrow(kernel, f"`{id_col}` {id_type}, curve_key long, n_tokens long, ids binary")
+        for part in byte_slices(rows, 1, CHUNK):
+            ids, begin = encoder.column(part.column(1))
+            size = np.diff(begin)
+            held = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer((begin * encoder.dtype.itemsize).astype(np.int32).tobytes()), pa.py_buffer(ids.tobytes())])
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(curve_keys(ids, begin), pa.int64()), pa.array(size + 1, pa.int64()), held], names=[id_col, "curve_key", "n_tokens", "ids"])
+
+    return docs.select(id_col, F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary").alias("_text")).mapInArrow(kernel, f"`{id_col}` {id_type}, curve_key long, n_tokens long, ids binary")
 
 
 def curve_parts(found: DataFrame, part_tokens: int = PART_TOKENS) -> tuple[list[tuple[int, int, int]], int]:
