@@ -33,6 +33,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; a local one only where the session names none."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not where and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not where:
         where = tempfile.mkdtemp(prefix="scratch-")
         spark.conf.set("spark.checkpoint.dir", where)
@@ -128,5 +130,9 @@ def bounded_sample(df: DataFrame, rows: int, key: str, per: str | None = None) -
         return df.orderBy(F.xxhash64(key), key).limit(rows)
     from pyspark.sql import Window
 
+    # thinned by hash to about twice the bound of each value before any value meets in one place
+    share = df.groupBy(per).agg((F.count("*") / (2.0 * rows)).alias("_thin"))
+    thinned = df.join(share, per).where(F.pmod(F.xxhash64(key, F.lit("sample")), F.lit(1 << 20)) * F.col("_thin") < (1 << 20)).drop("_thin")
+    df = thinned.select(*df.columns)
     w = Window.partitionBy(per).orderBy(F.xxhash64(key), key)
     return df.withColumn("_rank", F.row_number().over(w)).where(F.col("_rank") <= rows).drop("_rank")

@@ -21,10 +21,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, held_out, mix64, pieces, table
+from .common import bounded_sample, byte_slices, held_out, mix64, pieces, relieve, table
 
 UNKNOWN = "und"
 #: Longest n-gram; labelled rows read per language, of which every third calibrates.
@@ -267,6 +268,22 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
     return part.mapInArrow(kernel, f"{schema}, lang_pred string, score double, bits double, rejected boolean")
 
 
+def with_language(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows of ``docs`` that are not rejected, an unknown language filled in; other columns, whatever their names, stay."""
+    names, shared = docs.columns, docs.sparkSession.sparkContext.broadcast(model)
+    text, lang = names.index(text_col), names.index(lang_col)
+
+    def kernel(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        relieve()
+        for batch in byte_slices(rows, text, 200_000):
+            found, _, _, rejected = shared.value.classify(batch.column(text).to_pylist())
+            filled = pc.coalesce(batch.column(lang), pa.array(found, batch.column(lang).type))
+            columns = [filled if i == lang else c for i, c in enumerate(batch.columns)]
+            yield pa.RecordBatch.from_arrays(columns, names=names).filter(pa.array(~rejected))
+
+    return docs.mapInArrow(kernel, docs.schema)
+
+
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Predicted language of every document, learnt outside the held-out fold."""
     docs = table(spark, sf_dir, "documents")

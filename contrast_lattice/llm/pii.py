@@ -14,8 +14,10 @@ exclusive; without candidates the classifier accepts nothing; repeated rows get
 from __future__ import annotations
 
 import re
+from bisect import bisect_left
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -112,11 +114,14 @@ def candidates(text: str, taken: list[tuple[int, int]]) -> list[tuple[int, int,
         spans += [(0, *m.span()) for m in _CARD.finditer(text) if sum("0" <= c <= "9" for c in m[0]) >= 7]
     if "[at]" in text.lower() or "(at)" in text.lower():
         spans += [(1, *m.span()) for m in _SPELLED.finditer(text)]
-    out, busy = [], sorted(taken)
+    out, busy, last = [], sorted(taken), 0
+    starts, reach = [a for a, _ in busy], list(accumulate((b for _, b in busy), max))
     for kind, start, end in sorted(spans, key=lambda s: (s[1], -s[2])):
-        if any(a < end and start < b for a, b in busy):
+        # base spans that begin before the end reach into it, or a span taken before does
+        before = bisect_left(starts, end)
+        if start < last or (before and reach[before - 1] > start):
             continue
-        busy.append((start, end))
+        last = end
         votes = _votes(kind, text, start, end)
         share = sum("0" <= c <= "9" for c in text[start:end]) / (end - start)
         code = kind

@@ -402,6 +402,30 @@ def test_rates_against_plain_steps(spark):
     assert np.allclose(rates, r) and (np.diff(losses) <= 1e-9).all() and losses[-1] < 0.05 * losses[0]
 
 
+def test_copies_keep_the_totals_of_the_rates(spark):
+    """Whole numbers of copies give each domain the tokens that the rates give it."""
+    sf = "/root/testdata/sf0.1"
+    rows = mixing.mix(table(spark, sf, "documents"), table(spark, sf, "labels")).collect()
+    for k in mixing.TARGETS:
+        natural, by_rate, by_copies = (sum(f(r) * r["tokens"] * r[f"p_{k}"] for r in rows) for f in (lambda r: 1, lambda r: r["rate"], lambda r: r["copies"]))
+        assert abs(by_copies - by_rate) <= 0.01 * by_rate, (k, natural)
+    assert all(abs(r["copies"] - r["rate"]) < 1 for r in rows) and all(r["copies"] == 1 for r in rows if r["p_clean"] >= mixing.WHOLE)
+
+
+def test_resampling_follows_rows_and_not_ids(spark):
+    """Rows that share an id, or have none, are dealt by their own texts; clashing names pass through."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    odd = docs.withColumn("doc_id", F.when(F.col("doc_id") % 3 != 0, F.col("doc_id") % 2)).withColumn("copies", F.lit("c")).withColumn("_key", F.lit(7))
+    out = mixing.resampled(odd, labels)
+    want = Counter()
+    rated, copies = mixing._decided(odd, labels, mixing.TARGETS, "doc_id", "text")
+    for r in odd.select("*", mixing.row_key("doc_id", "text").alias("k")).join(copies.withColumnRenamed("_key", "k2").withColumnRenamed("copies", "n"), F.col("k") == F.col("k2")).collect():
+        want[(r["doc_id"], r["text"])] += r["n"]
+    assert out.columns == odd.columns
+    assert Counter((r["doc_id"], r["text"]) for r in out.collect()) == +want
+
+
 @pytest.mark.parametrize("toxic", [10, 1, 0])
 def test_scarce_domains_do_not_thin_the_first(spark, toxic, caplog):
     """Clean documents stay whole at any toxic share, even where only soft posteriors are left of it."""
@@ -546,6 +570,25 @@ def test_stages_on_nulls_and_nothing(spark, sf):
                 assert out.columns == docs.columns
 
 
+def test_stages_with_clashing_names_and_repeated_rows(spark, sf):
+    """Columns named like those that operators add pass through; repeated rows get the results that docstrings state."""
+    import corpus_pipeline as C
+
+    docs = table(spark, sf, "documents").limit(60)
+    docs = docs.unionByName(docs.limit(10))
+    names = ["score", "rejected", "bits", "lang_pred", "copies", "row", "node", "chosen", "_row", "_key", "component_id", "tokens", "rate", "p"]
+    for c in names:
+        docs = docs.withColumn(c, F.lit(f"own {c}"))
+    docs = C.materialize(docs, "test-names")
+    for name, stage in C.STAGES[:-1]:
+        out = stage(spark, docs, sf)
+        assert out.columns == docs.columns and out.where(" or ".join(f"{c} <> 'own {c}'" for c in names)).count() == 0, name
+        assert out.count() > 0
+        if name == "near_duplicates":
+            assert out.count() == out.select("doc_id").distinct().count()
+    assert C.STAGES[-1][1](spark, docs, sf).count() >= docs.count()
+
+
 def test_fold_is_crc_modulo_three(spark):
     rows = spark.range(50).select(F.col("id").alias("doc_id"), held_out().alias("h")).collect()
     assert all(r["h"] == (zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1) for r in rows)
