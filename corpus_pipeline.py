@@ -1,7 +1,8 @@
 """A training-corpus pipeline over ``documents``: each stage applies one text operator.
 
 Stages take (spark, docs, sf_dir) and return a DataFrame that is written and read again as the next
-stage's ``docs``. All but the last return the columns of documents.
+stage's ``docs``. All but the last return the columns of documents, with any further ones, whatever
+their names, untouched.
 """
 
 from __future__ import annotations
@@ -11,37 +12,49 @@ from pyspark.sql import functions as F
 
 from contrast_lattice.llm.common import materialize, table
 from contrast_lattice.llm.jaccard_join import keep_one_per_component
-from contrast_lattice.llm.language_id import fit_language_model, identify
-from contrast_lattice.llm.mixing import mix
+from contrast_lattice.llm.language_id import fit_language_model, with_language
+from contrast_lattice.llm.mixing import resampled
 from contrast_lattice.llm.packing import pack
 from contrast_lattice.llm.pii import redact
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language is found with confidence; an unknown ``lang`` is filled in."""
-    found = identify(docs, fit_language_model(docs), keep=docs.columns).where("not rejected")
-    return found.withColumn("lang", F.coalesce("lang", "lang_pred")).select(*docs.columns)
+    """Documents whose language is found with confidence; an unknown ``lang`` is filled in.
+
+    Null texts and texts without a letter go; with no labelled row at all, every text goes. Repeated rows share
+    their fate, texts of any length are read whole, and of an empty table nothing is left.
+    """
+    return with_language(docs, fit_language_model(docs))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of every group of equal and near-equal ones: the one with the least id."""
+    """One document of every group of equal and near-equal ones: the one with the least id.
+
+    Null and empty texts link with nothing and stay; of repeated rows one stays; ties of ids go to the least hash of
+    the row. Rows with null or shared ids are told apart by their texts.
+    """
     return keep_one_per_component(docs)
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts with personal data replaced by the names of its kinds, and their new length."""
-    return redact(docs).withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+    """Texts with personal data replaced by the names of its kinds, and their new length.
+
+    Rows stay as they are in number; null texts stay null, with a null length, and empty ones empty.
+    """
+    return redact(docs).withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents thinned or repeated to the target weights of the domains."""
-    changed = mix(docs, table(spark, sf_dir, "labels")).where("copies <> 1").select(F.col("doc_id").alias("_id"), "copies").distinct()
-    dealt = docs.join(changed, F.col("doc_id").eqNullSafe(F.col("_id")), "left").withColumn("_n", F.coalesce("copies", F.lit(1))).where("_n > 0")
-    return dealt.withColumn("_copy", F.explode(F.sequence(F.lit(1), "_n"))).select(*docs.columns)
+    """Documents thinned or repeated to the target weights of the domains.
+
+    Null and empty texts have no tokens and are dealt like any other; rows of equal id and text share their copies;
+    without labels all stay once.
+    """
+    return resampled(docs, table(spark, sf_dir, "labels"))
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of documents in sequences, in order along the curve."""
+    """Pieces of documents in sequences, in order along the curve; null and empty texts are one closing token each."""
     return pack(docs)
 
 
