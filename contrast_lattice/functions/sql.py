@@ -65,7 +65,8 @@ def mine_segments(tx: DataFrame, by: str, ms: float) -> DataFrame:
         tokens = sorted((t for t, s in support.items() if s >= least), key=lambda t: (support[t], t))
         place = {t: k for k, t in enumerate(tokens)}
         y = np.array([r[0] for r in rows], dtype=np.int64)
-        bits = BitRows([sorted(place[i] for i in r[1] if i in place) for r in rows], y, 1 - y, len(tokens))
+        held = [sorted(place[i] for i in r[1] if i in place) for r in rows]
+        bits = BitRows.of(np.array([i for h in held for i in h], dtype=np.int64), np.array([len(h) for h in held], dtype=np.int64), y, 1 - y, len(tokens))
         by_closed: dict[tuple, list] = {}
         if len(rows) >= least:
             for g, sp, sn, cover in generators(bits, bits.every, list(range(len(tokens))), least):

@@ -39,6 +39,40 @@ def cube_itemsets(wide: DataFrame, ms: float) -> DataFrame:
     return cubed.where(no_null & (F.col("s_pos") + F.col("s_neg") >= at_least)).select(pattern.alias("pattern"), "s_pos", "s_neg")
 
 
+#: Most attributes of a cube; beyond that generated code grows too long.
+MAX_ATTRIBUTES = 8
+
+
+def attributes(enc: Encoded) -> list[list[int]]:
+    """Items dealt to attributes: two that meet in some row never share one. Items of most company go first."""
+    pairs = enc.wtx.select(F.explode("items").alias("a"), "items").select("a", F.explode("items").alias("b")).where("a < b").distinct().collect()
+    met: dict[int, set[int]] = {i: set() for i in range(len(enc.tokens))}
+    for r in pairs:
+        met[r["a"]].add(r["b"])
+        met[r["b"]].add(r["a"])
+    dealt: list[list[int]] = []
+    for i in sorted(met, key=lambda x: (-len(met[x]), x)):
+        home = next((d for d in dealt if not met[i].intersection(d)), None)
+        if home is None:
+            dealt.append(home := [])
+        home.append(i)
+    return dealt
+
+
+def coded_cube(enc: Encoded) -> DataFrame:
+    """(items, s_pos, s_neg) of all frequent itemsets from one CUBE over attributes of items that exclude one another."""
+    dealt = attributes(enc)
+    if len(dealt) > MAX_ATTRIBUTES:
+        raise ValueError(f"items make {len(dealt)} attributes, and a cube takes {MAX_ATTRIBUTES}; use strategy='masks'")
+    if not dealt:
+        return enc.wtx.agg(F.sum("w_pos").alias("s_pos"), F.sum("w_neg").alias("s_neg")).where(F.col("s_pos") + F.col("s_neg") >= enc.ms).select(F.array().cast("array<int>").alias("items"), "s_pos", "s_neg")
+    names = [f"a{i}" for i in range(len(dealt))]
+    wide = enc.wtx.select(*[F.try_element_at(F.array_intersect("items", F.array(*[F.lit(x) for x in d])), F.lit(1)).alias(n) for n, d in zip(names, dealt)], "w_pos", "w_neg")
+    cubed = wide.cube(*names).agg(F.sum("w_pos").alias("s_pos"), F.sum("w_neg").alias("s_neg"), *[F.grouping(n).alias(f"g_{n}") for n in names])
+    no_null = reduce(lambda x, y: x & y, [(F.col(f"g_{n}") == 1) | F.col(n).isNotNull() for n in names])
+    return cubed.where(no_null & (F.col("s_pos") + F.col("s_neg") >= enc.ms)).select(F.array_sort(F.array_compact(F.array(*names))).alias("items"), "s_pos", "s_neg")
+
+
 def _without_one(patterns: DataFrame, items: str) -> DataFrame:
     """Each pattern with each of its immediate subsets."""
     one = F.explode(F.transform(items, lambda x: F.array_remove(F.col(items), x)))

@@ -2,27 +2,36 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.measures import passes
 from ..session import checkpoint
 from .encode import Encoded, encode
-from .joint import _empty_class, assemble, choose, closure_of, coded_generators
-from .parallel import run_broadcast, run_shards
+from .joint import _empty_class, assemble, closure_of, coded_generators
+from .parallel import SPLIT_ROWS, fits_broadcast, run_broadcast, run_shards
 
 
-def coded_closed(enc: Encoded, strategy: str = "auto") -> DataFrame:
+def coded_closed(enc: Encoded, strategy: str = "auto", split_rows: int = SPLIT_ROWS) -> DataFrame:
     """(closed, s_pos, s_neg) in ranks by closure extension inside conditional tables.
 
     Only closed sets are visited, each once, in the search of its rarest item; there is no work on
     generators and no finishing join.
     """
-    strategy = choose(enc) if strategy in ("auto", "cube", "masks", "levelwise") else strategy
-    run = run_shards(enc, "closed", split_rows=1 << 62) if strategy == "sharded" else run_broadcast(enc, "closed")
+    strategy = _searched(enc, strategy)
+    run = run_shards(enc, "closed", split_rows=split_rows) if strategy == "sharded" else run_broadcast(enc, "closed")
     return run.select("closed", "s_pos", "s_neg").unionByName(_empty_class(enc).select("closed", "s_pos", "s_neg"))
 
 
+def _searched(enc: Encoded, strategy: str) -> str:
+    """Closed sets are searched: over broadcast bitmaps where those fit, else in shards."""
+    if strategy in ("sharded", "search_parallel"):
+        return strategy
+    return "search_parallel" if fits_broadcast(enc) else "sharded"
+
+
 def _tokens(coded: DataFrame, enc: Encoded) -> DataFrame:
     universal = F.array(*[F.lit(t) for t in enc.universal]) if enc.universal else F.array().cast("array<string>")
     return coded.select(F.array_sort(F.concat(enc.decode("closed"), universal)).alias("closed"), "s_pos", "s_neg")
@@ -34,14 +43,15 @@ def baseline_closed_conditional(tx: DataFrame, ms: float, strategy: str = "auto"
     return _tokens(coded_closed(enc, strategy), enc)
 
 
-def baseline_closed_projection(tx: DataFrame, ms: float, enc: Encoded | None = None) -> DataFrame:
+def baseline_closed_projection(tx: DataFrame, ms: float, enc: Encoded | None = None, strategy: str = "auto", split_rows: int = SPLIT_ROWS) -> DataFrame:
     """Closed baseline B: projections from the most frequent item down, items of equal support merged.
 
     What a projection cannot see (items before its first) is settled at the end: sets with a
     superset of equal supports are dropped.
     """
     enc = enc or encode(tx, ms)
-    found = checkpoint(run_broadcast(enc, "projected").select("closed", "s_pos", "s_neg").distinct(), "projected")
+    run = run_shards(enc, "projected", split_rows=split_rows) if _searched(enc, strategy) == "sharded" else run_broadcast(enc, "projected")
+    found = checkpoint(run.select("closed", "s_pos", "s_neg").distinct(), "projected")
     x, y = found.alias("x"), found.alias("y")
     inside = (F.size("x.closed") < F.size("y.closed")) & (F.size(F.array_except("x.closed", "y.closed")) == 0)
     kept = x.join(y, (F.col("x.s_pos") == F.col("y.s_pos")) & (F.col("x.s_neg") == F.col("y.s_neg")) & inside, "left_anti")
@@ -75,14 +85,36 @@ def baseline_maximal(tx: DataFrame, ms: float, enc: Encoded | None = None) -> Da
     return maximal_frequent(checkpoint(_tokens(coded_closed(enc), enc), "closed"))
 
 
-def match_bounds(generators: DataFrame, closed: DataFrame, how: str = "support_item", prefilter: Column | None = None) -> DataFrame:
+def matching_cost(generators: DataFrame, closed: DataFrame) -> DataFrame:
+    """(counter, value): patterns of both runs, generator sizes, and the pairs that matching compares by either key."""
+    per = lambda df, n: df.groupBy("s_pos", "s_neg").agg(F.count("*").alias(n))
+    by_support = per(generators, "g").join(per(closed, "c"), ["s_pos", "s_neg"]).agg(F.sum(F.col("g") * F.col("c")).alias("v"))
+    rarest = F.when(F.size("items") > 0, F.element_at("items", 1)).otherwise(F.lit(-1))
+    left = generators.groupBy("s_pos", "s_neg", rarest.alias("_k")).agg(F.count("*").alias("g"))
+    right = closed.withColumn("_k", F.explode(F.array_append("closed", F.lit(-1)))).groupBy("s_pos", "s_neg", "_k").agg(F.count("*").alias("c"))
+    by_item = left.join(right, ["s_pos", "s_neg", "_k"]).agg(F.sum(F.col("g") * F.col("c")).alias("v"))
+    named = lambda df, name: df.select(F.lit(name).alias("counter"), F.coalesce(F.col("v"), F.lit(0)).cast("bigint").alias("value"))
+    parts = [
+        named(generators.agg(F.count("*").alias("v")), "generators"),
+        named(closed.agg(F.count("*").alias("v")), "closed"),
+        named(generators.agg(F.max(F.size("items")).alias("v")), "levels"),
+        named(by_support, "pairs_by_support"),
+        named(by_item, "pairs_by_support_and_item"),
+    ]
+    return reduce(DataFrame.unionByName, parts)
+
+
+def match_bounds(generators: DataFrame, closed: DataFrame, how: str = "support_item", prefilter: Column | None = None, hint: str | None = None) -> DataFrame:
     """(items, closed, s_pos, s_neg): every generator with its closed pattern, in ranks.
 
     A generator belongs to the closed pattern of equal supports that holds it. ``support`` joins on
     supports alone; ``support_item`` also on the generator's rarest item; ``fingerprint`` on a
     ``cover`` column that both sides carry, with containment checked afterwards. ``prefilter`` is
-    a condition on (s_pos, s_neg) put on both sides below the join.
+    a condition on (s_pos, s_neg) put on both sides below the join; ``hint`` names the join strategy
+    (``merge``, ``shuffle_hash``), which is left to the optimizer otherwise.
     """
+    if hint is not None:
+        closed = closed.hint(hint)
     if prefilter is not None:
         generators, closed = generators.where(prefilter), closed.where(prefilter)
     left = generators.drop("closed")
@@ -105,7 +137,7 @@ def with_cover(patterns: DataFrame, enc: Encoded, items: str) -> DataFrame:
     return met.groupBy(*patterns.columns).agg(F.struct(F.count("*").alias("n"), h(1).alias("a"), h(2).alias("b")).alias("cover"))
 
 
-def mine_classes_separately(tx: DataFrame, ms: float, strategy: str = "auto", how: str = "support_item", or_min: float | None = None, rr_min: float | None = None, prefilter: bool = False, enc: Encoded | None = None) -> DataFrame:
+def mine_classes_separately(tx: DataFrame, ms: float, strategy: str = "auto", how: str = "support_item", or_min: float | None = None, rr_min: float | None = None, prefilter: bool = False, enc: Encoded | None = None, hint: str | None = None) -> DataFrame:
     """The two-run approach: closed patterns and generators apart, then matched.
 
     With ``prefilter`` the measure's threshold is put below the match, which all members of a class
@@ -117,4 +149,4 @@ def mine_classes_separately(tx: DataFrame, ms: float, strategy: str = "auto", ho
     if how == "fingerprint":
         closed, generators = with_cover(closed, enc, "closed"), with_cover(generators.drop("closed"), enc, "items")
     test = passes(F.col("s_pos"), F.col("s_neg"), F.lit(enc.n_pos) - F.col("s_pos"), F.lit(enc.n_neg) - F.col("s_neg"), or_min, rr_min) if prefilter else None
-    return assemble(match_bounds(generators, closed, how, test), enc)
+    return assemble(match_bounds(generators, closed, how, test, hint), enc)

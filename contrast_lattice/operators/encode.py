@@ -9,8 +9,12 @@ row with a positive and a negative weight.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -18,8 +22,8 @@ from ..session import checkpoint
 
 #: Token that counts the transactions themselves; no item may be this.
 _ALL = "\u0000"
-#: Above this many items, recoding joins instead of looking tokens up in one row's map.
-MAP_ITEMS = 256
+#: Items up to which the dictionary is part of the plan, and characters up to which it is broadcast; beyond, it is joined.
+LITERAL_ITEMS, DICTIONARY_BYTES = 256, 32 << 20
 
 
 @dataclass
@@ -41,7 +45,7 @@ class Encoded:
         c = F.col(items) if isinstance(items, str) else items
         if not self.tokens:
             return F.array().cast("array<string>")
-        table = F.array(*[F.lit(t) for t in self.tokens]) if len(self.tokens) <= MAP_ITEMS else None
+        table = F.array(*[F.lit(t) for t in self.tokens]) if len(self.tokens) <= LITERAL_ITEMS else None
         if table is None:
             table = F.split(F.lit(_ALL.join(self.tokens)), _ALL)
         return F.array_sort(F.transform(c, lambda i: F.element_at(table, i + 1)))
@@ -66,18 +70,37 @@ def item_dictionary(counts: DataFrame, ms: int, n: int) -> DataFrame:
     return frequent.withColumn("iid", (F.row_number().over(Window.partitionBy("universal").orderBy("s", "token")) - 1).cast("int")).select("iid", "token", "s", "s_pos", "universal")
 
 
-def recode(tx: DataFrame, tokens: list[str]) -> DataFrame:
-    """(y, items ARRAY<INT>) with unknown tokens dropped, ranks rising."""
-    tx = tx.where("y is not null").select("y", F.array_distinct(F.coalesce("items", F.array().cast("array<string>"))).alias("items"))
+def recode(tx: DataFrame, tokens: list[str], carry: list[str] | None = None) -> DataFrame:
+    """(y, items ARRAY<INT>, carried columns) with unknown tokens dropped, ranks rising. A short dictionary is part of the
+    plan, a longer one is broadcast and hashed in each task; only one beyond ``DICTIONARY_BYTES`` takes rows apart and joins."""
+    carry = carry or []
+    tx = tx.where("y is not null").select("y", *carry, F.array_distinct(F.coalesce("items", F.array().cast("array<string>"))).alias("items"))
     if not tokens:
-        return tx.select("y", F.array().cast("array<int>").alias("items"))
-    if len(tokens) <= MAP_ITEMS:
+        return tx.select("y", *carry, F.array().cast("array<int>").alias("items"))
+    coded = lambda known: F.array_sort(F.array_compact(F.transform("items", lambda t: F.try_element_at(known, t)))).alias("items")
+    if len(tokens) <= LITERAL_ITEMS:
         known = F.create_map(*[x for i, t in enumerate(tokens) for x in (F.lit(t), F.lit(i))])
-        return tx.select("y", F.array_sort(F.array_compact(F.transform("items", lambda t: F.try_element_at(known, t)))).alias("items"))
+        return tx.select("y", *carry, coded(known))
+    if sum(map(len, tokens)) <= DICTIONARY_BYTES:
+        shared = tx.sparkSession.sparkContext.broadcast(tokens)
+
+        def kernel(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            known = pa.array(shared.value, pa.string())
+            for batch in batches:
+                held = batch.column(batch.num_columns - 1)
+                ids = np.asarray(pc.fill_null(pc.index_in(held.flatten(), known), -1))
+                owner = np.repeat(np.arange(len(held)), np.diff(np.asarray(held.offsets)))
+                owner, ids = owner[ids >= 0], ids[ids >= 0].astype(np.int32)
+                order = np.lexsort((ids, owner))
+                ends = np.searchsorted(owner, np.arange(len(held) + 1)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.ListArray.from_arrays(pa.array(ends), pa.array(ids[order]))], names=batch.schema.names)
+
+        types = ", ".join(f"{c} {tx.schema[c].dataType.simpleString()}" for c in ["y", *carry])
+        return tx.select("y", *carry, "items").mapInArrow(kernel, f"{types}, items array<int>")
     dictionary = tx.sparkSession.createDataFrame([(t, i) for i, t in enumerate(tokens)], "token string, iid int")
     rows = tx.withColumn("r", F.monotonically_increasing_id())
-    flat = rows.select("r", "y", F.explode_outer("items").alias("token")).join(dictionary, "token", "left")
-    return flat.groupBy("r", "y").agg(F.array_sort(F.collect_list("iid")).alias("items")).select("y", "items")
+    flat = rows.select("r", "y", *carry, F.explode_outer("items").alias("token")).join(dictionary, "token", "left")
+    return flat.groupBy("r", "y", *carry).agg(F.array_sort(F.collect_list("iid")).alias("items")).select("y", *carry, "items")
 
 
 def condense(coded: DataFrame) -> DataFrame:
@@ -87,17 +110,32 @@ def condense(coded: DataFrame) -> DataFrame:
 
 def encode(tx: DataFrame, ms: float, keep: bool = True) -> Encoded:
     """Two scans of the transactions: item counts, then recoding and condensation (``keep`` writes the latter)."""
-    counts = checkpoint(item_counts(tx), "items")
+    return _encoded(checkpoint(item_counts(tx), "items"), ms, lambda tokens: condense(recode(tx, tokens)), keep)
+
+
+def _encoded(counts: DataFrame, ms: float, condensed, keep: bool = True) -> Encoded:
     whole = counts.where(F.col("token") == _ALL).first()
     n, n_pos = (whole["s"], whole["s_pos"]) if whole else (0, 0)
     at_least = absolute(ms, n)
     rows = item_dictionary(counts, at_least, n).collect() if n else []
     ranked = sorted((r["iid"], r["token"], r["s_pos"], r["s"] - r["s_pos"]) for r in rows if not r["universal"])
     tokens = [r[1] for r in ranked]
-    wtx = condense(recode(tx, tokens))
+    wtx = condensed(tokens)
     return Encoded(checkpoint(wtx, "condensed") if keep else wtx, tokens, [(r[2], r[3]) for r in ranked], sorted(r["token"] for r in rows if r["universal"]), n_pos, n - n_pos, at_least)
 
 
+def encode_condensed(rows: DataFrame, ms: float) -> Encoded:
+    """The same from condensed token rows (items, w_pos, w_neg), such as the windows of a stream."""
+    weight = F.col("w_pos") + F.col("w_neg")
+    each = rows.select(F.explode(F.array_append("items", F.lit(_ALL))).alias("token"), weight.alias("w"), "w_pos")
+    counts = checkpoint(each.groupBy("token").agg(F.sum("w").alias("s"), F.sum("w_pos").alias("s_pos")), "items")
+    return _encoded(counts, ms, lambda tokens: _summed(recode(rows.withColumn("y", F.lit(True)), tokens, ["w_pos", "w_neg"])))
+
+
+def _summed(coded: DataFrame) -> DataFrame:
+    return coded.groupBy("items").agg(F.sum("w_pos").alias("w_pos"), F.sum("w_neg").alias("w_neg"))
+
+
 def to_words(wtx: DataFrame, chunk_rows: int = 63) -> tuple[DataFrame, DataFrame]:
     """Vertical form: (iid, chunk, word) bitmaps of rows, and (chunk, pos, neg) weights of each bit.
 

@@ -6,12 +6,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import checkpoint
-from .brute import closed_only, cube_itemsets, frequent_itemsets, generators_only
+from .brute import closed_only, coded_cube, cube_itemsets, frequent_itemsets, generators_only
 from .encode import Encoded, encode
 from .levelwise import levelwise_generators
-from .parallel import BROADCAST_BYTES, parallel_generators
+from .parallel import fits_broadcast, parallel_generators
 
-STRATEGIES = ("auto", "cube", "masks", "levelwise", "sharded", "search_parallel")
+STRATEGIES = ("auto", "cube", "masks", "levelwise", "levelwise_scan", "sharded", "search_parallel")
 
 
 def closure_of(patterns: DataFrame, enc: Encoded, how: str = "intersect") -> DataFrame:
@@ -46,10 +46,10 @@ def closure_of(patterns: DataFrame, enc: Encoded, how: str = "intersect") -> Dat
 
 def choose(enc: Encoded) -> str:
     """Bitmaps that fit a broadcast are searched in parallel; larger ones with short rows are grouped whole."""
-    shape = enc.wtx.agg(F.count("*").alias("r"), F.coalesce(F.max(F.size("items")), F.lit(0)).alias("k")).first()
-    if shape["r"] * max(len(enc.tokens), 1) // 8 <= BROADCAST_BYTES:
+    if fits_broadcast(enc):
         return "search_parallel"
-    return "masks" if shape["k"] <= 8 else "sharded"
+    longest = enc.wtx.agg(F.coalesce(F.max(F.size("items")), F.lit(0))).first()[0]
+    return "masks" if longest <= 8 else "sharded"
 
 
 def _empty_class(enc: Encoded, closed: bool = True) -> DataFrame:
@@ -61,10 +61,10 @@ def coded_generators(enc: Encoded, strategy: str = "auto", joint: bool = False,
     """(items, closed, s_pos, s_neg) of the frequent generators in ranks."""
     strategy = choose(enc) if strategy == "auto" else strategy
     if strategy in ("cube", "masks"):
-        found = generators_only(checkpoint(frequent_itemsets(enc), "itemsets"))
+        found = generators_only(checkpoint(coded_cube(enc) if strategy == "cube" else frequent_itemsets(enc), "itemsets"))
         found = found.where(F.size("items") <= max_len) if max_len is not None else found
-    elif strategy == "levelwise":
-        found = levelwise_generators(enc, max_len)
+    elif strategy in ("levelwise", "levelwise_scan"):
+        found = levelwise_generators(enc, max_len, scan=strategy == "levelwise_scan")
     else:
         return parallel_generators(enc, strategy, joint, max_len).unionByName(_empty_class(enc))
     if not joint:

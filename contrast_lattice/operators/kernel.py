@@ -11,33 +11,56 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 
 
+#: Rows whose bits are set one a byte before they are packed.
+_PACKED_AT_ONCE = 8192
+
+
+def _pack(flags: np.ndarray) -> np.ndarray:
+    return np.packbits(flags, axis=1, bitorder="little").view(np.uint64)
+
+
+def _digits(weights: np.ndarray, width: int) -> np.ndarray:
+    weights = np.asarray(weights, dtype=np.int64)
+    digits = max(1, int(weights.max()).bit_length()) if len(weights) else 1
+    flags = np.zeros((digits, width * 64), dtype=np.uint8)
+    for b in range(digits):
+        flags[b, : len(weights)] = (weights >> b) & 1
+    return _pack(flags)
+
+
 class BitRows:
     """Condensed rows as bitmaps by item."""
 
-    def __init__(self, items: list, w_pos: np.ndarray, w_neg: np.ndarray, n_items: int):
-        n = len(items)
-        self.n_items, self.width = n_items, max(1, -(-n // 64))
-        flat = np.zeros((n_items, self.width * 64), dtype=np.uint8)
-        sizes = [len(x) for x in items]
-        if sum(sizes):
-            flat[np.concatenate([np.asarray(x, dtype=np.int64) for x in items if len(x)]), np.repeat(np.arange(n), sizes)] = 1
-        self.words = self._pack(flat)
+    def __init__(self, words: np.ndarray, pos: np.ndarray, neg: np.ndarray, n_rows: int):
+        self.words, self.pos, self.neg = words, pos, neg
+        self.n_items, self.width = words.shape
         every = np.zeros((1, self.width * 64), dtype=np.uint8)
-        every[0, :n] = 1
-        self.every = self._pack(every)[0]
-        self.pos, self.neg = self._digits(w_pos), self._digits(w_neg)
-
-    @staticmethod
-    def _pack(flags: np.ndarray) -> np.ndarray:
-        return np.packbits(flags, axis=1, bitorder="little").view(np.uint64)
-
-    def _digits(self, weights: np.ndarray) -> np.ndarray:
-        weights = np.asarray(weights, dtype=np.int64)
-        digits = max(1, int(weights.max()).bit_length()) if len(weights) else 1
-        flags = np.zeros((digits, self.width * 64), dtype=np.uint8)
-        for b in range(digits):
-            flags[b, : len(weights)] = (weights >> b) & 1
-        return self._pack(flags)
+        every[0, :n_rows] = 1
+        self.every, self.n_rows = _pack(every)[0], n_rows
+
+    @classmethod
+    def of(cls, flat: np.ndarray, sizes: np.ndarray, w_pos: np.ndarray, w_neg: np.ndarray, n_items: int) -> BitRows:
+        """From the items of all rows, one row after another."""
+        n = len(sizes)
+        width = max(1, -(-n // 64))
+        words = np.zeros((n_items, width), dtype=np.uint64)
+        ends = np.cumsum(sizes)
+        for start in range(0, n, _PACKED_AT_ONCE):
+            stop = min(start + _PACKED_AT_ONCE, n)
+            a = ends[start - 1] if start else 0
+            flags = np.zeros((n_items, _PACKED_AT_ONCE), dtype=np.uint8)
+            flags[flat[a : ends[stop - 1]], np.repeat(np.arange(stop - start), sizes[start:stop])] = 1
+            packed = _pack(flags)
+            words[:, start // 64 : start // 64 + _PACKED_AT_ONCE // 64] = packed[:, : width - start // 64]
+        return cls(words, _digits(w_pos, width), _digits(w_neg, width), n)
+
+    def parts(self) -> tuple:
+        """What a broadcast carries; ``BitRows(*parts)`` is the same again."""
+        return self.words, self.pos, self.neg, self.n_rows
+
+    @property
+    def nbytes(self) -> int:
+        return self.words.nbytes + self.pos.nbytes + self.neg.nbytes
 
     def counts(self, covers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Positive and negative weight under each cover [k, width]."""
@@ -72,7 +95,7 @@ def generators(rows: BitRows, base: np.ndarray, extensions: list[int], ms: int,
     covers: list[np.ndarray] = []
     keys: list[tuple[int, ...]] = []
     ext = np.array(extensions, dtype=np.int64)
-    if len(ext):
+    if len(ext) and (max_len is None or max_len > 0):
         found = rows.words[ext] & base
         p, q = rows.counts(found)
         ok = np.flatnonzero((p + q >= ms) & (p + q < level[()]))
@@ -106,21 +129,24 @@ def generators(rows: BitRows, base: np.ndarray, extensions: list[int], ms: int,
         keys, covers, level = grown, grown_covers, supports
 
 
-def closed_sets(rows: BitRows, first: int, base: np.ndarray, ms: int) -> Iterator[tuple[np.ndarray, int, int]]:
-    """Closed sets whose least item is ``first``, each once: (items, positives, negatives).
+def closed_sets(rows: BitRows, prefix: list[int], base: np.ndarray, ms: int, alone: bool = False) -> Iterator[tuple[np.ndarray, int, int]]:
+    """Closed sets whose least items are those of ``prefix``, each once: (items, positives, negatives).
 
-    Every extension is closed at once and kept only if that adds no item before the extending one.
+    Every extension is closed at once and kept only if that adds no item before the extending one. With
+    ``alone`` only the closure of the prefix itself is given.
     """
     p, q = rows.counts(base[None])
     if p[0] + q[0] < ms:
         return
     root = rows.closure(base)
-    if not len(root) or root[0] != first:
+    if len(root) < len(prefix) or root[: len(prefix)].tolist() != list(prefix):
         return
-    stack = [(root, base, first, int(p[0]), int(q[0]))]
+    stack = [(root, base, prefix[-1], int(p[0]), int(q[0]))]
     while stack:
         closed, cover, core, sp, sn = stack.pop()
         yield closed, sp, sn
+        if alone:
+            return
         outside = np.setdiff1d(np.arange(core + 1, rows.n_items), closed, assume_unique=True)
         if not len(outside):
             continue
@@ -133,16 +159,29 @@ def closed_sets(rows: BitRows, first: int, base: np.ndarray, ms: int) -> Iterato
                 stack.append((grown, found[j], item, int(p[j]), int(q[j])))
 
 
-def projected_sets(rows: BitRows, first: int, base: np.ndarray, ms: int) -> Iterator[tuple[tuple[int, ...], int, int]]:
+def closed_child(rows: BitRows, first: int, second: int, ms: int) -> Iterator[tuple[np.ndarray, int, int]]:
+    """Closed sets below the closure of ``first`` that the extension by ``second`` opens."""
+    root = rows.closure(rows.words[first])
+    if not len(root) or root[0] != first or second in root:
+        return
+    cover = rows.words[first] & rows.words[second]
+    p, q = rows.counts(cover[None])
+    grown = rows.closure(cover)
+    if p[0] + q[0] < ms or not np.array_equal(grown[grown < second], root[root < second]):
+        return
+    yield from closed_sets(rows, [*grown[grown < second].tolist(), second], cover, ms)
+
+
+def projected_sets(rows: BitRows, prefix: list[int], base: np.ndarray, ms: int, alone: bool = False) -> Iterator[tuple[tuple[int, ...], int, int]]:
     """Candidates for closed sets, most frequent item first, merging items that lose no support.
 
-    A result may still lack an item that comes before its first one; supersets with equal support
-    are weeded out by the caller.
+    A result may still lack an item that comes before its first one or between those of ``prefix``;
+    supersets with equal support are weeded out by the caller.
     """
     p, q = rows.counts(base[None])
     if p[0] + q[0] < ms:
         return
-    stack = [((first,), base, first, int(p[0]), int(q[0]))]
+    stack = [(tuple(prefix), base, prefix[-1], int(p[0]), int(q[0]))]
     while stack:
         prefix, cover, last, sp, sn = stack.pop()
         rest = np.arange(last - 1, -1, -1)  # falling support
@@ -152,5 +191,7 @@ def projected_sets(rows: BitRows, first: int, base: np.ndarray, ms: int) -> Iter
         same = p + q == sp + sn
         prefix = prefix + tuple(int(i) for i in rest[same])
         yield prefix, sp, sn
+        if alone:
+            return
         for j in np.flatnonzero(~same & (p + q >= ms)):
             stack.append((prefix + (int(rest[j]),), found[j], int(rest[j]), int(p[j]), int(q[j])))

@@ -27,10 +27,13 @@ def mine_contrast(tx: DataFrame, ms: float, or_min: float | None = None, rr_min:
 
     ``joint`` mines both bounds in one run, ``two_run`` mines them apart and matches them with the
     threshold below the match, ``levelwise`` closes level-wise generators afterwards. ``by`` names
-    a column of ``tx`` whose values are mined one at a time.
+    a column of ``tx`` whose few values are mined one at a time; ``functions.sql.mine_segments`` mines many
+    small segments at once.
     """
     if by is not None:
         values = sorted((r[0] for r in tx.select(by).distinct().collect()), key=str)
+        if not values:  # no value: the classes of an empty table, of which there are none
+            return mine_contrast(tx.drop(by), ms, or_min, rr_min, chi2_min, approach, strategy, max_len, include_empty).withColumn(by, F.lit(None).cast(tx.schema[by].dataType))
         parts = [mine_contrast(tx.where(F.col(by).eqNullSafe(F.lit(v))).drop(by), ms, or_min, rr_min, chi2_min, approach, strategy, max_len, include_empty).withColumn(by, F.lit(v)) for v in values]
         out = parts[0]
         for p in parts[1:]:

@@ -81,9 +81,9 @@ def slice_borders(contrast: DataFrame, merge: bool = True) -> DataFrame:
 
 @udtf(returnType=StructType([StructField("pattern", ArrayType(StringType()))]))
 class BetweenBounds:
-    """Every pattern that holds a left and lies in a right, at most ``most`` of them."""
+    """Every pattern that holds a left and lies in a right; an error where there are more than ``most`` of them."""
 
-    def eval(self, left: list, right: list, most: int) -> Iterator[tuple]:
+    def eval(self, left: list, right: list, most: int | None) -> Iterator[tuple]:
         seen: set[tuple] = set()
         for top in right or []:
             for low in left or []:
@@ -93,19 +93,19 @@ class BetweenBounds:
                 for mask in range(1 << len(free)):
                     p = tuple(sorted([*low, *(x for i, x in enumerate(free) if mask >> i & 1)]))
                     if p not in seen:
-                        if len(seen) >= most:
-                            return
+                        if most is not None and len(seen) >= most:
+                            raise ValueError(f"a border stands for more than {most} patterns; raise the limit or leave it out")
                         seen.add(p)
                         yield (list(p),)
 
 
-def expand_border(border: DataFrame, keep: list[str], limit: int = 1_000_000) -> DataFrame:
-    """``keep`` columns with each pattern of the border, at most ``limit`` per row (a guard against explosion)."""
+def expand_border(border: DataFrame, keep: list[str], limit: int | None = None) -> DataFrame:
+    """``keep`` columns with each pattern of the border. A row of more than ``limit`` patterns, if given, is an error, never cut."""
     border.createOrReplaceTempView("_border")
     spark = border.sparkSession
     spark.udtf.register("between_bounds", BetweenBounds)
     names = ", ".join(f"b.`{k}`" for k in keep)
-    return spark.sql(f"SELECT {names}{', ' if names else ''}p.pattern FROM _border b, LATERAL between_bounds(b.left, b.right, {int(limit)}) p").distinct()
+    return spark.sql(f"SELECT {names}{', ' if names else ''}p.pattern FROM _border b, LATERAL between_bounds(b.left, b.right, {'CAST(NULL AS INT)' if limit is None else int(limit)}) p").distinct()
 
 
 def locate(patterns: DataFrame, classes: DataFrame) -> DataFrame:
@@ -149,9 +149,13 @@ def filter_tids(tx: DataFrame, patterns: DataFrame) -> DataFrame:
 
 
 def class_fingerprint(tx: DataFrame, patterns: DataFrame) -> DataFrame:
-    """(pattern, n, a, b): number and two hash sums of the covering transactions; equal for equivalent patterns."""
-    h = lambda salt: F.sum(F.xxhash64("tid", F.lit(salt)).cast("decimal(38,0)"))
-    return filter_tids(tx, patterns).groupBy("pattern").agg(F.count("*").alias("n"), h(1).alias("a"), h(2).alias("b"))
+    """(pattern, n, a, b): number of covering transactions and two hash sums over their distinct rows; equal for
+    equivalent patterns. Ids play no part, so null or repeated ones do no harm."""
+    rows = tx.select(F.array_sort(F.array_distinct(F.coalesce("items", F.array().cast("array<string>")))).alias("items")).groupBy("items").agg(F.count("*").alias("w"))
+    keyed = patterns.select("pattern").distinct().withColumn("_k", F.coalesce(F.try_element_at("pattern", F.lit(1)), F.lit("")))
+    met = rows.withColumn("_k", F.explode(F.array_append("items", F.lit("")))).join(keyed, "_k").where(_subset(F.col("pattern"), F.col("items")))
+    h = lambda salt: F.sum(F.xxhash64("items", F.lit(salt)).cast("decimal(38,0)"))
+    return met.groupBy("pattern").agg(F.sum("w").alias("n"), h(1).alias("a"), h(2).alias("b"))
 
 
 def class_borders(tx: DataFrame, patterns: DataFrame) -> DataFrame:

@@ -65,6 +65,13 @@ def finite(c: str, name: str) -> str:
     return f"CASE WHEN NOT isinf({c}) THEN round({c}, 6) END AS {name}, coalesce(isinf({c}), false) AS {name}_infinite"
 
 
+#: Cost counters of the matching step; the rarest item of a generator is that of least support, ties by token.
+MATCHING_COST = """, single AS (SELECT p[1] AS token, sp + sn AS s FROM freq WHERE len(p) = 1),
+ keyed AS (SELECT g.p, g.sp, g.sn, (SELECT arg_min(token, (s, token)) FROM single WHERE list_contains(g.p, token)) AS k FROM gens g)
+ SELECT 'generators' AS counter, CAST(count(*) AS BIGINT) AS value FROM gens UNION ALL SELECT 'closed', count(*) FROM closed UNION ALL SELECT 'levels', CAST(max(len(p)) AS BIGINT) FROM gens
+ UNION ALL SELECT 'pairs_by_support', count(*) FROM gens g JOIN closed c ON g.sp = c.sp AND g.sn = c.sn
+ UNION ALL SELECT 'pairs_by_support_and_item', count(*) FROM keyed g JOIN closed c ON g.sp = c.sp AND g.sn = c.sn AND (len(g.p) = 0 OR list_contains(c.p, g.k))"""
+
 CLASS_COLUMNS = "array_to_string(closed, '|') AS closed, array_to_string(gens, ' ; ') AS generators, sp AS s_pos, sn AS s_neg"
 MEASURE_COLUMNS = f"{finite('oratio', 'odds_ratio')}, {finite('rrisk', 'relative_risk')}, round(chi, 6) AS chi2, round(q, 6) AS yule_q, round(yy, 6) AS yule_y, {finite('gr', 'growth_rate')}"
 

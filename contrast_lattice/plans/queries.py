@@ -19,7 +19,7 @@ from ..operators import plateaus as P
 from ..operators.brute import closed_only, cube_itemsets, frequent_itemsets, generators_only
 from ..operators.direct import positive_first_borders
 from ..operators.encode import condense, encode, pattern_text
-from ..operators.joint import mine_classes, mine_generators
+from ..operators.joint import coded_generators, mine_classes, mine_generators
 from ..session import checkpoint
 from ..sources.tables import read_table
 from ..streaming.windows import asof_join, exposure_join, session_contingency, stream_item_contingency
@@ -80,7 +80,7 @@ def _mining(w: Workload, full: bool, only: tuple[str, ...] = ()) -> None:
     n, ms, k = w.name, w.ms, w.ratio
     classes = O.classes(w, ms)
     rated = classes + O.rated("cls")
-    ratio = k if k > 1.5 else 1.05
+    ratio = min(k, 1.5) if k >= 1.5 else 1.05
 
     def single(s, d):
         tx = w.tx(s, d)
@@ -108,6 +108,20 @@ def _mining(w: Workload, full: bool, only: tuple[str, ...] = ()) -> None:
     add(f"classes_search_parallel_{n}", lambda s, d: mine_classes(w.tx(s, d), ms, "search_parallel").select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
     for how in ("support", "fingerprint"):
         add(f"classes_tworun_{how}_{n}", lambda s, d, how=how: C.mine_classes_separately(w.tx(s, d), ms, how=how).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    for hint in ("merge", "shuffle_hash"):
+        add(f"classes_tworun_{hint}_{n}", lambda s, d, hint=hint: C.mine_classes_separately(w.tx(s, d), ms, hint=hint).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    for strategy in ("cube", "masks", "levelwise_scan"):
+        if strategy != "cube" or (w.attrs is not None and w.attrs <= 8):
+            add(f"classes_{strategy}_{n}", lambda s, d, strategy=strategy: mine_classes(w.tx(s, d), ms, strategy).select(*_class_columns()), classes + f" {_RANKED_CLASSES} FROM cls")
+    small = 64  # rows of a shard, so that even small tables split theirs
+    add(f"closed_baseline_a_split_{n}", lambda s, d: C._tokens(C.coded_closed(enc := encode(w.tx(s, d), ms), "sharded", split_rows=small), enc).select(*closed_columns), closed_sql)
+    add(f"closed_baseline_b_split_{n}", lambda s, d: C.baseline_closed_projection(w.tx(s, d), ms, strategy="sharded", split_rows=small).select(*closed_columns), closed_sql)
+
+    def cost(s, d):
+        enc = encode(w.tx(s, d), ms)
+        return C.matching_cost(checkpoint(coded_generators(enc), "generators"), checkpoint(C.coded_closed(enc), "closed"))
+
+    add(f"cost_counters_{n}", cost, classes + O.MATCHING_COST)
     add(f"odds_ratio_tworun_{n}", lambda s, d: M.mine_odds_ratio(w.tx(s, d), ms, k, approach="two_run").select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k))
 
     def itemsets(s, d):
@@ -131,13 +145,13 @@ def _mining(w: Workload, full: bool, only: tuple[str, ...] = ()) -> None:
     add(f"generators_brute_{n}", brute(generators_only), classes + " SELECT array_to_string(p, '|') AS pattern, sp AS s_pos, sn AS s_neg FROM gens")
     add(f"maximal_{n}", lambda s, d: C.baseline_maximal(w.tx(s, d), ms).select(*closed_columns), classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg FROM closed a WHERE NOT EXISTS (SELECT 1 FROM closed b WHERE len(b.p) > len(a.p) AND list_has_all(b.p, a.p))")
     add(f"or_and_rr_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms, or_min=k, rr_min=ratio).select(*_class_columns(), *_measure_columns()), rated_sql + O.passing(or_min=k, rr_min=ratio))
-    add(f"chi2_significant_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms).where(significant("chi2", 0.05)).select(*_class_columns(), F.round("chi2", 6).alias("chi2")), rated + f" SELECT {O.CLASS_COLUMNS}, round(chi, 6) AS chi2 FROM rated WHERE chi >= {CRITICAL[0.05]}")
+    if n != "fig2":  # eight transactions reach no tabled level
+        add(f"chi2_significant_{n}", lambda s, d: M.mine_contrast(w.tx(s, d), ms).where(significant("chi2", 0.05)).select(*_class_columns(), F.round("chi2", 6).alias("chi2")), rated + f" SELECT {O.CLASS_COLUMNS}, round(chi, 6) AS chi2 FROM rated WHERE chi >= {CRITICAL[0.05]}")
     add(f"plateaus_{n}", lambda s, d: P.plateaus(mine_classes(w.tx(s, d), ms)).select("support", "n_classes", F.col("n_generators").cast("bigint").alias("n_generators"), _generators_text("left").alias("lefts"), _generators_text("right").alias("rights")),
          classes + " SELECT sp + sn AS support, count(*) AS n_classes, CAST(sum(k) AS BIGINT) AS n_generators, array_to_string(list_sort(flatten(list(gens))), ' ; ') AS lefts, array_to_string(list_sort(list(array_to_string(closed, '|'))), ' ; ') AS rights FROM cls GROUP BY sp + sn")
     for tag, limits in (("or", {"or_min": k}), ("rr", {"rr_min": ratio}), ("both", {"or_min": k, "rr_min": ratio})):
         add(f"slice_borders_{tag}_{n}", lambda s, d, limits=limits: M.contrast_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, **limits))
-        least = f"(SELECT {O.threshold(ms)} FROM tot)"
-        add(f"positive_first_{tag}_{n}", lambda s, d, limits=limits: positive_first_borders(w.tx(s, d), ms, **limits).select(*_border_columns()), O.borders(w, ms, least, **limits))
+        add(f"positive_first_{tag}_{n}", lambda s, d, limits=limits: positive_first_borders(w.tx(s, d), ms, n_min=1, **limits).select(*_border_columns()), O.borders(w, ms, **limits))
 
     def expanded(s, d):
         found = checkpoint(M.contrast_borders(w.tx(s, d), ms, or_min=k), "borders")
@@ -191,14 +205,22 @@ def _mining(w: Workload, full: bool, only: tuple[str, ...] = ()) -> None:
     add(f"fig8_closed_{n}", fig8, classes + " SELECT array_to_string(p, '|') AS closed, sp AS s_pos, sn AS s_neg, 'a,b,joint' AS miners FROM closed")
 
 
+_EXPERIMENT = ("fig8_closed_", "closed_baseline_b_", "classes_tworun_", "classes_levelwise_", "slice_borders_", "positive_first_", "cost_counters_")
+_CORE = ("item_contingency_", "measures_", "classes_joint_", "odds_ratio_", "relative_risk_", "closed_baseline_a_")
+_VARIANTS = (*_EXPERIMENT, "fig7_counts_", "classes_sharded_", "maximal_", "or_and_rr_", "generators_", "plateaus_")
 for _w in WORKLOADS.values():
-    _mining(_w, full=_w.name in ("fig2", "orders_star", "emb_sign8", "doc_features"))
-_EXPERIMENT = ("fig8_closed_", "closed_baseline_b_", "classes_tworun_", "classes_levelwise_", "slice_borders_", "positive_first_")
+    if _w.name in ("fig2", "orders_star", "emb_sign8", "doc_features"):
+        _mining(_w, full=True)
+    elif _w.name in ("order_baskets", "event_userday", "orders_signal", "lineitem_signal"):
+        _mining(_w, full=True, only=(*_CORE, *_VARIANTS))
+    else:
+        _mining(_w, full=False)
 for _w in (WORKLOADS["emb_sign"], WORKLOADS["lineitem_attrs"]):
     for _support in _w.supports:  # at the middle one by the plain name; without SQL in 12 dimensions, whose time was not measured
         _own = _support == _w.ms
         _tag = _w.name if _own else f"{_w.name}_at_{str(_support).replace('.', '_')}"
-        _mining(replace(_w, name=_tag, ms=_support, sql=_w.sql if _w.attrs <= 8 else None), full=True, only=_EXPERIMENT + (("fig7_counts_",) if _own else ("closed_baseline_a_",)))
+        _mining(replace(_w, name=_tag, ms=_support, sql=_w.sql if _w.attrs <= 8 or _support >= 0.1 else None), full=True, only=(_VARIANTS if _own and _w.attrs <= 8 else _EXPERIMENT) if _own else (*_EXPERIMENT, "closed_baseline_a_"))
+_mining(replace(WORKLOADS["emb_sign"], sql=None), full=True, only=("fig7_counts_",))
 _mining(WORKLOADS["doc_tokens"], full=True, only=("fig7_counts",))
 
 
@@ -314,23 +336,34 @@ def _segments(s: SparkSession, d: str) -> DataFrame:
 
 
 def case_control_doc_features(s: SparkSession, d: str) -> DataFrame:
-    """All low-quality documents against two matched controls each (same language), by odds ratio: rows only, controls are drawn by hash."""
-    w = WORKLOADS["doc_features"]
-    return M.case_control_study(w.tx(s, d), 0.05, 2.0, 2).select(*_class_columns(), *_measure_columns())
+    """All low-quality documents against two controls each of their language, drawn in the order of a hash, by odds ratio."""
+    language = F.try_element_at(F.filter("items", lambda i: F.startswith(i, F.lit("lang="))), F.lit(1))
+    return M.case_control_study(WORKLOADS["doc_features"].tx(s, d), 0.05, 2.0, 2, language).select(*_class_columns(), *_measure_columns())
 
 
-_add("case_control_doc_features", case_control_doc_features)
+_drawn = replace(WORKLOADS["doc_features"], sql=f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY a2, y ORDER BY md5(CAST(tid AS VARCHAR)), tid) AS place, count(*) FILTER (WHERE y) OVER (PARTITION BY a2) AS cases FROM ({WORKLOADS['doc_features'].sql}) WHERE y IS NOT NULL) WHERE y OR place <= 2 * cases")
+_add("case_control_doc_features", case_control_doc_features, O.classes(_drawn, 0.05) + O.rated("cls") + f" SELECT {O.CLASS_COLUMNS}, {O.MEASURE_COLUMNS} FROM rated WHERE {O.passing(or_min=2.0)}")
 
 
 def p_values_doc_features(s: SparkSession, d: str) -> DataFrame:
-    """Upper tail probabilities of the classes of labelled documents: rows only, DuckDB has no error function."""
+    """Upper tail probabilities of the classes of labelled documents; the SQL has them as the mean of a smooth integrand."""
     from ..functions.measures import p_value
 
     w = WORKLOADS["doc_features"]
     return M.mine_contrast(w.tx(s, d), w.ms).select(*_class_columns(), F.round(p_value("chi2"), 9).alias("p_value"))
 
 
-_add("p_values_doc_features", p_values_doc_features)
+_add("p_values_doc_features", p_values_doc_features, O.classes(WORKLOADS["doc_features"], WORKLOADS["doc_features"].ms) + O.rated("cls") + f" SELECT {O.CLASS_COLUMNS}, round(list_sum(list_transform(range(0, 400), lambda i: exp(-chi / 2 / power(sin((i + 0.5) * pi() / 800), 2)))) / 400, 9) AS p_value FROM rated")
+_add(
+    "grouping_sets_orders",
+    lambda s, d: WORKLOADS["orders_star"].make(s, d).groupingSets([["a4", "a1"], ["a6"], []], "a4", "a1", "a6").agg(F.count_if("y").alias("s_pos"), F.count_if(~F.col("y")).alias("s_neg"), F.grouping_id().cast("bigint").alias("level")).select("a4", "a1", "a6", "s_pos", "s_neg", "level"),
+    f"SELECT a4, a1, a6, count(*) FILTER (WHERE y) AS s_pos, count(*) FILTER (WHERE NOT y) AS s_neg, CAST(grouping(a4, a1, a6) AS BIGINT) AS level FROM ({WORKLOADS['orders_star'].sql}) GROUP BY GROUPING SETS ((a4, a1), (a6), ())",
+)
+_add(
+    "approximate_item_profile_orders_star",
+    lambda s, d: WORKLOADS["orders_star"].tx(s, d).select("y", F.explode("items").alias("item")).groupBy("y").agg(F.count_distinct("item").alias("n_items"), F.approx_count_distinct("item", 0.02).alias("_a")).select("y", "n_items", (F.abs(F.col("_a") - F.col("n_items")) <= 0.1 * F.col("n_items")).alias("within_tenth")),
+    f"WITH {O.transactions(WORKLOADS['orders_star'])} SELECT y, count(DISTINCT item) AS n_items, true AS within_tenth FROM (SELECT y, unnest(items) AS item FROM tx) GROUP BY y",
+)
 
 
 def stream_contingency_events(s: SparkSession, d: str) -> DataFrame:

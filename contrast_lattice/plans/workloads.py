@@ -39,6 +39,18 @@ ORDERS_STAR = """SELECT o_orderkey AS tid, o_totalprice >= 300000 AS y, 'seg='||
  FROM orders JOIN customer ON o_custkey=c_custkey JOIN nation ON n_nationkey=c_nationkey JOIN region ON r_regionkey=n_regionkey"""
 
 
+def orders_signal(spark: SparkSession, sf: str) -> DataFrame:
+    """The same attributes with a label that depends on them: an order is positive above a limit of its segment and place."""
+    o = read_table(spark, sf, "orders", ["o_orderkey", "o_totalprice"])
+    wide = orders_star(spark, sf).drop("y").join(o, F.col("tid") == F.col("o_orderkey"))
+    limit = F.when(F.col("a1") == "seg=BUILDING", 100000).when((F.col("a4") == "reg=ASIA") & (F.col("a6") == "st=F"), 150000).otherwise(420000)
+    return wide.select("tid", (F.col("o_totalprice") >= limit).alias("y"), *[f"a{i}" for i in range(1, 8)])
+
+
+ORDERS_SIGNAL = f"""SELECT tid, o_totalprice >= CASE WHEN a1 = 'seg=BUILDING' THEN 100000 WHEN a4 = 'reg=ASIA' AND a6 = 'st=F' THEN 150000 ELSE 420000 END AS y, a1, a2, a3, a4, a5, a6, a7
+ FROM ({ORDERS_STAR}) s JOIN orders ON o_orderkey = tid"""
+
+
 def emb_sign(spark: SparkSession, sf: str, dims: int = 12) -> DataFrame:
     """Signs of the first components; label 0 is positive."""
     e = read_table(spark, sf, "embeddings", ["vec_id", "embedding", "label"])
@@ -53,17 +65,31 @@ def emb_sign_sql(dims: int) -> str:
 def lineitem_attrs(spark: SparkSession, sf: str) -> DataFrame:
     """Line items; returned ones are positive. Mining needs no id, so none is made."""
     x = read_table(spark, sf, "lineitem", ["l_returnflag", "l_linestatus", "l_tax", "l_discount", "l_quantity", "l_linenumber", "l_shipdate"])
+    return x.select(F.lit(None).cast("bigint").alias("tid"), (F.col("l_returnflag") == "R").alias("y"), *_line_attributes())
+
+
+def _line_attributes() -> list:
     cents = lambda c: F.round(F.col(c) * 100).cast("int")
-    return x.select(
-        F.lit(None).cast("bigint").alias("tid"), (F.col("l_returnflag") == "R").alias("y"), _tag("ls", F.col("l_linestatus")).alias("a1"), _tag("tax", cents("l_tax")).alias("a2"), _tag("dc", cents("l_discount")).alias("a3"),
+    return [
+        _tag("ls", F.col("l_linestatus")).alias("a1"), _tag("tax", cents("l_tax")).alias("a2"), _tag("dc", cents("l_discount")).alias("a3"),
         _tag("q", bin_width(F.col("l_quantity"), 10, 1)).alias("a4"), _tag("ln", F.col("l_linenumber")).alias("a5"), _tag("yr", F.year("l_shipdate")).alias("a6"),
-    )
+    ]
 
 
 LINEITEM_ATTRS = """SELECT 0 AS tid, l_returnflag='R' AS y, 'ls='||l_linestatus AS a1, 'tax='||CAST(CAST(round(l_tax*100) AS INT) AS VARCHAR) AS a2, 'dc='||CAST(CAST(round(l_discount*100) AS INT) AS VARCHAR) AS a3,
  'q='||CAST(CAST(floor((l_quantity-1)/10) AS INT) AS VARCHAR) AS a4, 'ln='||CAST(l_linenumber AS VARCHAR) AS a5, 'yr='||CAST(year(l_shipdate) AS VARCHAR) AS a6 FROM lineitem"""
 
 
+def lineitem_signal(spark: SparkSession, sf: str) -> DataFrame:
+    """The same attributes with a label that depends on them: a line is positive above a price limit of its status and discount."""
+    x = read_table(spark, sf, "lineitem", ["l_extendedprice", "l_linestatus", "l_tax", "l_discount", "l_quantity", "l_linenumber", "l_shipdate"])
+    limit = F.when(F.col("l_linestatus") == "O", 10000).when(F.col("l_discount") >= 0.05, 60000).otherwise(85000)
+    return x.select(F.lit(None).cast("bigint").alias("tid"), (F.col("l_extendedprice") >= limit).alias("y"), *_line_attributes())
+
+
+LINEITEM_SIGNAL = LINEITEM_ATTRS.replace("l_returnflag='R' AS y", "l_extendedprice >= CASE WHEN l_linestatus='O' THEN 10000 WHEN l_discount >= 0.05 THEN 60000 ELSE 85000 END AS y")
+
+
 def doc_features(spark: SparkSession, sf: str, label: str = "quality") -> DataFrame:
     """Surface features of labelled documents; low quality (or toxicity) is positive."""
     d = read_table(spark, sf, "documents", ["doc_id", "text", "lang", "source", "n_chars"]).join(read_table(spark, sf, "labels"), "doc_id")
@@ -193,15 +219,17 @@ WORKLOADS = {
     for w in (
         Workload("fig2", example, EXAMPLE_SQL, 3, 2, (2, 1), 2),
         Workload("orders_star", orders_star, ORDERS_STAR, 7, 0.01, (0.05, 0.01, 0.002), 1.2),
+        Workload("orders_signal", orders_signal, ORDERS_SIGNAL, 7, 0.01, (0.05, 0.01, 0.002), 2.5),
+        Workload("lineitem_signal", lineitem_signal, LINEITEM_SIGNAL, 6, 0.05, (0.2, 0.05, 0.01), 2.5),
         Workload("emb_sign", emb_sign, emb_sign_sql(12), 12, 0.1, (0.2, 0.1, 0.05), 2.5),
         Workload("emb_sign8", lambda s, d: emb_sign(s, d, 8), emb_sign_sql(8), 8, 0.02, (0.05, 0.02, 0.01), 2.5),
         Workload("lineitem_attrs", lineitem_attrs, LINEITEM_ATTRS, 6, 0.05, (0.2, 0.05, 0.01), 1.05),
         Workload("doc_features", doc_features, doc_features_sql(), 7, 0.02, (0.1, 0.05, 0.02), 2.5),
         Workload("doc_features_toxic", lambda s, d: doc_features(s, d, "toxic"), doc_features_sql("toxic"), 7, 0.02, (0.1, 0.05, 0.02), 2.5),
-        Workload("order_baskets", order_baskets, ORDER_BASKETS, None, 0.05, (0.05, 0.02), 1.05),
+        Workload("order_baskets", order_baskets, ORDER_BASKETS, None, 0.05, (0.05, 0.01), 1.05),
         Workload("event_userday", event_userday, EVENT_USERDAY, None, 0.01, (0.05, 0.01), 1.05),
         Workload("doc_tokens", doc_tokens, None, None, 0.2, (0.2, 0.1), 1.5),
-        Workload("doc_tokens24", lambda s, d: doc_tokens(s, d, 24), DOC_TOKENS, None, 0.2, (0.2,), 1.5, DOC_TOKENS_WITH),
+        Workload("doc_tokens24", lambda s, d: doc_tokens(s, d, 24), DOC_TOKENS, None, 0.2, (0.2,), 1.05, DOC_TOKENS_WITH),
         Workload("pages", pages, PAGES, None, 0.05, (0.1, 0.05), 1.2),
         Workload("conversations", conversations, CONVERSATIONS, None, 0.1, (0.1,), 1.2),
         Workload("part", part_attrs, PART_ATTRS, 5, 0.05, (0.05,), 1.05),

@@ -123,9 +123,18 @@ def pair_of_groups(df: DataFrame, col: str, positive, negative) -> DataFrame:
 
 
 def case_control(tx: DataFrame, controls_per_case: int, match_on: Column | None = None) -> DataFrame:
-    """All positives and, in each stratum, that many negatives per positive, in a fixed hash order."""
-    with_stratum = tx.withColumn("_s", match_on if match_on is not None else F.lit(0))
-    cases = with_stratum.where("y").groupBy("_s").agg(F.count("*").alias("_cases"))
-    place = F.row_number().over(Window.partitionBy("_s").orderBy(F.xxhash64("tid"), "tid"))
-    controls = with_stratum.where("not y").withColumn("_p", place).join(cases, "_s").where(F.col("_p") <= controls_per_case * F.col("_cases")).drop("_p", "_cases")
-    return with_stratum.where("y").unionByName(controls).drop("_s")
+    """All positives and, in each stratum, that many negatives per positive, in the order of the md5 of their id.
+
+    Of each stratum the hash buckets that lie wholly within the quota are taken by counts alone; only the bucket
+    that the quota ends in is put in order, so no stratum meets in one task.
+    """
+    with_stratum = tx.withColumn("_s", F.coalesce((match_on if match_on is not None else F.lit("all")).cast("string"), F.lit("\u0000")))
+    quota = with_stratum.where("y").groupBy("_s").agg((F.count("*") * controls_per_case).alias("_quota"))
+    hashed = with_stratum.where("not y").withColumn("_h", F.md5(F.coalesce(F.col("tid").cast("string"), F.lit("")).cast("binary"))).withColumn("_b", F.substring("_h", 1, 3))
+    counts = hashed.groupBy("_s", "_b").agg(F.count("*").alias("_n"))  # at most 4096 rows a stratum
+    counts = counts.withColumn("_to", F.sum("_n").over(Window.partitionBy("_s").orderBy("_b"))).join(quota, "_s").where(F.col("_to") - F.col("_n") < F.col("_quota"))
+    dealt = hashed.join(counts.select("_s", "_b", (F.col("_to") <= F.col("_quota")).alias("_whole"), (F.col("_quota") - F.col("_to") + F.col("_n")).alias("_left")), ["_s", "_b"])
+    place = F.row_number().over(Window.partitionBy("_s", "_b").orderBy("_h", "tid"))
+    last = dealt.where("not _whole").withColumn("_p", place).where("_p <= _left")
+    names = [F.col(f"`{c}`") for c in tx.columns]
+    return tx.where("y").unionByName(dealt.where("_whole").select(*names)).unionByName(last.select(*names))

@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupStateTimeout
 
+from ..session import checkpoint
+
 
 def stream_item_contingency(df: DataFrame, item: Column, label: Column, length: str, slide: str | None = None, ts: str = "ts", lateness: str = "1 hour") -> DataFrame:
     """(start, item, s_pos, s_neg) of each tumbling (or, with ``slide``, sliding) window."""
@@ -26,10 +28,11 @@ def session_contingency(df: DataFrame, key: str, label: Column, gap: str, ts: st
 def stream_pattern_contingency(tx: DataFrame, patterns: DataFrame) -> DataFrame:
     """(pattern, s_pos, s_neg) of a fixed, small pattern set over a stream of transactions.
 
-    The patterns are a static side; the stream meets them on the pattern's first item.
+    The patterns are a static side; the stream meets them on the pattern's first item, and every transaction
+    meets the empty pattern.
     """
-    keyed = patterns.select(F.array_sort("pattern").alias("pattern")).withColumn("_k", F.element_at("pattern", 1))
-    rows = tx.withColumn("_k", F.explode("items"))
+    keyed = patterns.select(F.array_sort("pattern").alias("pattern")).withColumn("_k", F.coalesce(F.try_element_at("pattern", F.lit(1)), F.lit("")))
+    rows = tx.withColumn("_k", F.explode(F.array_append(F.coalesce("items", F.array().cast("array<string>")), F.lit(""))))
     met = rows.join(keyed, "_k").where(F.size(F.array_except("pattern", "items")) == 0)
     return met.groupBy("pattern").agg(F.count_if("y").alias("s_pos"), F.count_if(~F.col("y")).alias("s_neg"))
 
@@ -39,6 +42,36 @@ def late_count(df: DataFrame, ts: str, watermark: Column) -> DataFrame:
     return df.agg(F.count("*").alias("n"), F.count_if(F.col(ts) < watermark).alias("late"))
 
 
+def observe_times(df: DataFrame, name: str, ts: str = "ts") -> DataFrame:
+    """The same rows, with their number and least and greatest time observed under ``name`` in every batch or micro-batch."""
+    return df.observe(name, F.count(F.lit(1)).alias("rows"), F.min(ts).alias("first"), F.max(ts).alias("last"))
+
+
+def dropped_late(query) -> int:
+    """Rows that a finished or running stream has dropped because they came behind its watermark."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in p["stateOperators"])
+
+
+def closed_windows(df: DataFrame, length: str, ts: str = "ts", lateness: str = "1 hour") -> DataFrame:
+    """(start, items, w_pos, w_neg): condensed transactions of each window of a stream (ts, y, items), sent out once the
+    watermark has passed its end."""
+    rows = df.withColumn("items", F.array_sort(F.array_distinct(F.coalesce("items", F.array().cast("array<string>")))))
+    counted = rows.withWatermark(ts, lateness).groupBy(F.window(ts, length).alias("w"), "items").agg(F.count_if("y").alias("w_pos"), F.count_if(~F.col("y")).alias("w_neg"))
+    return counted.select(F.col("w.start").alias("start"), "items", "w_pos", "w_neg")
+
+
+def remine_windows(mine: Callable[[DataFrame], DataFrame], sink: Callable[[DataFrame, int], None]) -> Callable[[DataFrame, int], None]:
+    """A ``foreachBatch`` function over ``closed_windows``: mines every window that has closed, and hands its classes on
+    with the window's start. ``mine`` takes condensed rows (items, w_pos, w_neg)."""
+
+    def run(batch: DataFrame, epoch: int) -> None:
+        batch = checkpoint(batch, "closed-windows")
+        for r in batch.select("start").distinct().orderBy("start").collect():  # the windows that closed in one batch
+            sink(mine(batch.where(F.col("start") == F.lit(r["start"])).drop("start")).withColumn("start", F.lit(r["start"])), epoch)
+
+    return run
+
+
 def session_transactions(df: DataFrame, key: str, gap_seconds: int, positive: str, ts: str = "ts", kind: str = "event_type", lateness: str = "1 hour") -> DataFrame:
     """Transactions (tid, y, items) from sessions of a key, sent out when event time passes the gap.
 

@@ -75,6 +75,51 @@ def test_heavy_shards_dealt_by_two_items(spark):
     assert {tuple(r["g"]) for r in found} == want and len(found) == len(want)
 
 
+def test_no_strategy_needs_whole_shards(spark, monkeypatch):
+    """With tiny limits every miner splits its shards, again and again, and none raises or differs."""
+    from contrast_lattice.operators import parallel
+
+    rows = table(4, items=7, n=40)
+    tx = frame(spark, rows)
+    enc = encode(tx, 3)
+    want = wanted(rows, 3)
+    for split in (1, 3, 1000):
+        assert {frozenset(r["closed"]) for r in C._tokens(C.coded_closed(enc, "sharded", split), enc).collect()} == want.keys()
+        assert {frozenset(r["closed"]) for r in C.baseline_closed_projection(tx, 3, enc, "sharded", split).collect()} == want.keys()
+    monkeypatch.setattr(parallel, "BROADCAST_BYTES", 0)
+    assert gathered(mine_classes(tx, 3)) == want and gathered(C.mine_classes_separately(tx, 3)) == want
+    assert {frozenset(r["closed"]) for r in C.baseline_closed_projection(tx, 3).collect()} == want.keys()
+    with pytest.raises(ValueError):
+        mine_classes(tx, 3, "search_parallel").count()
+
+
+def test_long_dictionaries_recode_without_a_join(spark, monkeypatch):
+    from contrast_lattice.operators import encode as E
+
+    tx = frame(spark, table(5))
+    plain = gathered(mine_classes(tx, 3))
+    monkeypatch.setattr(E, "LITERAL_ITEMS", 0)
+    assert gathered(mine_classes(tx, 3)) == plain
+    monkeypatch.setattr(E, "DICTIONARY_BYTES", 0)
+    assert gathered(mine_classes(tx, 3)) == plain
+
+
+def test_positive_first_needs_no_ids(spark):
+    """Null and repeated ids change nothing: rows count by their weights."""
+    tx = frame(spark, table(10, items=5))
+    show = lambda df: {r["n"]: (sorted(map(sorted, r["left"])), sorted(map(sorted, r["right"]))) for r in df.collect()}
+    for ids in (F.lit(None).cast("bigint"), F.col("tid") % 3):
+        odd = tx.withColumn("tid", ids)
+        for limits in ({"or_min": 1.2}, {"rr_min": 1.3}):
+            assert show(positive_first_borders(odd, 4, n_min=1, **limits)) == show(M.contrast_borders(tx, 4, **limits)) != {}
+
+
+def test_grouped_mining_of_nothing(spark):
+    nothing = spark.createDataFrame([], "tid bigint, y boolean, items array<string>, part int")
+    found = M.mine_contrast(nothing, 0.1, by="part")
+    assert found.count() == 0 and "part" in found.columns
+
+
 def test_closures_both_ways_and_generator_family(spark):
     tx = frame(spark, table(6))
     enc = encode(tx, 3)

@@ -58,7 +58,9 @@ def test_borders_rebuild_their_slices(space):
 
 def test_expansion_is_guarded(spark):
     border = spark.createDataFrame([(1, [[]], [[str(i) for i in range(12)]])], "n int, left array<array<string>>, right array<array<string>>")
-    assert P.expand_border(border, ["n"], limit=10).count() == 10
+    assert P.expand_border(border, ["n"]).count() == 4096 == P.expand_border(border, ["n"], limit=4096).count()
+    with pytest.raises(Exception, match="more than 10 patterns"):  # never a part in silence
+        P.expand_border(border, ["n"], limit=10).count()
 
 
 def test_intersection_of_spaces(spark):

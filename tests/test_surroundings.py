@@ -3,7 +3,7 @@ import datetime as dt
 from pyspark.sql import functions as F
 
 from contrast_lattice.functions import sql
-from contrast_lattice.operators.encode import condense, encode, to_words
+from contrast_lattice.operators.encode import condense, encode, encode_condensed, to_words
 from contrast_lattice.operators.joint import mine_classes
 from contrast_lattice.plans.queries import oracle_sql, queries, stream_contingency_events
 from contrast_lattice.plans.workloads import WORKLOADS
@@ -180,7 +180,7 @@ def test_experiments_cover_all_stand_ins(spark, sf):
     assert rows and {r["miners"] for r in rows} == {"a,b,joint"} and any("d12" in r["closed"] for r in rows)
     one, two = ({tuple(r) for r in q[f"{k}_or_emb_sign"](spark, sf).collect()} for k in ("slice_borders", "positive_first"))
     least = w_emb.ms * w_emb.tx(spark, sf).count()
-    assert {r for r in one if r[0] >= least} == two  # the positive-first route mines slices whose positives alone reach the support
+    assert one == two and any(r[0] < least for r in one)  # also slices whose positives alone do not reach the support
 
 
 def test_fixed_patterns_over_transactions(spark):
@@ -191,6 +191,35 @@ def test_fixed_patterns_over_transactions(spark):
     assert (r["s_pos"], r["s_neg"]) == tuple(sum(1 for y, s in rows if y is side and {"i0", "i1"} <= s) for side in (True, False))
 
 
+def test_empty_pattern_and_closed_windows_on_a_stream(spark, tmp_path):
+    tx = frame(spark, table(2))
+    r = W.stream_pattern_contingency(tx, spark.createDataFrame([([],)], "pattern array<string>")).first()
+    rows = tx.collect()
+    assert (r["s_pos"], r["s_neg"]) == tuple(sum(1 for x in rows if x["y"] is side) for side in (True, False))
+    day = dt.datetime(2024, 1, 1)
+    kind = "ts timestamp, y boolean, items array<string>"
+    first = [(day + dt.timedelta(minutes=i), i % 2 == 0, ["a", "b"] if i % 3 else ["a"]) for i in range(12)]
+    spark.createDataFrame(first, kind).write.parquet(str(tmp_path / "in"))
+    stream = W.observe_times(T.stream_table(spark, str(tmp_path / "in"), kind), "seen")
+    made = []
+    mine = lambda rows: mine_classes(None, 2, enc=encode_condensed(rows, 2))
+    q = W.closed_windows(stream, "1 hour", lateness="1 minute").writeStream.outputMode("append").foreachBatch(W.remine_windows(mine, lambda df, e: made.extend(df.collect()))).option("checkpointLocation", str(tmp_path / "c")).start()
+    q.processAllAvailable()
+    assert not made  # the window is still open
+    spark.createDataFrame([(day + dt.timedelta(days=1), True, ["a"])], kind).write.mode("append").parquet(str(tmp_path / "in"))
+    q.processAllAvailable()
+    spark.createDataFrame([(day, True, ["late"])], kind).write.mode("append").parquet(str(tmp_path / "in"))
+    q.processAllAvailable()
+    late = W.dropped_late(q)
+    q.stop()
+    want = gathered(mine_classes(spark.createDataFrame(first, kind).select(F.lit(1).alias("tid"), "y", "items"), 2))
+    assert gathered_rows(made) == want and {r["start"] for r in made} == {day} and late == 1
+
+
+def gathered_rows(rows):
+    return {frozenset(r["closed"]): (sorted(map(sorted, r["generators"])), r["s_pos"], r["s_neg"]) for r in rows}
+
+
 def plan_of(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
