@@ -25,6 +25,7 @@ from ..functions.measures import max_en_for_or, max_en_for_rr
 from ..session import checkpoint
 from .encode import Encoded, encode
 from .joint import coded_generators
+from .parallel import fits_broadcast
 from .plateaus import maximal, minimal
 
 
@@ -93,9 +94,12 @@ def positive_first_borders(tx: DataFrame, ms: float, or_min: float | None = None
     """(n, left, right) of the qualifying space for the positive support n, or for all from ``n_min`` (default ms) up."""
     enc = enc or encode(tx, ms)
     at_least = max(1, n if n is not None else n_min if n_min is not None else enc.ms)
-    half = enc.wtx.where("w_pos > 0").select("items", "w_pos", F.lit(0).cast("bigint").alias("w_neg"))
-    positives = replace(enc, wtx=half, supports=[(p, 0) for p, _ in enc.supports], n_neg=0, ms=at_least)
-    found = coded_generators(positives, strategy, joint=True)
+    if at_least >= enc.ms:  # enough positives are support enough: the negatives need not be read
+        half = enc.wtx.where("w_pos > 0").select("items", "w_pos", F.lit(0).cast("bigint").alias("w_neg"))
+        mined = replace(enc, wtx=half, supports=[(p, 0) for p, _ in enc.supports], n_neg=0, ms=at_least, least_pos=at_least)
+    else:  # below the support threshold the negatives cut off what is rare in all
+        mined = replace(enc, least_pos=at_least)
+    found = coded_generators(mined, strategy if strategy != "auto" or fits_broadcast(enc) else "sharded", joint=True)
     found = found.where(F.col("s_pos") == n if n is not None else F.col("s_pos") >= at_least)
     grouped = found.groupBy("closed").agg(F.array_sort(F.collect_set("items")).alias("generators"), F.first("s_pos").alias("n"))
     classes = checkpoint(grouped.withColumn("cid", F.xxhash64("closed")), "positive-classes")

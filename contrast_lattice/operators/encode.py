@@ -35,6 +35,8 @@ class Encoded:
     n_pos: int
     n_neg: int
     ms: int
+    #: If given, patterns are told apart by their positives alone, of which they need as many; ``ms`` still holds for all.
+    least_pos: int | None = None
 
     @property
     def n(self) -> int:

@@ -25,8 +25,9 @@ def closure_of(patterns: DataFrame, enc: Encoded, how: str = "intersect") -> Dat
     covering = keyed.join(rows, "_key").where(F.size(F.array_except("items", "_row")) == 0).drop("_key")
     columns = [c for c in patterns.columns if c != "closed"]
     if how == "count":
-        counted = covering.select(*columns, (F.col("w_pos") + F.col("w_neg")).alias("_w"), F.explode("_row").alias("_i")).groupBy(*columns, "_i").agg(F.sum("_w").alias("_w"))
-        kept = counted.where(F.col("_w") == F.col("s_pos") + F.col("s_neg")).groupBy(*columns).agg(F.array_sort(F.collect_list("_i")).alias("closed"))
+        weight = lambda x: F.col(f"{x}_pos") + F.col(f"{x}_neg")
+        counted = covering.select(*columns, (weight("w") if enc.least_pos is None else F.col("w_pos")).alias("_w"), F.explode("_row").alias("_i")).groupBy(*columns, "_i").agg(F.sum("_w").alias("_w"))
+        kept = counted.where(F.col("_w") == (weight("s") if enc.least_pos is None else F.col("s_pos"))).groupBy(*columns).agg(F.array_sort(F.collect_list("_i")).alias("closed"))
         # the empty set has no item of its own: its closure may be empty
         bare = patterns.where(F.size("items") == 0).select(*columns, F.array().cast("array<int>").alias("closed"))
         return kept.unionByName(bare.join(kept.select("items"), "items", "left_anti"))
@@ -53,7 +54,9 @@ def choose(enc: Encoded) -> str:
 
 
 def _empty_class(enc: Encoded, closed: bool = True) -> DataFrame:
-    rows = [([], [], enc.n_pos, enc.n_neg)] if enc.n >= enc.ms else []
+    # items in every transaction were set aside, but some may be in every positive one
+    closed_ = [] if enc.least_pos is None else [i for i, (p, _) in enumerate(enc.supports) if p == enc.n_pos]
+    rows = [([], closed_, enc.n_pos, enc.n_neg)] if enc.n >= enc.ms and enc.n_pos >= (enc.least_pos or 0) else []
     return enc.wtx.sparkSession.createDataFrame(rows, "items array<int>, closed array<int>, s_pos bigint, s_neg bigint")
 
 

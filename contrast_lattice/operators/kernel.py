@@ -78,31 +78,39 @@ class BitRows:
             c &= self.words[i]
         return c
 
+    def positives(self) -> np.ndarray:
+        """The rows that have positive weight."""
+        return np.bitwise_or.reduce(self.pos, axis=0)
+
     def closure(self, cover: np.ndarray) -> np.ndarray:
         """Items that are in every row under the cover."""
         return np.flatnonzero(((self.words & cover) == cover).all(axis=1))
 
 
-def generators(rows: BitRows, base: np.ndarray, extensions: list[int], ms: int, max_len: int | None = None) -> Iterator[tuple[tuple[int, ...], int, int, np.ndarray]]:
+def generators(rows: BitRows, base: np.ndarray, extensions: list[int], ms: int, max_len: int | None = None, least_pos: int | None = None) -> Iterator[tuple[tuple[int, ...], int, int, np.ndarray]]:
     """Generators of the rows under ``base`` over ``extensions``: (items, positives, negatives, cover).
 
+    With ``least_pos`` sets are told apart by their positives, of which they need that many.
+
     A set is one when every subset short of one item has strictly more support. Those subsets are
     one level down, so levels are walked in turn and a set above a non-generator is never counted.
     """
+    told = (lambda p, q: p) if least_pos is not None else (lambda p, q: p + q)
+    enough = lambda p, q: (p + q >= ms) & (p >= (least_pos or 0))
     p, q = rows.counts(base[None])
     yield (), int(p[0]), int(q[0]), base
-    level: dict[tuple[int, ...], int] = {(): int(p[0] + q[0])}
+    level: dict[tuple[int, ...], int] = {(): int(told(p, q)[0])}
     covers: list[np.ndarray] = []
     keys: list[tuple[int, ...]] = []
     ext = np.array(extensions, dtype=np.int64)
     if len(ext) and (max_len is None or max_len > 0):
         found = rows.words[ext] & base
         p, q = rows.counts(found)
-        ok = np.flatnonzero((p + q >= ms) & (p + q < level[()]))
+        ok = np.flatnonzero(enough(p, q) & (told(p, q) < level[()]))
         keys, covers = [(int(ext[i]),) for i in ok], [found[i] for i in ok]
         for i, k in zip(ok, keys):
             yield k, int(p[i]), int(q[i]), found[i]
-        level = {k: int(p[i] + q[i]) for i, k in zip(ok, keys)}
+        level = {k: int(told(p, q)[i]) for i, k in zip(ok, keys)}
     size = 1
     while keys and (max_len is None or size < max_len):
         size += 1
@@ -116,8 +124,8 @@ def generators(rows: BitRows, base: np.ndarray, extensions: list[int], ms: int,
             for i in range(start, end - 1):
                 found = covers[i] & block[i - start + 1 :]
                 p, q = rows.counts(found)
-                s = p + q
-                for j in np.flatnonzero((s >= ms) & (s < level[keys[i]])):
+                s = told(p, q)
+                for j in np.flatnonzero(enough(p, q) & (s < level[keys[i]])):
                     k = keys[i] + keys[i + 1 + j][-1:]
                     least = min(level.get(k[:x] + k[x + 1 :], -1) for x in range(size))
                     if s[j] < least:

@@ -38,7 +38,7 @@ def _table(rows: list[tuple]) -> pa.Table:
     return pa.table({name: pa.array([r[i] for r in rows], kind) for i, (name, kind) in enumerate(kinds)})
 
 
-def _search(rows: BitRows, prefix: tuple[int, ...], items: np.ndarray, ms: int, what: str, max_len: int | None, alone: bool = False) -> list[tuple]:
+def _search(rows: BitRows, prefix: tuple[int, ...], items: np.ndarray, ms: int, what: str, max_len: int | None, alone: bool = False, least_pos: int | None = None) -> list[tuple]:
     """Results of one prefix; ``items`` are the global ranks of the local items, in rank order. With ``alone`` the
     prefix itself is meant, and what goes beyond it is searched elsewhere."""
     place = {int(i): k for k, i in enumerate(items)}
@@ -49,15 +49,16 @@ def _search(rows: BitRows, prefix: tuple[int, ...], items: np.ndarray, ms: int,
     if what == "projected":
         return [(list(prefix), [], sorted(items[list(c)].tolist()), p, q) for c, p, q in projected_sets(rows, local, base, ms, alone)]
     p, q = rows.counts(base[None])
-    if p[0] + q[0] < ms:
+    if p[0] + q[0] < ms or p[0] < (least_pos or 0):
         return []
+    only = rows.every if least_pos is None else rows.positives()
     later = [] if alone else list(range(local[-1] + 1, len(items)))
     limit = None if max_len is None else max_len - len(prefix)
     out: list[tuple] = []
     if limit is not None and limit < 0:
         return out
-    for found, sp, sn, cover in generators(rows, base, later, ms, limit):
-        closed = items[rows.closure(cover)].tolist() if what == "joint" else []
+    for found, sp, sn, cover in generators(rows, base, later, ms, limit, least_pos):
+        closed = items[rows.closure(cover & only)].tolist() if what == "joint" else []
         out.append((list(prefix), [*prefix, *items[list(found)].tolist()], closed, sp, sn))
     return out
 
@@ -74,7 +75,7 @@ def _shards(enc: Encoded, split_rows: int, falling: bool = False) -> tuple[DataF
     split: list[DataFrame] = []
     while True:
         sizes = live.groupBy("prefix").agg(F.count("*").alias("rows"), F.sum("w_pos").alias("s_pos"), F.sum("w_neg").alias("s_neg"))
-        sizes = checkpoint(sizes.where(F.col("s_pos") + F.col("s_neg") >= enc.ms), "shard-sizes")
+        sizes = checkpoint(sizes.where((F.col("s_pos") + F.col("s_neg") >= enc.ms) & (F.col("s_pos") >= (enc.least_pos or 0))), "shard-sizes")
         large = sizes.where(F.col("rows") > split_rows)
         fit.append(live.join(sizes.where(F.col("rows") <= split_rows).select("prefix"), "prefix", "left_semi"))
         split.append(large.select("prefix", "s_pos", "s_neg"))
@@ -85,7 +86,7 @@ def _shards(enc: Encoded, split_rows: int, falling: bool = False) -> tuple[DataF
 
 
 def run_shards(enc: Encoded, what: str, max_len: int | None = None, split_rows: int = SPLIT_ROWS) -> DataFrame:
-    ms = enc.ms
+    ms, least_pos = enc.ms, enc.least_pos
     rows, split = _shards(enc, split_rows, falling=what == "projected")
 
     def kernel(group: pa.Table) -> pa.Table:
@@ -93,7 +94,7 @@ def run_shards(enc: Encoded, what: str, max_len: int | None = None, split_rows:
         flat, sizes = np.asarray(held.flatten()).astype(np.int64), np.diff(np.asarray(held.offsets))
         items = np.unique(flat)
         bits = BitRows.of(np.searchsorted(items, flat), sizes, np.asarray(group.column("w_pos")), np.asarray(group.column("w_neg")), len(items))
-        return _table(_search(bits, tuple(group.column("prefix")[0].as_py()), items, ms, what, max_len))
+        return _table(_search(bits, tuple(group.column("prefix")[0].as_py()), items, ms, what, max_len, least_pos=least_pos))
 
     found = rows.groupBy("prefix").applyInArrow(kernel, _FOUND)
     if not split.limit(1).count():
@@ -134,7 +135,7 @@ def run_broadcast(enc: Encoded, what: str, max_len: int | None = None) -> DataFr
     held = table.column("items").combine_chunks()
     packed = BitRows.of(np.asarray(held.flatten()), np.diff(np.asarray(held.offsets)), np.asarray(table.column("w_pos")), np.asarray(table.column("w_neg")), len(enc.tokens))
     shared = spark.sparkContext.broadcast(packed.parts())
-    ms, m = enc.ms, len(enc.tokens)
+    ms, m, least_pos = enc.ms, len(enc.tokens), enc.least_pos
 
     def one(bits: BitRows, a: int, b: int) -> list[tuple]:
         """Results whose two rarest items are a < b; of a alone where a = b. Projections start from the more frequent one."""
@@ -144,12 +145,12 @@ def run_broadcast(enc: Encoded, what: str, max_len: int | None = None) -> DataFr
                 return _search(bits, (a,), every, ms, what, max_len, alone=True)
             return [([a, b], [], c.tolist(), p, q) for c, p, q in closed_child(bits, a, b, ms)]
         prefix = (a,) if a == b else (b, a) if what == "projected" else (a, b)
-        found = _search(bits, prefix, every, ms, what, max_len, alone=a == b)
+        found = _search(bits, prefix, every, ms, what, max_len, a == b, least_pos)
         if what == "projected":
             return found
         for gone in range(len(prefix)):  # supports without one of the prefix items are at hand
-            wider = [sum(x[0] for x in bits.counts(bits.cover(f[1][:gone] + f[1][gone + 1 :])[None])) for f in found]
-            found = [f for f, s in zip(found, wider) if f[3] + f[4] < s]
+            wider = [tuple(int(x[0]) for x in bits.counts(bits.cover(f[1][:gone] + f[1][gone + 1 :])[None])) for f in found]
+            found = [f for f, (p, q) in zip(found, wider) if (f[3] < p if least_pos is not None else f[3] + f[4] < p + q)]
         return found
 
     def kernel(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -172,12 +173,14 @@ def run_broadcast(enc: Encoded, what: str, max_len: int | None = None) -> DataFr
 def _looked_up(found: DataFrame, enc: Encoded) -> DataFrame:
     """Candidates with strictly less support than without each of their prefix items."""
     spark = enc.wtx.sparkSession
-    whole = spark.createDataFrame([([], enc.n)], "rest array<int>, t bigint")
+    half = enc.least_pos is not None
+    told = F.col("s_pos") if half else F.col("s_pos") + F.col("s_neg")
+    whole = spark.createDataFrame([([], enc.n_pos if half else enc.n)], "rest array<int>, t bigint")
     # single items come from the dictionary: shards dealt by two items do not see them
-    singles = spark.createDataFrame([([i], p + q) for i, (p, q) in enumerate(enc.supports)], "rest array<int>, t bigint")
-    known = found.where(F.size("items") > 1).select(F.col("items").alias("rest"), (F.col("s_pos") + F.col("s_neg")).alias("t")).unionByName(singles).unionByName(whole).dropDuplicates(["rest"])
+    singles = spark.createDataFrame([([i], p if half else p + q) for i, (p, q) in enumerate(enc.supports)], "rest array<int>, t bigint")
+    known = found.where(F.size("items") > 1).select(F.col("items").alias("rest"), told.alias("t")).unionByName(singles).unionByName(whole).dropDuplicates(["rest"])
     each = found.select("prefix", "items", "s_pos", "s_neg", F.explode(F.transform("prefix", lambda p: F.array_remove(F.col("items"), p))).alias("rest"))
-    ok = each.join(known, "rest").where("s_pos + s_neg < t").groupBy("items").agg(F.count("*").alias("hits"))
+    ok = each.join(known, "rest").where(told < F.col("t")).groupBy("items").agg(F.count("*").alias("hits"))
     return found.join(ok, "items").where(F.col("hits") == F.size("prefix")).drop("hits")
 
 
