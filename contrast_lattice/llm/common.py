@@ -117,6 +117,10 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.pmod(F.crc32(F.col(doc_id).cast("string").cast("binary")), F.lit(3)) == 1, F.lit(False))
 
 
+#: Parts that the rows of one value are dealt to before its least hashes are sought.
+SALTS = 64
+
+
 def bounded_sample(df: DataFrame, rows: int, key: str, per: str | None = None) -> DataFrame:
     """At most ``rows`` rows (of each value of ``per``), the same ones on every run: least hash of ``key``.
 
@@ -130,9 +134,9 @@ def bounded_sample(df: DataFrame, rows: int, key: str, per: str | None = None) -
         return df.orderBy(F.xxhash64(key), key).limit(rows)
     from pyspark.sql import Window
 
-    # thinned by hash to about twice the bound of each value before any value meets in one place
-    share = df.groupBy(per).agg((F.count("*") / (2.0 * rows)).alias("_thin"))
-    thinned = df.join(share, per).where(F.pmod(F.xxhash64(key, F.lit("sample")), F.lit(1 << 20)) * F.col("_thin") < (1 << 20)).drop("_thin")
-    df = thinned.select(*df.columns)
+    # a value's rows are first cut in salted parts, so that of a hot value only the survivors of each meet in one place
+    part = df.withColumn("_part", F.pmod(F.xxhash64(key, F.lit("part")), F.lit(SALTS)))
+    salted = Window.partitionBy(per, "_part").orderBy(F.xxhash64(key), key)
+    df = part.withColumn("_rank", F.row_number().over(salted)).where(F.col("_rank") <= rows).drop("_rank", "_part")
     w = Window.partitionBy(per).orderBy(F.xxhash64(key), key)
     return df.withColumn("_rank", F.row_number().over(w)).where(F.col("_rank") <= rows).drop("_rank")

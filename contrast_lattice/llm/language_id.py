@@ -106,6 +106,8 @@ class Model:
         total = np.zeros((len(stream), n_lang), dtype=np.float32)
         todo = np.arange(len(stream))
         hashes = gram_hashes(stream, ORDER)
+        first = np.flatnonzero(np.r_[True, owner[1:] != owner[:-1]])
+        place = todo - np.repeat(first, np.diff(np.r_[first, len(stream)]))  # in the own text: nothing reaches across its start
         for n in range(ORDER, 0, -1):
             # the longest known n-gram gives the probability; unknown ones pay the context's back-off
             h = hashes[n - 1][todo]
@@ -115,17 +117,17 @@ class Model:
             total[todo[hit]] += self.log_p[n - 1][at[hit]]
             todo = todo[~hit]
             if n > 1 and len(todo):
-                context = hashes[n - 2][todo - 1]  # todo is never 0: the first gram of a stream is a known gap
+                within = todo[place[todo] >= n - 1]
+                context = hashes[n - 2][within - 1]
                 keys = self.keys[n - 2]
                 at = np.minimum(np.searchsorted(keys, context), len(keys) - 1)
                 known = keys[at] == context
-                total[todo[known]] += self.back[n - 2][at[known]]
+                total[within[known]] += self.back[n - 2][at[known]]
         if len(todo):
             total[todo] += np.float32(self.floor)
-        starts = np.flatnonzero(np.r_[True, owner[1:] != owner[:-1]])
-        sums = np.add.reduceat(total.astype(np.float64), starts, axis=0)
-        lengths = np.diff(np.r_[starts, len(stream)])
-        bits[owner[starts]] = -sums / lengths[:, None]
+        sums = np.add.reduceat(total.astype(np.float64), first, axis=0)
+        lengths = np.diff(np.r_[first, len(stream)])
+        bits[owner[first]] = -sums / lengths[:, None]
         return bits, counts
 
     def classify(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:

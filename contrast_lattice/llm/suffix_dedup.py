@@ -12,9 +12,10 @@ its trigger, and every window lies in exactly one.
 *Dictionary and parse.* A document is the sequence of its phrases; equal phrases are one dictionary
 entry. A window that occurs earlier is then one of two things: part of a phrase that is itself an
 earlier entry, which the parse alone decides, or part of two *different* phrases with one trigger.
-Only the suffixes of those phrases are put in corpus order, truncated at ``LENGTH`` bytes: ranks
-are built by doubling from 1 to 64 bytes and joined to 100, held as fingerprints, so that order and
-equality of suffixes in different tasks can be compared without the bytes.
+Of those phrases the suffixes are compared, truncated at ``LENGTH`` bytes, by fingerprints built by doubling
+from 1 to 64 bytes and joined to 100. No suffix array in byte order is built, of the dictionary or of
+the parse: which string starts earlier follows from ids and places, and only the equality of
+suffixes is asked for, which fingerprints decide in tasks that do not hold the bytes.
 
 The corpus is held in blocks of ``BLOCK_BYTES`` of text. Within a block repeats collapse before
 anything is shuffled, so a phrase or window that fills a third of the corpus costs one entry per
@@ -22,7 +23,8 @@ block. Blocks send packed columns to buckets and get back one flag per entry.
 
 Defined cases: null and empty texts have no bytes, nothing removed and the digest of no bytes;
 texts under ``LENGTH`` bytes keep all; of rows that share an id the order of the blocks decides
-which is earlier; repeated rows keep the first copy.
+which is earlier; repeated rows keep the first copy; an empty table gives no rows; extra columns of any
+name play no part. A very long text is one block, whose columns take some 70 bytes for each of its own.
 """
 
 from __future__ import annotations

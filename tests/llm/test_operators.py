@@ -118,6 +118,63 @@ def test_language_of_hard_texts(spark):
     assert language_id.fit_language_model(docs_of(spark, [])).languages == []
 
 
+def plain_kneser_ney(texts_by_language):
+    """Interpolated Kneser-Ney by dictionaries of tuples: (language, text) -> bits per letter."""
+    order = language_id.ORDER
+    stream = lambda t: tuple(language_id.letters([t])[0].tolist())
+    fit = {lang: [stream(t) for i, t in enumerate(ts) if i % 3 != 2] for lang, ts in texts_by_language.items()}
+    grams = {lang: [Counter(s[i : i + n] for s in ss for i in range(len(s) - n + 1)) for n in range(1, order + 1)] for lang, ss in fit.items()}
+    union = [set().union(*(g[n] for g in grams.values())) for n in range(order)]
+    size, p, back = max(len(union[0]) + 1, 2), {}, {}
+    for lang, own in grams.items():
+        c = {order: dict(own[order - 1])}
+        for n in range(1, order):
+            seen = Counter(g[1:] for g in own[n])
+            c[n] = {g: seen[g] or 1 for g in own[n - 1]}
+        for n in range(1, order + 1):
+            ones, twos = (sum(v == k for v in c[n].values()) for k in (1, 2))
+            d = min(max(ones / (ones + 2 * twos) if ones + twos else 0.5, 0.1), 0.9)
+            total, kinds = Counter(), Counter()
+            for g, v in c[n].items():
+                total[g[:-1]] += v
+                kinds[g[:-1]] += 1
+            weight = lambda x, n=n, d=d, total=total, kinds=kinds: (max(d * kinds[x] / total[x], 1e-3) if n == 1 else d * kinds[x] / total[x]) if total[x] else 1.0
+            for g in union[n - 1]:
+                lower = 1 / size if n == 1 else p[lang, g[1:]]
+                p[lang, g] = (max(c[n].get(g, 0) - d, 0) / total[g[:-1]] if g in c[n] else 0) + weight(g[:-1]) * lower
+            if n > 1:
+                back.update({(lang, x): weight(x) for x in union[n - 2]})
+
+    def bits(lang, text):
+        s, lost = stream(text), 0.0
+        for i in range(len(s)):
+            for n in range(order, 0, -1):
+                g = s[i - n + 1 : i + 1] if i >= n - 1 else None
+                if g in union[n - 1]:
+                    lost -= np.log2(p[lang, g])
+                    break
+                context = s[i - n + 1 : i] if n > 1 and i >= n - 1 else None
+                if n > 1 and context in union[n - 2]:
+                    lost -= np.log2(back[lang, context])
+            else:
+                lost += np.log2(size * 1000)
+        return lost / len(s)
+
+    return bits
+
+
+def test_language_model_against_plain_counts():
+    r = random.Random(8)
+    speak = lambda letters_, n: " ".join("".join(r.choice(letters_) for _ in range(r.randint(1, 6))) for _ in range(n))
+    texts = {lang: [speak(alphabet, 30) for _ in range(9)] for lang, alphabet in (("p", "aabcde"), ("q", "cdefgh"))}
+    model = language_id.train([(lang, t) for lang, ts in texts.items() for t in ts])
+    bits = plain_kneser_ney(texts)
+    for text in [speak("abcdefgh", 12), texts["p"][2], "xyz abc", texts["q"][0]]:
+        got, beside = model.entropy([text])[0][0], model.entropy([texts["p"][1], text])[0][1]
+        assert np.allclose(got, beside)  # whatever else is scored with it
+        assert np.allclose(got, [bits(lang, text) for lang in model.languages], atol=1e-3), text
+
+
 # 3 nearest neighbours
 
 
