@@ -19,7 +19,7 @@ from contrast_lattice.operators.direct import positive_first_borders
 from contrast_lattice.operators.encode import encode
 from contrast_lattice.operators.joint import mine_classes, mine_generators
 from contrast_lattice.plans.workloads import WORKLOADS
-from contrast_lattice.session import build_session, run_noop
+from contrast_lattice.session import build_session, run_noop, timed
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
@@ -29,20 +29,35 @@ def session():
     return build_session("bench", spark__master=f"local[{CPUS}]", spark__ui__enabled="false", spark__sql__shuffle__partitions=CPUS, spark__driver__memory="8g", spark__ui__showConsoleProgress="false")
 
 
+#: Runs of each timing, of which the median counts, after one that warms the code up.
+RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+
+
 def seconds(make) -> float:
-    began = time.perf_counter()
-    run_noop(make())
-    return round(time.perf_counter() - began, 3)
+    """Median seconds of ``RUNS`` runs."""
+    return round(timed(make, RUNS), 3)
+
+
+def warm_up(spark) -> None:
+    """Every timed path once on the worked example, so that no workload pays for cold code."""
+    tx = WORKLOADS["fig2"].tx(spark, SF)
+    enc = encode(tx, 2)
+    for make in (lambda: M.mine_odds_ratio(tx, 2, 2, enc=enc), lambda: M.mine_odds_ratio(tx, 2, 2, approach="two_run", enc=enc), lambda: C.baseline_closed_conditional(tx, 2, enc=enc), lambda: C.baseline_closed_projection(tx, 2, enc=enc)):
+        run_noop(make())
 
 
 def headline(spark) -> dict[str, float]:
     out: dict[str, float] = {}
+    warm_up(spark)
     for name, ms in (("orders_star", 0.002), ("emb_sign", 0.05), ("lineitem_attrs", 0.01)):
         w = WORKLOADS[name]
-        began = time.perf_counter()
         tx = w.tx(spark, SF)
-        enc = encode(tx, ms)
-        out[f"encode_{name}"] = round(time.perf_counter() - began, 3)
+        taken = []
+        for _ in range(RUNS):
+            began = time.perf_counter()
+            enc = encode(tx, ms)
+            taken.append(time.perf_counter() - began)
+        out[f"encode_{name}"] = round(sorted(taken)[RUNS // 2], 3)
         out[f"one_run_{name}"] = seconds(lambda: M.mine_odds_ratio(tx, ms, 2.5, enc=enc))
         out[f"two_run_{name}"] = seconds(lambda: M.mine_odds_ratio(tx, ms, 2.5, approach="two_run", enc=enc))
         out[f"closed_a_{name}"] = seconds(lambda: C.baseline_closed_conditional(tx, ms, enc=enc))
@@ -60,7 +75,8 @@ def headline(spark) -> dict[str, float]:
 def tables(spark) -> None:
     """Support x threshold: closed patterns, generators, two-run and one-run seconds, and the closed baselines."""
     print("workload | support | OR >= | closed | generators | two-run s | one-run s | two/one | closed A s | closed B s | one/A")
-    for name in ("orders_star", "emb_sign", "lineitem_attrs"):
+    warm_up(spark)
+    for name in ("orders_star", "emb_sign", "lineitem_attrs", "orders_signal", "lineitem_signal"):
         w = WORKLOADS[name]
         for ms in w.supports:
             tx = w.tx(spark, SF)
