@@ -49,6 +49,8 @@ SMALL_GROUP, GROUP_BLOCK, BUCKET_ENTRIES = 6, 1024, 250_000
 HOT_TIMES, HOT_LEAST = 8, 4096
 #: Nodes whose texts are found by a broadcast semi-join; more are found by a bitmap of fixed size.
 BROADCAST_NODES, FILTER_BITS = 200_000, 27
+#: Rows of numbers that are broadcast to the sets that they need; more are joined by a shuffle.
+BROADCAST_PAIRS = 500_000
 #: Shingles of all partners of one node that meet in one verifying task; text bytes hashed at once.
 VERIFY_SHINGLES, CHUNK = 1_000_000, 1 << 20
 
@@ -508,7 +510,11 @@ def sets_of(wanted: DataFrame, docs: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int32(), pa.binary(), pa.binary()))], names=["node", "n", "classes", "shingles"])
 
     made = texts.mapInArrow(kernel, "node long, n int, classes binary, shingles binary")
-    return made.join(wanted.select("node"), "node", "left_semi").dropDuplicates(["node"])
+    if bitmap is not None:
+        made = made.join(wanted.select("node"), "node", "left_semi")
+    made = materialize(made, "jaccard-sets")
+    # sets are wide: only where rows are repeated across tasks are they put in order once more
+    return made if made.count() == wanted.count() else materialize(made.dropDuplicates(["node"]), "jaccard-sets")
 
 
 def verified(pairs: DataFrame, held: DataFrame) -> DataFrame:
@@ -530,7 +536,10 @@ def verified(pairs: DataFrame, held: DataFrame) -> DataFrame:
     left = materialize(both.mapInArrow(suffix, "a long, b long, nb int"), "jaccard-pairs")
     tasks = left.groupBy("a").agg(F.ceil(F.sum(F.col("nb").cast("long")) / VERIFY_SHINGLES).cast("int").alias("tasks"))
     dealt = left.join(tasks, "a").select("a", F.pmod(F.xxhash64("b"), "tasks").cast("int").alias("salt"), F.col("b").alias("node"))
-    rows = dealt.unionByName(dealt.select("a", "salt", F.col("a").alias("node")).distinct()).join(held.select("node", "shingles"), "node")
+    needed = materialize(dealt.unionByName(dealt.select("a", "salt", F.col("a").alias("node")).distinct()), "jaccard-needed")
+    if needed.count() <= BROADCAST_PAIRS:  # three numbers a row; the sets then stay where they are until dealt
+        needed = F.broadcast(needed)
+    rows = held.select("node", "shingles").join(needed, "node")
 
     def check(group: pa.Table) -> pa.Table:
         nodes, sets = group.column("node").to_pylist(), group.column("shingles")
@@ -573,7 +582,7 @@ def linked_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     star = materialize(stars(large), "jaccard-stars")
     first = materialize(found.where("a is not null").select("a", "b").unionByName(star).distinct(), "jaccard-first")
     wanted = first.select(F.col("a").alias("node")).unionByName(first.select(F.col("b").alias("node"))).unionByName(large.select("node")).distinct()
-    held = materialize(sets_of(materialize(wanted.join(nodes.select("node", "row"), "node"), "jaccard-wanted"), docs), "jaccard-sets")
+    held = sets_of(materialize(wanted.join(nodes.select("node", "row"), "node"), "jaccard-wanted"), docs)
     links = materialize(verified(first, held), "jaccard-links")
     roots = connected_components(links)
     tried = first
