@@ -9,17 +9,20 @@ every window contains a trigger and equal windows have theirs at the same place.
 *Phrases.* All windows that share a trigger form one phrase, the text from the first such window to
 the end of the last. Phrases overlap by more than a trigger, none is a proper prefix of another at
 its trigger, and every window lies in exactly one.
-*Dictionary and parse.* A document is the sequence of its phrases; equal phrases are one dictionary
-entry. A window that occurs earlier is then one of two things: part of a phrase that is itself an
-earlier entry, which the parse alone decides, or part of two *different* phrases with one trigger.
-Of those phrases the suffixes are compared, truncated at ``LENGTH`` bytes, by fingerprints built by doubling
-from 1 to 64 bytes and joined to 100. No suffix array in byte order is built, of the dictionary or of
-the parse: which string starts earlier follows from ids and places, and only the equality of
-suffixes is asked for, which fingerprints decide in tasks that do not hold the bytes.
-
-The corpus is held in blocks of ``BLOCK_BYTES`` of text. Within a block repeats collapse before
-anything is shuffled, so a phrase or window that fills a third of the corpus costs one entry per
-block. Blocks send packed columns to buckets and get back one flag per entry.
+*Dictionary and parse.* A document is the sequence of its phrases, the parse; equal phrases are one
+dictionary entry (inside a block by their bytes, between blocks by 112 bits of fingerprint). As every
+window lies in one phrase, the suffix array of the parse is needed to the depth of one phrase only:
+the places of each phrase in order of the corpus. All but the earliest are repeats as a whole.
+What is left are suffixes of *different* phrases, and equal windows have equal triggers. Phrases
+whose trigger has several go to one place with their bytes; there the suffix array of the dictionary is
+built by doubling of ranks from 8 to 64 and on to ``LENGTH`` bytes, in byte order, with equal suffixes
+in order of the corpus. Its common prefixes of ``LENGTH`` bytes are the repeats; bytes decide.
+
+The corpus is held in blocks of ``BLOCK_BYTES`` of text. Within a block equal phrases collapse before
+anything is shuffled, so a phrase that fills a third of the corpus costs one entry per block. A trigger
+with more than ``HOT`` phrases (a passage after which thousands of texts part ways) would gather in one
+task: its windows are spread one by one, by fingerprints of 96 bits, and only there bytes are
+not compared again. Blocks send packed columns to buckets and get back flags.
 
 Defined cases: null and empty texts have no bytes, nothing removed and the digest of no bytes;
 texts under ``LENGTH`` bytes keep all; of rows that share an id the order of the blocks decides
@@ -42,12 +45,16 @@ from .common import materialize, mix64, pieces, table
 LENGTH, TRIGGER = 100, 32
 #: Text of one block, text handled at a time inside it (so that columns stay in cache), entries of a bucket.
 BLOCK_BYTES, CHUNK_BYTES, BUCKET_ENTRIES = 4_000_000, 60_000, 1_000_000
+#: Phrases of one trigger that are compared in one place, bytes of phrases sorted at a time, text per partition.
+HOT, SORT_BYTES, PART_BYTES = 4096, 2_000_000, 64_000_000
 
 _SPAN = LENGTH - TRIGGER + 1
 _BYTE = np.random.default_rng(21).integers(1, 1 << 63, 256, dtype=np.uint64)
+_OTHER = np.random.default_rng(23).integers(1, 1 << 63, 256, dtype=np.uint64)
 _STEP = np.random.default_rng(22).integers(1, 1 << 63, 16, dtype=np.uint64) | np.uint64(1)
 _CODEC = pa.Codec("zstd", 1)
-NONE, REPEAT, COMPARE = 0, 1, 2
+NONE, REPEAT, COMPARE, SPREAD = 0, 1, 2, 3
+_ONE = np.uint64(1 << 63)  # marks the fingerprint of a trigger's only phrase; without it the number is a count
 
 
 def _squeeze(raw: bytes) -> bytes:
@@ -127,6 +134,40 @@ def _least_places(hashes: np.ndarray, n: int) -> np.ndarray:
     return (low[:n] & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
 
 
+def _runs(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """begin[0], begin[0] + 1, ... size[0] of them, then those from begin[1], and so on."""
+    return np.repeat(begin - (np.cumsum(size) - size), size) + np.arange(int(size.sum()), dtype=np.int64)
+
+
+def _dense(key: np.ndarray) -> np.ndarray:
+    """Ranks of keys from 0, equal ones alike."""
+    order = np.argsort(key)
+    ranked = key[order]
+    out = np.empty(len(key), dtype=np.uint64)
+    out[order] = np.cumsum(np.r_[False, ranked[1:] != ranked[:-1]]).astype(np.uint64)
+    return out
+
+
+def suffix_array(text: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The suffixes of ``text`` at the places ``at`` in order of their first ``LENGTH`` bytes.
+
+    Returns their order (ties as in ``at``) and whether each has all ``LENGTH`` bytes in common with
+    the one before it. Every suffix asked for has that many bytes.
+    """
+    n = len(text)
+    rank = np.zeros(n + 64, dtype=np.uint64)
+    rank[:n] = text
+    for half in (1, 2, 4):  # the first eight bytes as a number
+        rank[: -half] = (rank[: -half] << np.uint64(8 * half)) | rank[half:]
+    rank = _dense(rank)
+    for half in (8, 16, 32):
+        rank = _dense((rank[: -half] << np.uint64(32)) | rank[half:])
+    key = (rank[at] << np.uint64(32)) | rank[at + LENGTH - 64]
+    order = np.argsort(key, kind="stable")
+    ranked = key[order]
+    return order, np.r_[False, ranked[1:] == ranked[:-1]] if len(at) else np.zeros(0, dtype=bool)
+
+
 class Parse:
     """Phrases of a block: trigger and phrase fingerprints, document, first window and windows of each.
 
@@ -172,35 +213,57 @@ class Parse:
         self.window = np.concatenate(windows) if windows else np.zeros(0, dtype=np.uint64)
         self.start = np.concatenate(starts) if starts else np.zeros(0, dtype=np.int64)
 
-    def dictionary(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """State of every phrase inside this block, and the entries to send.
-
-        The state is REPEAT for later copies of an entry, COMPARE for entries whose trigger has
-        several here, else NONE. Of each trigger one entry is sent: its first phrase, with a zero
-        fingerprint where there are several. Blocks are in order of id, so first means earlier.
+    def begin(self, chosen: np.ndarray) -> np.ndarray:
+        """Byte places of phrases, each of its windows and ``LENGTH`` - 1 bytes long."""
+        return self.start[self.first[chosen]]
+
+    def _equal(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Whether pairs of phrases have the same bytes."""
+        same = self.count[left] == self.count[right]
+        at = np.flatnonzero(same)
+        for some in np.array_split(at, len(at) // 20_000 + 1):
+            size = self.count[left[some]] + LENGTH - 1
+            differ = self.data[_runs(self.begin(left[some]), size)] != self.data[_runs(self.begin(right[some]), size)]
+            if len(some):
+                same[some] = ~np.logical_or.reduceat(differ, np.cumsum(size) - size)
+        return same
+
+    def dictionary(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """State of every phrase inside this block, the entries to send and each phrase's entry.
+
+        The state is REPEAT for later copies of a dictionary entry, COMPARE for entries whose trigger
+        has several here, else NONE. Of each trigger one entry is sent: its first phrase, with its fingerprint,
+        or their number where there are several. Blocks are in order of id, so first means earlier.
         """
         state = np.zeros(len(self.trigger), dtype=np.int8)
+        if not len(state):
+            none = np.zeros(0, dtype=np.int64)
+            return state, none, none.astype(np.uint64), none
         order = np.lexsort((np.arange(len(state)), self.phrase, self.trigger))
         t, p = self.trigger[order], self.phrase[order]
-        same_t = np.r_[False, t[1:] == t[:-1]] if len(t) else np.zeros(0, dtype=bool)
-        same = same_t & np.r_[False, p[1:] == p[:-1]] if len(t) else same_t
+        same_t = np.r_[False, t[1:] == t[:-1]]
+        same = same_t & np.r_[False, p[1:] == p[:-1]]
+        likely = np.flatnonzero(same)
+        same[likely] = self._equal(order[likely - 1], order[likely])
         state[order[same]] = REPEAT
         group = np.cumsum(~same_t) - 1
-        entries = np.bincount(group[~same], minlength=group[-1] + 1 if len(group) else 0)
-        several = entries[group] > 1
-        state[order[~same & several]] = COMPARE
+        entries = np.bincount(group[~same], minlength=group[-1] + 1)
+        several = entries > 1
+        state[order[~same & several[group]]] = COMPARE
         heads = np.flatnonzero(~same_t)
         # the earliest phrase of every trigger stands for it
-        lead = np.minimum.reduceat(order, heads) if len(heads) else np.zeros(0, dtype=np.int64)
-        sent = np.where(several[heads], np.uint64(0), p[heads]) if len(heads) else np.zeros(0, dtype=np.uint64)
+        lead = np.minimum.reduceat(order, heads)
+        sent = np.where(several, entries.astype(np.uint64), p[heads] | _ONE)
         by_place = np.argsort(lead)
-        return state, lead[by_place], sent[by_place]
+        entry = np.empty(len(state), dtype=np.int64)
+        entry[order] = np.argsort(by_place)[group]
+        return state, lead[by_place], sent[by_place], entry
 
     def suffixes(self, state: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Windows of the phrases to COMPARE: which repeat inside the block, and the first of each order class."""
-        chosen = np.flatnonzero(state == COMPARE)
+        """Windows of the phrases to SPREAD: which repeat inside the block, the first of each kind, and its document."""
+        chosen = np.flatnonzero(state == SPREAD)
         counts = self.count[chosen]
-        at = np.repeat(self.first[chosen] - np.r_[0, np.cumsum(counts)[:-1]], counts) + np.arange(counts.sum()) if len(chosen) else np.zeros(0, dtype=np.int64)
+        at = _runs(self.first[chosen], counts)
         order = np.argsort(self.window[at], kind="stable")
         ranked = self.window[at][order]
         again = np.r_[False, ranked[1:] == ranked[:-1]] if len(at) else np.zeros(0, dtype=bool)
@@ -242,6 +305,62 @@ def _receive(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return key, np.frombuffer(data, np.dtype(f"<u{width}"), n, at), ids[local]
 
 
+def _send_phrases(block: int, buckets: int, parse: Parse, chosen: np.ndarray) -> tuple[list, list, list]:
+    """Phrases with their bytes by bucket of their trigger, in order of place."""
+    bucket = (parse.trigger[chosen] % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    cut = np.r_[0, np.flatnonzero(np.diff(bucket[order])) + 1, len(order)] if len(order) else np.zeros(1, dtype=np.int64)
+    numbers, blobs = [], []
+    for a, b in zip(cut[:-1], cut[1:]):
+        part = chosen[order[a:b]]
+        present, local = np.unique(parse.doc[part], return_inverse=True)
+        count = parse.count[part]
+        text = parse.data[_runs(parse.begin(part), count + LENGTH - 1)]
+        some = (parse.trigger[part] // np.uint64(buckets) % np.uint64(256)).astype(np.uint8)
+        blobs.append(_columns(np.array([len(part), len(present)], dtype=np.int64), parse.ids[present], local.astype("<u4"), some, count.astype(np.uint8), text))
+        numbers.append(2 * int(bucket[order[a]]))
+    return [block] * len(numbers), numbers, blobs
+
+
+def _receive_phrases(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Document ids, part of the bucket, number of windows and the bytes of phrases."""
+    data = _expand(raw)
+    n, m = np.frombuffer(data, np.int64, 2).tolist()
+    ids = np.frombuffer(data, np.int64, m, 16)
+    at = 16 + 8 * m
+    local, some = np.frombuffer(data, "<u4", n, at), np.frombuffer(data, np.uint8, n, at + 4 * n)
+    count = np.frombuffer(data, np.uint8, n, at + 5 * n).astype(np.int64)
+    return ids[local], some, count, np.frombuffer(data, np.uint8, offset=at + 6 * n)
+
+
+def _order_dictionary(group: pa.Table) -> pa.Table:
+    """Suffix array of a bucket's phrases, a part of its triggers at a time: one flag per window."""
+    blocks, buckets = group.column("block").to_pylist(), group.column("bucket").to_pylist()
+    parts = [_receive_phrases(x) for x in group.column("entries").to_pylist()]
+    doc, some, count, text = (np.concatenate([p[i] for p in parts]) for i in range(4))
+    size = count + LENGTH - 1
+    begin, window = np.cumsum(size) - size, np.cumsum(count) - count
+    phrases = [len(p[0]) for p in parts]
+    # in order of the corpus inside each part, so that the first of equal suffixes is the earliest
+    order = np.lexsort((np.repeat(np.array(blocks, dtype=np.int64), phrases), doc, some))
+    ends = np.r_[np.flatnonzero(np.diff(some[order])) + 1, len(order)]
+    bytes_to = np.cumsum(size[order])
+    gone = np.zeros(int(count.sum()), dtype=bool)
+    a = 0
+    for i, b in enumerate(ends):
+        if i + 1 < len(ends) and bytes_to[ends[i + 1] - 1] - (bytes_to[a - 1] if a else 0) <= SORT_BYTES:
+            continue
+        chosen = order[a:b]
+        starts = np.cumsum(size[chosen]) - size[chosen]
+        ranked, same = suffix_array(text[_runs(begin[chosen], size[chosen])], _runs(starts, count[chosen]))
+        gone[_runs(window[chosen], count[chosen])[ranked[same]]] = True
+        a = int(b)
+    stops = np.cumsum([int(p[2].sum()) for p in parts])
+    made = [gone[e - int(p[2].sum()) : e] for e, p in zip(stops, parts)]
+    keep = [i for i, m in enumerate(made) if m.any()]
+    return pa.table({"block": pa.array([blocks[i] for i in keep], pa.int64()), "bucket": pa.array([buckets[i] for i in keep], pa.int64()), "flags": pa.array([_squeeze(np.packbits(made[i]).tobytes()) for i in keep], pa.binary())})
+
+
 _PACKED = "block long, bucket long, entries binary"
 _FLAGS = "block long, bucket long, flags binary"
 
@@ -250,12 +369,12 @@ def _batch(block: list, bucket: list, blobs: list, last: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(block, pa.int64()), pa.array(bucket, pa.int64()), pa.array(blobs, pa.binary())], names=["block", "bucket", last])
 
 
-def _judge(same_extra: bool):
-    """Kernel of a bucket: one flag per entry.
+def _judge(hot: int | None):
+    """Kernel of a bucket of triggers (``hot``: phrases that one place may compare) or of windows (None): one flag per entry.
 
-    Entries are in order of (key, extra, id, block). With ``same_extra`` (triggers) a key with one
-    extra has REPEAT for all but its earliest entry and a key with several has COMPARE throughout;
-    without (windows), equal key and extra is one suffix and all but the earliest are REPEAT.
+    Entries are in order of (key, id, block). A trigger with one phrase has REPEAT for all but its earliest
+    entry, one with several has COMPARE throughout, or SPREAD if they are too many. Of windows, equal key
+    and extra is one string and all but the earliest are REPEAT.
     """
 
     def kernel(group: pa.Table) -> pa.Table:
@@ -264,15 +383,18 @@ def _judge(same_extra: bool):
         key, extra, doc = (np.concatenate([p[i] for p in parts]) for i in range(3))
         size = [len(p[0]) for p in parts]
         block = np.repeat(np.array(blocks, dtype=np.int64), size)
-        order = np.lexsort((block, doc, key) if same_extra else (block, doc, extra, key))
+        order = np.lexsort((block, doc, extra, key) if hot is None else (block, doc, key))
         k, x = key[order], extra[order]
-        new = np.r_[True, k[1:] != k[:-1]] if same_extra else np.r_[True, (k[1:] != k[:-1]) | (x[1:] != x[:-1])]
+        new = np.r_[True, (k[1:] != k[:-1]) | (x[1:] != x[:-1])] if hot is None else np.r_[True, k[1:] != k[:-1]]
         flags = np.zeros(len(k), dtype=np.uint8)
         flags[order[~new]] = REPEAT
-        if same_extra:
+        if hot is not None:
             heads = np.flatnonzero(new)
-            mixed = (np.minimum.reduceat(x, heads) != np.maximum.reduceat(x, heads)) | ((np.minimum.reduceat(x, heads) == 0) & (np.diff(np.r_[heads, len(k)]) > 1))
-            flags[order[mixed[np.cumsum(new) - 1]]] = COMPARE
+            least, alone = np.minimum.reduceat(x, heads), np.diff(np.r_[heads, len(k)]) == 1
+            mixed = ((least != np.maximum.reduceat(x, heads)) | (least < _ONE)) & ~alone
+            many = np.add.reduceat(np.where(x < _ONE, x, np.uint64(1)), heads) > np.uint64(hot)
+            answer = np.where(many & (mixed | (least < _ONE)), SPREAD, np.where(mixed, COMPARE, NONE)).astype(np.uint8)[np.cumsum(new) - 1]
+            flags[order] = np.where(answer > NONE, answer, flags[order])
         ends = np.cumsum(size)
         made = [_squeeze(flags[e - n : e].tobytes()) if flags[e - n : e].any() else None for e, n in zip(ends, size)]
         keep = [i for i, m in enumerate(made) if m is not None]
@@ -281,6 +403,11 @@ def _judge(same_extra: bool):
     return kernel
 
 
+def _compare(group: pa.Table) -> pa.Table:
+    """Kernel of the second shuffle: phrases with their bytes in even buckets, single windows in odd ones."""
+    return _judge(None)(group) if group.column("bucket")[0].as_py() % 2 else _order_dictionary(group)
+
+
 def _spread_flags(key: np.ndarray, buckets: int, flags: dict[int, bytes]) -> np.ndarray:
     """Flags of a block's entries in order of place, from those of its buckets."""
     out = np.zeros(len(key), dtype=np.uint8)
@@ -294,71 +421,84 @@ def _spread_flags(key: np.ndarray, buckets: int, flags: dict[int, bytes]) -> np.
 
 
 def _resolved(parse: Parse, buckets: int, flags: dict[int, bytes]) -> np.ndarray:
-    """State of every phrase once the buckets have answered."""
-    state, lead, _ = parse.dictionary()
-    answer = _spread_flags(parse.trigger[lead], buckets, flags)
-    repeat, compare = lead[answer == REPEAT], lead[answer == COMPARE]
-    state[repeat] = REPEAT
-    single = compare[state[compare] == NONE]
-    state[single] = COMPARE
-    return state
+    """State of every phrase once the buckets have answered for its trigger."""
+    state, lead, _, entry = parse.dictionary()
+    answer = _spread_flags(parse.trigger[lead], buckets, flags)[entry].astype(np.int8)
+    return np.where(state == REPEAT, state, np.maximum(state, answer))
+
+
+def _repeated_windows(parse: Parse, buckets: int, chosen: np.ndarray, flags: dict[int, bytes]) -> np.ndarray:
+    """Windows of the phrases sent whole that the suffix arrays found to be repeats."""
+    bucket = (parse.trigger[chosen] % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    ranked, out = bucket[order], [np.zeros(0, dtype=np.int64)]
+    for b, raw in flags.items():
+        part = chosen[order[slice(*np.searchsorted(ranked, [b, b + 1]))]]
+        at = _runs(parse.first[part], parse.count[part])
+        out.append(at[np.unpackbits(np.frombuffer(_expand(raw), np.uint8), count=len(at)).view(bool)])
+    return np.concatenate(out)
 
 
 def _suffix_keys(parse: Parse, firsts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    w = parse.window[firsts]
+    """Two fingerprints of whole windows, of 64 and of 32 bits, from different tables."""
     begin = parse.start[firsts]
-    # a second, shorter fingerprint from eight sampled bytes of the window
-    sampled = np.zeros(len(firsts), dtype=np.uint64)
-    for i, off in enumerate((0, 13, 29, 41, 57, 71, 83, 99)):
-        sampled = sampled * _STEP[14] + _BYTE[parse.data[begin + off]] * _STEP[i]
-    return w, (mix64(sampled) >> np.uint64(32)).astype("<u4")
+    second = np.zeros(len(firsts), dtype=np.uint64)
+    for i in range(LENGTH):
+        second = second * _STEP[14] + _OTHER[parse.data[begin + i]]
+    return parse.window[firsts], (mix64(second) >> np.uint64(32)).astype("<u4")
 
 
 def _flags_of(table_: pa.Table) -> dict[int, bytes]:
     return dict(zip(table_.column("bucket").to_pylist(), table_.column("flags").to_pylist()))
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_spans: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_spans: bool = False, hot: int = HOT) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every document (and removed [start, end) pairs)."""
     spark = docs.sparkSession
     blocks = materialize(into_blocks(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))), "dedup-blocks")
     total = blocks.agg(F.coalesce(F.sum("n_bytes"), F.lit(0))).first()[0]
     least = int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
     buckets = max(least, -(-total // 35 // BUCKET_ENTRIES))
+    parts = max(least, -(-total // PART_BYTES))
+    dealt = lambda df, key: df.repartition(parts, key).groupBy(key)
 
     def parsed(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in rows:
             for block, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 parse = Parse(*open_block(body))
-                _, lead, sent = parse.dictionary()
+                _, lead, sent, _ = parse.dictionary()
                 yield _batch(*_send(block, buckets, parse.trigger[lead], sent, parse.doc[lead], parse.ids), "entries")
 
     entries = blocks.select("block", "body").mapInArrow(parsed, _PACKED)
-    first = materialize(entries.groupBy("bucket").applyInArrow(_judge(True), _FLAGS), "dedup-triggers")
+    first = materialize(dealt(entries, "bucket").applyInArrow(_judge(hot), _FLAGS), "dedup-triggers")
 
     def compared(left: pa.Table, right: pa.Table) -> pa.Table:
         out: list[pa.RecordBatch] = []
         for block, body in zip(left.column("block").to_pylist(), left.column("body").to_pylist()):
             parse = Parse(*open_block(body))
             state = _resolved(parse, buckets, _flags_of(right))
+            out.append(_batch(*_send_phrases(block, buckets, parse, np.flatnonzero(state == COMPARE)), "entries"))
             _, firsts, doc = parse.suffixes(state)
             key, extra = _suffix_keys(parse, firsts)
-            out.append(_batch(*_send(block, buckets, key, extra, doc, parse.ids), "entries"))
+            same_block, numbers, blobs = _send(block, buckets, key, extra, doc, parse.ids)
+            out.append(_batch(same_block, [2 * b + 1 for b in numbers], blobs, "entries"))
         return pa.Table.from_batches(out, schema=_batch([], [], [], "entries").schema)
 
-    suffixes = blocks.select("block", "body").groupBy("block").cogroup(first.groupBy("block")).applyInArrow(compared, _PACKED)
-    second = materialize(suffixes.groupBy("bucket").applyInArrow(_judge(False), _FLAGS), "dedup-suffixes")
-    answers = first.withColumn("bucket", F.col("bucket") * 2).unionByName(second.withColumn("bucket", F.col("bucket") * 2 + 1))
+    suffixes = dealt(blocks.select("block", "body"), "block").cogroup(dealt(first, "block")).applyInArrow(compared, _PACKED)
+    second = materialize(dealt(suffixes, "bucket").applyInArrow(_compare, _FLAGS), "dedup-suffixes")
+    # answers for triggers have negative numbers beside those for suffixes
+    answers = first.withColumn("bucket", -1 - F.col("bucket")).unionByName(second)
 
     def finish(left: pa.Table, right: pa.Table) -> pa.Table:
         flags = _flags_of(right)
         rows: list[list] = [[], [], [], [], [], []]
         for body in left.column("body").to_pylist():
             parse = Parse(*open_block(body))
-            state = _resolved(parse, buckets, {b // 2: x for b, x in flags.items() if b % 2 == 0})
+            state = _resolved(parse, buckets, {-1 - b: x for b, x in flags.items() if b < 0})
             inner, firsts, _ = parse.suffixes(state)
-            answer = _spread_flags(_suffix_keys(parse, firsts)[0], buckets, {b // 2: x for b, x in flags.items() if b % 2})
+            answer = _spread_flags(parse.window[firsts], buckets, {b // 2: x for b, x in flags.items() if b >= 0 and b % 2})
             gone = np.zeros(len(parse.window), dtype=bool)
+            gone[_repeated_windows(parse, buckets, np.flatnonzero(state == COMPARE), {b // 2: x for b, x in flags.items() if b >= 0 and b % 2 == 0})] = True
             gone[inner] = gone[firsts[answer == REPEAT]] = True
             copied = np.flatnonzero(state == REPEAT)
             edge = np.zeros(len(parse.window) + 1, dtype=np.int32)
@@ -385,7 +525,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         return pa.table(columns | ({"spans": pa.array(rows[5], pa.list_(pa.int64()))} if with_spans else {}))
 
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", spans array<long>" if with_spans else "")
-    return blocks.select("block", "body").groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(finish, schema)
+    return dealt(blocks.select("block", "body"), "block").cogroup(dealt(answers, "block")).applyInArrow(finish, schema)
 
 
 def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -316,20 +316,33 @@ def test_repeats_against_all_windows(spark):
     texts = [prose(60), shared, f"{prose(5)} {shared} {prose(9)}", f"{shared[30:180]}{prose(20)}", None, "", "short", "z" * 350, f"{prose(3)}{other}{prose(3)}", f"{other[:120]}{prose(8)}{other}", shared, f"é{shared}é", "ab" * 200, prose(700)]
     texts += [texts[0], texts[13] + prose(3), "z" * 99, "z" * 100]
     docs = docs_of(spark, texts).repartition(3, "doc_id")
-    for block in (600, 3000, 8_000_000):  # many blocks, a few, one
+    for block, hot in ((600, 4096), (600, 2), (3000, 4096), (3000, 2), (8_000_000, 4096), (8_000_000, 2)):  # many blocks, a few, one; triggers in one place or spread
         suffix_dedup.BLOCK_BYTES, rows = block, suffix_dedup.remove_repeats
         made = suffix_dedup.into_blocks
         suffix_dedup.into_blocks = lambda d, block=block, made=made: made(d, block)
         try:
-            got = {x["doc_id"]: x for x in rows(docs, with_spans=True).collect()}
+            got = {x["doc_id"]: x for x in rows(docs, with_spans=True, hot=hot).collect()}
         finally:
             suffix_dedup.into_blocks = made
         want = plain_removal(texts, 100)
-        assert [(got[i]["n_bytes"], got[i]["n_removed"], got[i]["n_spans"], got[i]["kept_sha256"]) for i in range(len(texts))] == want, block
+        assert [(got[i]["n_bytes"], got[i]["n_removed"], got[i]["n_spans"], got[i]["kept_sha256"]) for i in range(len(texts))] == want, (block, hot)
         assert all(sum(b - a for a, b in zip(x["spans"][::2], x["spans"][1::2])) == x["n_removed"] for x in got.values())
     assert suffix_dedup.remove_repeats(docs_of(spark, [])).count() == 0
 
 
+def test_suffix_array_is_in_byte_order():
+    r = np.random.default_rng(8)
+    for letters, n in ((2, 900), (250, 600), (1, 400)):
+        text = r.integers(0, letters, n).astype(np.uint8)
+        text[n // 2 : n // 2 + 150] = text[:150]
+        at = np.arange(n - 99)
+        order, same = suffix_dedup.suffix_array(text, at)
+        strings = [text[i : i + 100].tobytes() for i in at]
+        want = sorted(at.tolist(), key=lambda i: (strings[i], i))
+        assert order.tolist() == want
+        assert same.tolist() == [j > 0 and strings[want[j]] == strings[want[j - 1]] for j in range(len(want))]
+
+
 def test_repeats_of_the_table(spark, sf, documents):
     got = {r["doc_id"]: r for r in registry.queries()["op5_suffix_dedup"](spark, sf).collect()}
     ids = sorted(documents)
