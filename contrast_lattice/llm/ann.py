@@ -3,9 +3,12 @@
 Unit vectors are hashed by K Gaussian projections cut into slots of equal width, in several
 tables. A query visits its own slot combination and perturbed ones (each coordinate one slot up or
 down), in the order of the squared distances to the slot borders, which is the order of estimated
-success. Slot width and number of probes are fitted on a bounded sample so that the wanted share of
-true neighbours is reached; every row is indexed. Candidates of all tables are merged and ranked by
-the exact cosine of the original vectors, in double precision.
+success. Functions, tables, slot width and probes are fitted: a bounded sample of queries is compared with
+every row, in one scan, and of all settings that reach the wanted share of those true neighbours the one
+with the least work at this number of rows is taken. As a table grows, its neighbours come nearer and
+finer buckets pay, so the share of rows visited falls where the vectors have any structure. Every row is
+indexed. Candidates of all tables are merged and ranked by the exact cosine of the original vectors,
+in double precision.
 
 Equal vectors are indexed once, with the few least ids that a top-k list can hold, so a vector that
 fills a third of the table costs one entry. Buckets above ``BLOCK`` vectors are split by a hash of
@@ -21,6 +24,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from functools import cache
 from itertools import product
 
 import numpy as np
@@ -30,9 +34,18 @@ from pyspark.sql import functions as F
 
 from .common import bounded_sample, materialize, mix64, table
 
-TABLES, FUNCTIONS, SAMPLE, SAMPLE_QUERIES, WANTED = 2, 6, 4096, 256, 0.97
-BLOCK, QUERY_BLOCK = 20_000, 4096
-_STEPS = np.array(sorted(product((0, -1, 1), repeat=FUNCTIONS), key=lambda s: sum(map(abs, s))), dtype=np.int64)
+#: Settings tried, slot widths in spreads of a projection, rows and queries that the fit looks at.
+FUNCTIONS, TABLES = (4, 6, 8), 3
+WIDTHS = (0.25, 0.5, 0.75, 1.0, 1.5, 2.0, 3.0, 5.0, 9.0)
+SAMPLE, SAMPLE_QUERIES, WANTED = 1024, 128, 0.95
+#: Comparisons that one probe costs (it is shuffled with its vector), vectors of a bucket part, queries of a block.
+PROBE_COST, BLOCK, QUERY_BLOCK = 50, 20_000, 4096
+
+
+@cache
+def steps(functions: int) -> np.ndarray:
+    """All ways to move every slot by at most one, fewest moves first."""
+    return np.array(sorted(product((0, -1, 1), repeat=functions), key=lambda s: sum(map(abs, s))), dtype=np.int64)
 
 
 @dataclass
@@ -59,7 +72,8 @@ class Index:
     def costs(self, inside: np.ndarray) -> np.ndarray:
         """Squared way to every perturbed slot combination, [rows, steps], from places [rows, functions]."""
         way = np.stack([np.zeros_like(inside), 1 - inside, inside], axis=-1) ** 2  # by step 0, +1, -1
-        return sum(way[:, f, _STEPS[:, f]] for f in range(FUNCTIONS))
+        moves = steps(inside.shape[-1])
+        return sum(way[:, f, moves[:, f]] for f in range(moves.shape[1]))
 
     def probe_keys(self, unit: np.ndarray) -> np.ndarray:
         """Keys of the first ``probes`` buckets of every query, [tables, rows, probes]."""
@@ -67,7 +81,7 @@ class Index:
         out = []
         for t in range(len(slots)):
             order = np.argsort(self.costs(inside[t]), axis=1, kind="stable")[:, : self.probes]
-            out.append(slots[t][:, None, :] + _STEPS[order])
+            out.append(slots[t][:, None, :] + steps(slots.shape[-1])[order])
         return self.keys(np.array(out))
 
 
@@ -75,34 +89,54 @@ def unit_rows(x: np.ndarray) -> np.ndarray:
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def fit_index(sample: np.ndarray, k: int, wanted: float = WANTED, tables: int = TABLES, seed: int = 17) -> Index:
-    """Width and probes at which ``wanted`` of the sample's own nearest neighbours are visited."""
+def _probe_ranks(index: Index, table: int, queries: np.ndarray, others: np.ndarray) -> np.ndarray:
+    """At which probe of a table each query [q, dims] visits each of its others [q, n, dims], or all of them [n, dims]; infinite if at none."""
+    slots, inside = index.slots(queries)
+    costs = index.costs(inside[table])
+    rank = np.empty(costs.shape)
+    np.put_along_axis(rank, np.argsort(costs, axis=1, kind="stable"), np.arange(costs.shape[1], dtype=float)[None, :], axis=1)
+    step = np.floor((others @ index.planes[table].T + index.shifts[table]) / index.width).astype(np.int64) - slots[table][:, None, :]
+    functions = step.shape[-1]
+    scale = 3 ** np.arange(functions)
+    place = np.empty(3**functions, dtype=np.int64)
+    place[((steps(functions) + 1) * scale).sum(axis=1)] = np.arange(3**functions)
+    near = np.abs(step).max(axis=-1) <= 1
+    code = ((np.clip(step, -1, 1) + 1) * scale).sum(axis=-1)
+    return np.where(near, np.take_along_axis(rank, place[code], axis=1), np.inf)
+
+
+def fit_index(sample: np.ndarray, queries: np.ndarray, neighbours: np.ndarray, rows: int, wanted: float = WANTED, seed: int = 17) -> Index:
+    """The setting with least work that visits ``wanted`` of the queries' true neighbours [q, k, dims] among ``rows``.
+
+    The share of rows that a setting visits is estimated on ``sample``. Without neighbours (under two
+    rows) nothing needs to be reached.
+    """
     rng = np.random.default_rng(seed)
-    unit = unit_rows(sample)
-    planes = rng.standard_normal((tables, FUNCTIONS, unit.shape[1]))
-    index = Index(planes, np.zeros((tables, FUNCTIONS)), 1.0, len(_STEPS))
-    queries = rng.choice(len(unit), min(SAMPLE_QUERIES, len(unit)), replace=False)
-    near = unit[queries] @ unit.T
-    near[np.arange(len(queries)), queries] = -9
-    best = np.argsort(-near, axis=1)[:, : min(k, max(len(unit) - 1, 1))]
-    spread = float((unit @ planes.reshape(-1, unit.shape[1]).T).std()) or 1.0
-    code = {tuple(s): i for i, s in enumerate(_STEPS.tolist())}
-    for scale in (0.25, 0.5, 0.75, 1.0, 1.25, 1.5, 2.0, 3.0, 5.0, 9.0):
-        index.width = scale * spread
-        index.shifts = rng.uniform(0, index.width, (tables, FUNCTIONS))
-        slots, inside = index.slots(unit)
-        first = np.full(best.shape, np.inf)
-        for t in range(tables):
-            rank = np.argsort(np.argsort(index.costs(inside[t][queries]), axis=1, kind="stable"), axis=1)
-            step = slots[t][best] - slots[t][queries][:, None, :]
-            for i, j in np.argwhere(np.abs(step).max(axis=2) <= 1):
-                first[i, j] = min(first[i, j], rank[i, code[tuple(step[i, j].tolist())]])
-        reach = np.sort(first.ravel())
-        at = reach[min(int(np.ceil(wanted * len(reach))), len(reach)) - 1]
-        if np.isfinite(at):
-            index.probes = int(at) + 1
-            return index
-    return index
+    unit, asked = unit_rows(sample), unit_rows(queries)
+    near = neighbours / np.linalg.norm(neighbours, axis=2, keepdims=True)
+    best, least, spread, functions = None, np.inf, 1.0, FUNCTIONS[0]
+    for functions in FUNCTIONS if near.size else ():
+        planes = rng.standard_normal((TABLES, functions, unit.shape[1]))
+        spread = float((unit @ planes.reshape(-1, unit.shape[1]).T).std()) or 1.0
+        for scale in WIDTHS:
+            index = Index(planes, rng.uniform(0, scale * spread, (TABLES, functions)), scale * spread, 1)
+            reach, visits = np.full(near.shape[:2], np.inf), []
+            for t in range(TABLES):
+                reach = np.minimum(reach, _probe_ranks(index, t, asked, near))
+                order = np.sort(reach.ravel())
+                at = order[max(int(np.ceil(wanted * len(order))), 1) - 1] if len(order) else 0.0
+                if not np.isfinite(at):
+                    continue
+                probes = int(at) + 1
+                if PROBE_COST * probes * (t + 1) >= least:
+                    continue
+                visits += [np.sort(_probe_ranks(index, u, asked, unit).ravel()) for u in range(len(visits), t + 1)]
+                share = sum(np.searchsorted(v, at, side="right") for v in visits) / len(visits[0])
+                work = share * rows + PROBE_COST * probes * (t + 1)
+                if work < least:
+                    best, least = Index(planes[: t + 1], index.shifts[: t + 1], index.width, probes), work
+    # slots so wide that nearly every row shares one, should nothing else do
+    return best or Index(rng.standard_normal((1, functions, unit.shape[1])), np.zeros((1, functions)), 1e6 * spread, len(steps(functions)))
 
 
 def _floats(column, dims: int) -> np.ndarray:
@@ -130,6 +164,27 @@ def _best(query_ids: list, queries: np.ndarray, ids: list[list[int]], vectors: n
     return out
 
 
+def _true_neighbours(distinct: DataFrame, queries: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Queries that have k other vectors, and the k nearest of each [q, k, dims], by one scan of all of them."""
+    shared = distinct.sparkSession.sparkContext.broadcast(queries)
+    dims = queries.shape[1]
+
+    def scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = _best(list(range(len(shared.value))), shared.value, [[i] for i in range(batch.num_rows)], _floats(batch.column(0), dims), k)
+            yield pa.RecordBatch.from_arrays([pa.array(made[0], pa.int64()), batch.column(0).take(pa.array(made[1], pa.int64())), pa.array(made[2], pa.float64())], names=["q", "v", "score"])
+
+    best = Window.partitionBy("q").orderBy(F.desc("score"), "v")
+    found = distinct.select("v").mapInArrow(scan, "q long, v array<double>, score double").withColumn("place", F.row_number().over(best)).where(F.col("place") <= k + 1)
+    lists: dict[int, list] = {}
+    for r in found.orderBy("q", "place").collect():
+        if r["v"] != queries[r["q"]].tolist():  # the vector itself stands among them once
+            lists.setdefault(r["q"], []).append(r["v"])
+    kept = min(k, max(map(len, lists.values()), default=0))
+    whole = sorted(q for q, near in lists.items() if len(near) >= kept)
+    return queries[whole], np.array([lists[q][:kept] for q in whole], dtype=np.float64).reshape(len(whole), kept, dims)
+
+
 def search(embeddings: DataFrame, is_query: Column, k: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", wanted: float = WANTED) -> DataFrame:
     """(query_id, rank, vec_id, score): each query's k nearest rows other than itself."""
     spark = embeddings.sparkSession
@@ -148,13 +203,15 @@ def search(embeddings: DataFrame, is_query: Column, k: int = 5, id_col: str = "v
     distinct = materialize(distinct, "ann-vectors")
     asked = materialize(sound.where("q").select("v", "id").distinct(), "ann-queries")
     qvecs = asked.groupBy("v").agg(F.min("id").alias("qid"))
-    rows = bounded_sample(distinct, SAMPLE, "vid").select("v").collect()
-    index = fit_index(np.array([r["v"] for r in rows], dtype=np.float64), k, wanted)
+    rows = distinct.count()
+    sample = np.array([r["v"] for r in bounded_sample(distinct, SAMPLE, "vid").select("v").collect()], dtype=np.float64)
+    index = fit_index(sample, *_true_neighbours(distinct, sample[:SAMPLE_QUERIES], k), rows, wanted)
+    tables = len(index.planes)
 
     def place_rows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keys = index.keys(index.slots(unit_rows(_floats(batch.column(0), dims)))[0])
-            for t in range(TABLES):
+            for t in range(tables):
                 yield pa.RecordBatch.from_arrays([pa.array(keys[t]), batch.column(0), batch.column(1), batch.column(2)], names=["bucket", "v", "ids", "vid"])
 
     def place_queries(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -163,7 +220,7 @@ def search(embeddings: DataFrame, is_query: Column, k: int = 5, id_col: str = "v
                 part = batch.slice(start, 64)
                 keys = index.probe_keys(unit_rows(_floats(part.column(0), dims)))
                 rows = np.repeat(np.arange(part.num_rows), keys.shape[2])
-                for t in range(TABLES):
+                for t in range(tables):
                     taken = part.take(pa.array(rows))
                     yield pa.RecordBatch.from_arrays([pa.array(keys[t].ravel()), taken.column(0), taken.column(1)], names=["bucket", "v", "qid"])
 

@@ -196,6 +196,27 @@ def test_neighbours_recall_and_scores(spark, sf):
     assert hit / (5 * len(lists)) >= 0.9
 
 
+def test_index_visits_a_lesser_share_of_more_rows():
+    r = np.random.default_rng(12)
+    centres = r.standard_normal((4000, 16))
+    shares = []
+    for rows in (1000, 60_000):
+        x = centres[r.integers(0, len(centres), rows)] + 0.05 * r.standard_normal((rows, 16))
+        unit = ann.unit_rows(x)
+        asked, sample = np.arange(100), x[:1000]
+        score = unit[asked] @ unit.T
+        score[asked, asked] = -9
+        best = np.argsort(-score, axis=1)[:, :5]
+        index = ann.fit_index(sample, x[asked], x[best], rows)
+        # brute force over bucket keys: what is reached and what is visited
+        own, probes = index.keys(index.slots(unit)[0]), index.probe_keys(unit[asked])
+        visited = np.array([[np.isin(own[t], probes[t, q]) for q in asked] for t in range(len(own))])
+        reached = visited.any(axis=0)[asked[:, None], best].mean()
+        assert reached >= 0.95
+        shares.append(visited.sum(axis=0).mean() / rows)
+    assert shares[1] < shares[0] / 2, shares
+
+
 def test_neighbours_of_hard_vectors(spark):
     rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [2.0, 0.0]), (3, [0.0, 1.0]), (4, None), (5, [0.0, 0.0]), (6, [float("nan"), 1.0]), (7, [None, 1.0]), (8, [1.0]), (50, [1.0, 1.0])]
     rows += [(100 + i, [1.0, 0.0]) for i in range(40)]
