@@ -11,11 +11,11 @@ over hash classes bounds what two sets can share (the suffix filter); what is le
 per pair on whole sets.
 
 Groups of more than ``SMALL_GROUP`` members (one passage, one family of near copies) are not expanded
-into all pairs. First every member is paired with one such group's member of least hash and like
-length; once verified links have been joined to components, only members of *different* components
-are compared, in blocks of ``GROUP_BLOCK``, and only pairs that pass all filters leave the task: first
-the most promising one of each member and foreign component, then, after joining again, all that are
-still open. Members of a group's largest component are not compared with one another, so a family
+into all pairs. First every member is paired with one such group's member of like length that has the
+fewest shingles rarer than the group's; once verified links have been joined to components, only members
+of *different* components are compared, in blocks of ``GROUP_BLOCK``, and only pairs that pass all filters
+leave the task: first the most promising ones that would join all components that such pairs join (fewer
+pairs than members), then, after joining again, all that are still open. Members of a group's largest component are not compared with one another, so a family
 that has become one component costs nothing more. No link between different components is lost:
 two members either are in one component already or are compared. Shingles whose slot is far above
 the mean go to these groups without passing through a bucket, which bounds what a bucket holds.
@@ -53,6 +53,8 @@ BROADCAST_NODES, FILTER_BITS = 200_000, 27
 BROADCAST_PAIRS = 500_000
 #: Shingles of all partners of one node that meet in one verifying task; text bytes hashed at once.
 VERIFY_SHINGLES, CHUNK = 1_000_000, 1 << 20
+#: Bits of the classes of a set's histogram, where that is not less than a fourth of its members.
+CLASS_BITS = 11
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _IS_SPACE = np.zeros(256, dtype=bool)
@@ -157,8 +159,10 @@ def set_keys(flat: np.ndarray, begin: np.ndarray) -> np.ndarray:
 
 
 def class_counts(s: np.ndarray) -> bytes:
-    """Members of the set by the first bits of their hash, about two to a class; 255 stands for that many or more."""
-    bits = max(3, len(s).bit_length() - 2)
+    """Members of the set by the first bits of their hash, two to four classes to a member (of sets beyond a thousand
+    fewer, at least one to four); 255 stands for that many or more."""
+    size = len(s).bit_length()
+    bits = max(3, min(size + 1, max(CLASS_BITS, size - 2)))
     return np.minimum(np.bincount((s >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
 
 
@@ -389,12 +393,16 @@ def _unpacked(entries: DataFrame) -> DataFrame:
 
 
 def stars(large: DataFrame) -> DataFrame:
-    """(a, b): each member of a large group with the one of least hash among those of like length; one pair a member."""
+    """(a, b): each member of a large group with one of like length; one pair a member.
+
+    That one is the member with fewest shingles rarer than the group's. Of a family of near copies, whose edits
+    make rare shingles, it is the one with fewest edits, which most others link with.
+    """
     need = F.expr(f"({PERCENT} * (n + c.n) + {99 + PERCENT}) div {100 + PERCENT}")
     passes = (F.least("n", "c.n") * 100 >= F.greatest(F.col("n"), F.col("c.n")) * PERCENT) & (F.least(F.col("n") - F.col("at"), F.col("c.n") - F.col("c.at")) >= need)
     banded = large.withColumn("band", F.floor(F.log("n") / float(np.log(100 / PERCENT))).cast("int"))
-    centre = banded.groupBy("gram", "band").agg(F.min(F.struct("node", "n", "at")).alias("c"))
-    return banded.join(centre, ["gram", "band"]).where("node <> c.node").where(passes).groupBy(F.col("node").alias("b")).agg(F.min("c.node").alias("a")).select("a", "b")
+    centre = banded.groupBy("gram", "band").agg(F.min(F.struct("at", "node", "n")).alias("c"))
+    return banded.join(centre, ["gram", "band"]).where("node <> c.node").where(passes).groupBy(F.col("node").alias("b")).agg(F.min(F.struct("c.at", "c.node")).alias("c")).select(F.col("c.node").alias("a"), "b")
 
 
 def _folded(counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -409,6 +417,17 @@ def _folded(counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return few, many, open_
 
 
+def _fine(counts: list[bytes]) -> tuple[np.ndarray, dict[int, np.ndarray]]:
+    """Number of classes of each row, and for every such number the counts of the rows that have as many or more, folded to it."""
+    length = np.array([len(raw) for raw in counts], dtype=np.int64)
+    held = {}
+    for size in np.unique(length).tolist():
+        fold = held[size] = np.zeros((len(counts), size), dtype=np.uint16)
+        for i in np.flatnonzero(length >= size):
+            fold[i] = np.frombuffer(counts[i], np.uint8).reshape(size, -1).sum(axis=1, dtype=np.uint16)
+    return length, held
+
+
 def _block_pairs(t: dict[str, np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(rows, rows, bound) of one block that pass every filter, are in different components and not tried.
 
@@ -426,17 +445,43 @@ def _block_pairs(t: dict[str, np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndar
             share = np.where(sized, np.minimum(share, bound), share)
             ok = (100 + PERCENT) * share >= PERCENT - 1e-9
             js, share = js[ok], share[ok]
+        size = np.minimum(t["length"][i], t["length"][js])
+        for k in np.unique(size).tolist():  # what is left, by all classes
+            w = np.flatnonzero((size == k) & ~t["open"][js] & ~t["open"][i])
+            share[w] = np.minimum(share[w], np.minimum(t["fine"][k][i], t["fine"][k][js[w]]).sum(axis=1) / (t["n"][i] + t["n"][js[w]]))
+        ok = (100 + PERCENT) * share >= PERCENT - 1e-9
+        js, share = js[ok], share[ok]
         if len(js):
             yield np.full(len(js), i), js, share
 
 
+def _forest(x: np.ndarray, y: np.ndarray, share: np.ndarray, root: np.ndarray) -> np.ndarray:
+    """Which of the pairs join all components that the pairs join, those of greatest bound first; fewer than the components."""
+    parent = {r: r for r in np.unique(np.r_[root[x], root[y]]).tolist()}
+
+    def top(r: int) -> int:
+        while parent[r] != r:
+            parent[r] = r = parent[parent[r]]
+        return r
+
+    kept, most = [], len(parent) - 1
+    for k in np.lexsort((y, x, -share)).tolist():
+        a, b = top(int(root[x[k]])), top(int(root[y[k]]))
+        if a != b:
+            parent[a] = b
+            kept.append(k)
+            if len(kept) == most:
+                break
+    return np.array(kept, dtype=np.int64)
+
+
 def late_candidates(large: DataFrame, roots: DataFrame, held: DataFrame, tried: DataFrame, best: bool) -> DataFrame:
     """(a, b): pairs of large groups whose members are still in different components and that were not tried.
 
     A group whose members are all in one component is done. Of others, members outside the largest
     component (minor) are dealt to blocks, and each such block meets every block of the group. With
-    ``best`` only one pair is made for each node and foreign component it meets, that with the
-    greatest bound: if it links, the others need no look. ``tried`` has one pair (a, b) a member ``b``.
+    ``best`` only a forest over the components of each pair of blocks is made, of greatest bounds
+    first: where its pairs link, the others need no look. ``tried`` has one pair (a, b) a member ``b``.
     """
     rooted = large.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     sized = rooted.groupBy("gram", "root").agg(F.count("*").alias("m"))
@@ -452,25 +497,20 @@ def late_candidates(large: DataFrame, roots: DataFrame, held: DataFrame, tried:
 
     def kernel(group: pa.Table) -> pa.Table:
         t = {c: np.asarray(group.column(c)).astype(np.int64) for c in ("i", "j", "mine", "node", "n", "at", "root", "skip")}
-        t["few"], t["many"], t["open"] = _folded(group.column("classes").to_pylist())
+        counts = group.column("classes").to_pylist()
+        t["few"], t["many"], t["open"] = _folded(counts)
+        t["length"], t["fine"] = _fine(counts)
         t["side"], t["alone"] = (t["mine"] != t["i"]).astype(np.int8), len(t["i"]) > 0 and t["i"][0] == t["j"][0]
         found = list(_block_pairs(t))
         x, y, share = (np.concatenate([f[k] for f in found]) if found else np.zeros(0, dtype=np.int64) for k in range(3))
-        if best:  # the best of each (node, foreign component), seen from the minor side and among minors from both
-            back = t["root"][y] != t["root"][x] if t["alone"] else np.zeros(len(x), dtype=bool)
-            x, y, share = np.r_[x, y[back]], np.r_[y, x[back]], np.r_[share, share[back]]
-            order = np.lexsort((t["node"][y], -share, t["root"][y], t["node"][x]))
-            x, y, share = x[order], y[order], share[order]
-            first = np.r_[True, (t["node"][x[1:]] != t["node"][x[:-1]]) | (t["root"][y[1:]] != t["root"][y[:-1]])] if len(x) else np.zeros(0, dtype=bool)
-            x, y, share = x[first], y[first], share[first]
-        made = (t["node"][x], t["root"][y], t["node"][y], share.astype(float))
-        return pa.table({name: pa.array(c) for name, c in zip(("x", "root", "y", "share"), made)})
+        if best:
+            first = _forest(x, y, share, t["root"])
+            x, y = x[first], y[first]
+        return pa.table({"x": pa.array(t["node"][x]), "y": pa.array(t["node"][y])})
 
     # a number of partitions of its own: comparing takes time by pairs, and bytes say nothing about those
     dealt = dealt.repartition(int(large.sparkSession.conf.get("spark.sql.shuffle.partitions", "200")), "gram", "i", "j")
-    pairs = dealt.groupBy("gram", "i", "j").applyInArrow(kernel, "x long, root long, y long, share double")
-    if best:
-        pairs = pairs.groupBy("x", "root").agg(F.max_by("y", F.struct("share", "y")).alias("y"))
+    pairs = dealt.groupBy("gram", "i", "j").applyInArrow(kernel, "x long, y long")
     return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 

@@ -588,6 +588,35 @@ def test_components_against_all_pairs(spark, seed):
     assert [got[i] for i in range(len(texts))] == plain_components(texts)
 
 
+def test_pairs_of_a_family_grow_with_its_members(spark, monkeypatch):
+    """Near copies of one text, most of which do not link with one another, give few pairs to verify and the right components."""
+    r = random.Random(3)
+    base = [f"w{i}" for i in range(150)]
+    texts = [" ".join(base)]
+    for i in range(300):
+        copy = list(base)
+        for place in r.sample(range(150), r.choice([1, 2, 3, 4, 5])):
+            copy[place] = f"e{i}x{place}"
+        texts.append(" ".join(copy))
+    seen, verified = [], jaccard_join.verified
+    monkeypatch.setattr(jaccard_join, "verified", lambda pairs, held: seen.append(pairs.count()) or verified(pairs, held))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.link_documents(docs_of(spark, texts).repartition(5)).collect()}
+    assert [got[i] for i in range(len(texts))] == plain_components(texts)
+    assert 0 < sum(seen) < 4 * len(texts)
+
+
+def test_forest_joins_what_all_pairs_join():
+    r = np.random.default_rng(4)
+    root = r.integers(0, 60, 200)
+    x, y = r.integers(0, 200, (2, 900))
+    apart = root[x] != root[y]
+    x, y, share = x[apart], y[apart], r.random(apart.sum())
+    kept = jaccard_join._forest(x, y, share, root)
+    met = set(root[np.r_[x, y]].tolist())
+    assert len(kept) == len(met) - 1 and {int(a) for k in kept for a in (root[x[k]], root[y[k]])} == met
+    assert len(jaccard_join._forest(x[:0], y[:0], share[:0], root)) == 0
+
+
 def test_filters_bound_the_overlap():
     r = random.Random(1)
     for _ in range(100):
