@@ -18,7 +18,7 @@ from contrast_lattice.operators import mining as M
 from contrast_lattice.operators.direct import positive_first_borders
 from contrast_lattice.operators.encode import encode
 from contrast_lattice.operators.joint import mine_classes, mine_generators
-from contrast_lattice.plans.workloads import WORKLOADS
+from contrast_lattice.plans.workloads import WORKED, WORKLOADS
 from contrast_lattice.session import build_session, run_noop, timed
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -40,7 +40,7 @@ def seconds(make) -> float:
 
 def warm_up(spark) -> None:
     """Every timed path once on the worked example, so that no workload pays for cold code."""
-    tx = WORKLOADS["fig2"].tx(spark, SF)
+    tx = WORKED.tx(spark, SF)
     enc = encode(tx, 2)
     for make in (lambda: M.mine_odds_ratio(tx, 2, 2, enc=enc), lambda: M.mine_odds_ratio(tx, 2, 2, approach="two_run", enc=enc), lambda: C.baseline_closed_conditional(tx, 2, enc=enc), lambda: C.baseline_closed_projection(tx, 2, enc=enc)):
         run_noop(make())

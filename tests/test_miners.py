@@ -11,7 +11,7 @@ from contrast_lattice.operators.encode import absolute, encode
 from contrast_lattice.operators.joint import closure_of, mine_classes, mine_generators
 from contrast_lattice.operators.levelwise import apriori_violations, levelwise_generators
 from contrast_lattice.operators.parallel import parallel_generators
-from contrast_lattice.plans.workloads import WORKLOADS
+from contrast_lattice.plans.workloads import WORKED
 
 STRATEGIES = ("masks", "levelwise", "sharded", "search_parallel")
 
@@ -40,7 +40,7 @@ def table(seed, items=6, n=24):
 
 
 def test_worked_example(spark, sf):
-    tx = WORKLOADS["fig2"].tx(spark, sf)
+    tx = WORKED.tx(spark, sf)
     want = {frozenset(): ([[]], 4, 4), frozenset("A"): ([["A"]], 4, 2), frozenset("AB"): ([["B"]], 2, 2), frozenset("ABC"): ([["C"]], 2, 1)}
     for strategy in STRATEGIES:
         assert gathered(mine_classes(tx, 2, strategy)) == want
@@ -157,9 +157,9 @@ def test_length_limit_and_segments(spark, sf):
 
 
 def test_cube_equals_subsets(spark, sf):
-    wide = WORKLOADS["fig2"].make(spark, sf)
+    wide = WORKED.make(spark, sf)
     cube = {tuple(r["pattern"]): (r["s_pos"], r["s_neg"]) for r in cube_itemsets(wide, 1).collect()}
-    enc = encode(WORKLOADS["fig2"].tx(spark, sf), 1)
+    enc = encode(WORKED.tx(spark, sf), 1)
     masks = {tuple(r["p"]): (r["s_pos"], r["s_neg"]) for r in frequent_itemsets(enc).select(enc.decode("items").alias("p"), "s_pos", "s_neg").collect()}
     assert cube == masks
 

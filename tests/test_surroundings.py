@@ -6,7 +6,7 @@ from contrast_lattice.functions import sql
 from contrast_lattice.operators.encode import condense, encode, encode_condensed, to_words
 from contrast_lattice.operators.joint import mine_classes
 from contrast_lattice.plans.queries import oracle_sql, queries, stream_contingency_events
-from contrast_lattice.plans.workloads import WORKLOADS
+from contrast_lattice.plans.workloads import WORKED, WORKLOADS
 from contrast_lattice.session import checkpoint, run_noop, timed
 from contrast_lattice.sources import itemize as I
 from contrast_lattice.sources import tables as T
@@ -28,7 +28,7 @@ def test_item_lines_and_attribute_files(spark, tmp_path):
     back = T.read_item_lines(spark, str(tmp_path / "lines"), "POS")
     key = lambda df: sorted((r["y"], sorted(r["items"])) for r in df.collect())
     assert key(back) == key(tx)
-    wide = WORKLOADS["fig2"].make(spark, "")
+    wide = WORKED.make(spark, "")
     for fmt in ("csv", "json"):
         wide.write.format(fmt).save(str(tmp_path / fmt))
         assert sorted(map(str, T.read_attributes(spark, str(tmp_path / fmt), fmt, wide.schema).collect())) == sorted(map(str, wide.collect()))
@@ -44,6 +44,15 @@ def test_sinks(spark, tmp_path):
     assert timed(lambda: df) >= 0 and checkpoint(df, path=str(tmp_path / "c")).count() == 2
 
 
+def test_fig2_queries_read_orders(spark, sf):
+    """The example's classes, on every order: none comes from rows made on the driver."""
+    wide = WORKLOADS["fig2"].make(spark, sf)
+    assert any(f.endswith("orders.parquet") for f in wide.inputFiles()) and wide.count() == T.read_table(spark, sf, "orders").count()
+    rows = [(r["y"], frozenset(r["items"])) for r in WORKLOADS["fig2"].tx(spark, sf).collect()]
+    found = gathered(mine_classes(WORKLOADS["fig2"].tx(spark, sf), 2))
+    assert found == wanted(rows, 2) and found.keys() == {frozenset(), frozenset("A"), frozenset("AB"), frozenset("ABC")}
+
+
 def test_itemizers(spark):
     df = spark.createDataFrame([(1, True, "x", 7.0, [1.0, -2.0], '{"k": 3}', ["b", "a", "b"]), (2, False, None, 1.0, [-1.0, 4.0], None, None)], "id int, y boolean, c string, v double, e array<double>, j string, s array<string>")
     y = F.col("y")
