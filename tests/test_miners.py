@@ -164,6 +164,22 @@ def test_cube_equals_subsets(spark, sf):
     assert cube == masks
 
 
+def test_itemsets_of_long_rows(spark, monkeypatch):
+    """A row of more items than have their subsets written out is no error, and extension finds what subsets do."""
+    from contrast_lattice.operators import brute
+
+    long = (True, {f"i{j:02d}" for j in range(20)})
+    rows = [*table(5, items=6, n=40), long]
+    show = lambda enc: {tuple(r["p"]): (r["s_pos"], r["s_neg"]) for r in frequent_itemsets(enc).select(enc.decode("items").alias("p"), "s_pos", "s_neg").collect()}
+    short = encode(frame(spark, rows), 4)
+    want = show(short)
+    monkeypatch.setattr(brute, "MAX_ITEMS", 0)
+    assert show(short) == want and () in want and max(map(len, want)) > 2
+    monkeypatch.undo()
+    singles = [(j % 2 == 0, {f"i{j % 20:02d}"}) for j in range(80)]
+    assert show(encode(frame(spark, [*singles, long]), 4)) == {(): (41, 40), **{(f"i{j:02d}",): (5, 0) if j % 2 == 0 else (1, 4) for j in range(20)}}
+
+
 @pytest.mark.parametrize("limits", [{"or_min": 1.5}, {"rr_min": 1.3}, {"or_min": 1.2, "rr_min": 1.4}])
 def test_routes_give_one_border(spark, limits):
     tx = frame(spark, table(10, items=5))
