@@ -11,6 +11,9 @@ from pyspark.sql import functions as F
 
 from .common import materialize
 
+#: Links that one task joins at once; more are first brought to stars in rounds.
+ONE_TASK = 250_000
+
 
 def _forest(rows: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Replaces the links of one partition by stars around the least node of each local component."""
@@ -50,12 +53,14 @@ def connected_components(links: DataFrame) -> DataFrame:
 
     Each round sends every node's larger neighbours, then its smaller ones, to the least node next
     to it, until nothing changes; the links end as stars. Groups are only ever aggregated, never gathered.
+    Once no more than ``ONE_TASK`` links are left, one task joins them, without rounds: each round is some
+    jobs, whose plans and code stay in the driver's memory.
     """
     a, b = links.columns
     edges = links.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).mapInArrow(_forest, "a long, b long").distinct()
     edges = materialize(edges, "links")
     before = _stamp(edges)
-    while True:  # every round but the last replaces a link by one to a lesser node, so this ends
+    while before[0] > ONE_TASK:  # every round but the last replaces a link by one to a lesser node, so this ends
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
         large = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
@@ -66,4 +71,6 @@ def connected_components(links: DataFrame) -> DataFrame:
         if now == before:
             break
         before = now
+    else:
+        edges = materialize(edges.coalesce(1).mapInArrow(_forest, "a long, b long"), "links")
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())

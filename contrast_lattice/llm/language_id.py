@@ -241,7 +241,9 @@ def fit_language_model(docs: DataFrame, training: object = None, rows_per_langua
     if not picked:
         return train([])
     rows = known.where(F.col(id_col).isin(picked)).select(id_col, lang_col, text_col).collect()
-    return train(sorted((r[lang_col], r[text_col]) for r in rows))
+    model = train(sorted((r[lang_col], r[text_col]) for r in rows))
+    relieve()  # the driver's memory, too, is needed by what follows
+    return model
 
 
 def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:

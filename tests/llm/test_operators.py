@@ -652,6 +652,25 @@ def test_components_of_paths_and_stars(spark):
     assert {got[i] for i in range(61)} == {0} and {got[j] for j in (100, 115, 129, 200)} == {100} and len(got) == 61 + 31
 
 
+@pytest.mark.parametrize("most", [0, 40, 250_000])
+def test_few_links_take_no_rounds(spark, monkeypatch, most):
+    """Links that one task can join cost no rounds of jobs; by rounds, by one task or by both, components are the same."""
+    r = random.Random(8)
+    edges = [(r.randrange(90), r.randrange(90)) for _ in range(60)]
+    tables, made = [], components.materialize
+    monkeypatch.setattr(components, "ONE_TASK", most)
+    monkeypatch.setattr(components, "materialize", lambda df, what: tables.append(what) or made(df, what))
+    got = {x["node"]: x["root"] for x in components.connected_components(spark.createDataFrame(edges, "x long, y long").repartition(7)).collect()}
+    want = {x: {x} for e in edges for x in e if e[0] != e[1]}
+    for a, b in edges * 90:
+        if a != b and want[a] is not want[b]:
+            want[a] |= want[b]
+            for x in want[b]:
+                want[x] = want[a]
+    assert got == {x: min(c) for x, c in want.items()}
+    assert len(tables) == 2 if most == 250_000 else len(tables) >= 2
+
+
 # pipeline
 
 
